@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from .chat import format_chats
 from .common import table
 from .exact_dedup import exact_groups
+from . import language_id
 from .mixing import mix_sources
 from .toxicity import FOLD_COUNT, fit_toxicity, score_toxicity
 
@@ -15,6 +16,15 @@ def op2_chat_formatting(spark, sf_dir):
     return format_chats(table(spark, sf_dir, "conversations"))
 
 
+def op3_language_id(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents")
+    model = language_id.fit_language(docs)
+    held_out = F.crc32(F.col("doc_id").cast("string")) % language_id.FOLD_COUNT == language_id.HELD_OUT
+    return language_id.identify_language(docs.select("doc_id", "text"), model).select(
+        "doc_id", held_out.alias("held_out"), "lang_pred", "score"
+    )
+
+
 def op4_mixing_sources(spark, sf_dir):
     return mix_sources(table(spark, sf_dir, "documents"))
 
@@ -36,5 +46,5 @@ def op6_exact_dedup(spark, sf_dir):
 
 QUERIES = {
     f.__name__: f
-    for f in (op2_chat_formatting, op4_mixing_sources, op5_toxicity, op6_exact_dedup)
+    for f in (op2_chat_formatting, op3_language_id, op4_mixing_sources, op5_toxicity, op6_exact_dedup)
 }
