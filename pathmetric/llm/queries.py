@@ -9,6 +9,7 @@ from .common import table
 from .exact_dedup import exact_groups
 from . import language_id
 from .mixing import mix_sources
+from .pieces import Vocabulary, encode_pieces
 from .toxicity import FOLD_COUNT, fit_toxicity, score_toxicity
 
 
@@ -44,7 +45,13 @@ def op6_exact_dedup(spark, sf_dir):
     return exact_groups(table(spark, sf_dir, "documents"))
 
 
+def op10_sentencepiece(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    coded = encode_pieces(docs, Vocabulary.load(), exact_col="round_trip")
+    return coded.select("doc_id", F.size("piece_ids").alias("n_pieces"), "round_trip", "piece_ids")
+
+
 QUERIES = {
     f.__name__: f
-    for f in (op2_chat_formatting, op3_language_id, op4_mixing_sources, op5_toxicity, op6_exact_dedup)
+    for f in (op2_chat_formatting, op3_language_id, op4_mixing_sources, op5_toxicity, op6_exact_dedup, op10_sentencepiece)
 }

@@ -7,8 +7,8 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-#: Bytes of text worked on at once; bounds the temporaries of every operator built on this module.
-SLICE_BYTES = 1 << 21
+#: Bytes and rows of text worked on at once; bounds the temporaries of every operator built on this module.
+SLICE_BYTES, SLICE_ROWS = 1 << 21, 1024
 
 _BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
 _INVERSE = np.uint64(pow(int(_BASE), -1, 1 << 64))
@@ -53,14 +53,14 @@ def strings(column) -> tuple[np.ndarray, np.ndarray]:
     return raw, offsets
 
 
-def slices(column, most: int = SLICE_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
-    """Row ranges whose texts hold about ``most`` bytes (one text at least), with bytes and offsets from 0."""
+def slices(column, most: int = SLICE_BYTES, most_rows: int = SLICE_ROWS) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+    """Row ranges of at most ``most`` bytes of text (or one text) and ``most_rows`` rows: bytes and offsets from 0."""
     if not len(column):
         return
     raw, off = strings(column)
     at, n = 0, len(off) - 1
     while at < n:
-        end = max(at + 1, int(np.searchsorted(off, off[at] + most, "right")) - 1)
+        end = min(max(at + 1, int(np.searchsorted(off, off[at] + most, "right")) - 1), at + most_rows, n)
         yield at, end, raw[off[at] : off[end]], off[at : end + 1] - off[at]
         at = end
 
