@@ -34,3 +34,20 @@ select doc_id, min(doc_id) over (partition by t) as keep_id, count(*) over (part
        doc_id = min(doc_id) over (partition by t) as kept, sha256(t) as text_sha256
 from d
 """
+
+SQL["op7_minhash_near_dedup"] = r"""
+with recursive w as (
+  select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') as ws
+  from documents),
+s as (
+  select distinct doc_id, array_to_string(ws[i : i + 4], ' ') as sh
+  from (select doc_id, ws, unnest(range(1, greatest(len(ws) - 4, 1) + 1)) as i from w where len(ws) > 0)),
+n as (select doc_id, count(*) as n from s group by doc_id),
+link as (
+  select a.doc_id as x, b.doc_id as y from s a join s b on a.sh = b.sh and a.doc_id <> b.doc_id
+  join n na on na.doc_id = a.doc_id join n nb on nb.doc_id = b.doc_id
+  group by a.doc_id, b.doc_id, na.n, nb.n having 100 * count(*) >= 75 * (na.n + nb.n - count(*))),
+r as (select doc_id as id, doc_id as c from documents union select l.y, r.c from r join link l on l.x = r.id)
+select w.doc_id, coalesce(n.n, 0) as n_shingles, m.c as component_id, m.c = w.doc_id as kept
+from w left join n using (doc_id) join (select id, min(c) as c from r group by id) m on m.id = w.doc_id
+"""

@@ -8,6 +8,7 @@ from .chat import format_chats
 from .common import table
 from .exact_dedup import exact_groups
 from . import language_id
+from .minhash import near_duplicates
 from .mixing import mix_sources
 from .pieces import Vocabulary, encode_pieces
 from .toxicity import FOLD_COUNT, fit_toxicity, score_toxicity
@@ -45,6 +46,10 @@ def op6_exact_dedup(spark, sf_dir):
     return exact_groups(table(spark, sf_dir, "documents"))
 
 
+def op7_minhash_near_dedup(spark, sf_dir):
+    return near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op10_sentencepiece(spark, sf_dir):
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     coded = encode_pieces(docs, Vocabulary.load(), exact_col="round_trip")
@@ -53,5 +58,5 @@ def op10_sentencepiece(spark, sf_dir):
 
 QUERIES = {
     f.__name__: f
-    for f in (op2_chat_formatting, op3_language_id, op4_mixing_sources, op5_toxicity, op6_exact_dedup, op10_sentencepiece)
+    for f in (op2_chat_formatting, op3_language_id, op4_mixing_sources, op5_toxicity, op6_exact_dedup, op7_minhash_near_dedup, op10_sentencepiece)
 }
