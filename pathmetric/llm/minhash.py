@@ -112,13 +112,12 @@ def set_table(docs: DataFrame) -> DataFrame:
 
 def _agreeing(a: str, b: str):
     """How many of the packed minhash bytes of two documents agree."""
-    low7 = F.lit(0x7F7F7F7F7F7F7F7F)
-    total = F.lit(0)
+    total = F.lit(_N)
     for k in range(_N // 8):
         x = F.col(a)[k].bitwiseXOR(F.col(b)[k])
-        # A byte of x is zero exactly if its high bit stays clear here; the sum cannot carry or overflow.
-        high = (x.bitwiseAND(low7) + low7).bitwiseOR(x).bitwiseOR(low7)
-        total = total + 64 - F.bit_count(high)
+        for fold in (4, 2, 1):  # gathers each byte's bits in its lowest
+            x = x.bitwiseOR(F.shiftrightunsigned(x, fold))
+        total = total - F.bit_count(x.bitwiseAND(F.lit(0x0101010101010101)))
     return total
 
 
