@@ -51,3 +51,13 @@ r as (select doc_id as id, doc_id as c from documents union select l.y, r.c from
 select w.doc_id, coalesce(n.n, 0) as n_shingles, m.c as component_id, m.c = w.doc_id as kept
 from w left join n using (doc_id) join (select id, min(c) as c from r group by id) m on m.id = w.doc_id
 """
+
+SQL["op9_line_dedup"] = r"""
+with l as (
+  select doc_id, i, line, translate(regexp_replace(line, '^[\x20\x09-\x0D]+|[\x20\x09-\x0D]+$', '', 'g'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') as k
+  from (select doc_id, unnest(string_split(coalesce(text, ''), chr(10))) as line, unnest(range(len(string_split(coalesce(text, ''), chr(10))))) as i from documents)),
+c as (select k from l where k <> '' group by k having count(distinct doc_id) >= 10)
+select doc_id, count(*) as n_lines, count(*) filter (where c.k is not null) as n_dropped,
+       sha256(coalesce(string_agg(line, chr(10) order by i) filter (where c.k is null), '')) as kept_sha256
+from l left join c on l.k = c.k group by doc_id
+"""

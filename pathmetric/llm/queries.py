@@ -8,6 +8,7 @@ from .chat import format_chats
 from .common import table
 from .exact_dedup import exact_groups
 from . import language_id
+from .line_dedup import drop_common_lines
 from .minhash import near_duplicates
 from .mixing import mix_sources
 from .pieces import Vocabulary, encode_pieces
@@ -50,6 +51,11 @@ def op7_minhash_near_dedup(spark, sf_dir):
     return near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op9_line_dedup(spark, sf_dir):
+    clean = drop_common_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return clean.select("doc_id", "n_lines", "n_dropped", F.sha2(F.encode("text", "utf-8"), 256).alias("kept_sha256"))
+
+
 def op10_sentencepiece(spark, sf_dir):
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     coded = encode_pieces(docs, Vocabulary.load(), exact_col="round_trip")
@@ -58,5 +64,5 @@ def op10_sentencepiece(spark, sf_dir):
 
 QUERIES = {
     f.__name__: f
-    for f in (op2_chat_formatting, op3_language_id, op4_mixing_sources, op5_toxicity, op6_exact_dedup, op7_minhash_near_dedup, op10_sentencepiece)
+    for f in (op2_chat_formatting, op3_language_id, op4_mixing_sources, op5_toxicity, op6_exact_dedup, op7_minhash_near_dedup, op9_line_dedup, op10_sentencepiece)
 }
