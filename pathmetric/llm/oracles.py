@@ -61,3 +61,17 @@ select doc_id, count(*) as n_lines, count(*) filter (where c.k is not null) as n
        sha256(coalesce(string_agg(line, chr(10) order by i) filter (where c.k is null), '')) as kept_sha256
 from l left join c on l.k = c.k group by doc_id
 """
+
+SQL["op1_embedding_near_dedup"] = r"""
+with recursive v as (
+  select vec_id, label, embedding::double[] as e from embeddings),
+ok as (
+  select * from v where label is not null and e is not null and len(e) > 0
+    and len(list_filter(e, lambda x: x is null or not isfinite(x))) = 0 and len(list_filter(e, lambda x: x <> 0)) > 0),
+link as (
+  select a.vec_id as x, b.vec_id as y from ok a join ok b on a.label = b.label and a.vec_id <> b.vec_id and len(a.e) = len(b.e)
+  where list_cosine_similarity(a.e, b.e) >= 0.93),
+r as (select vec_id as id, vec_id as c from v union select l.y, r.c from r join link l on l.x = r.id)
+select v.vec_id, (select count(*) from link where x = v.vec_id) as n_links, m.c as component_id, m.c = v.vec_id as kept
+from v join (select id, min(c) as c from r group by id) m on m.id = v.vec_id
+"""

@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from .chat import format_chats
 from .common import table
+from .embedding_dedup import embedding_links
 from .exact_dedup import exact_groups
 from . import language_id
 from .line_dedup import drop_common_lines
@@ -15,6 +16,10 @@ from .pieces import Vocabulary, encode_pieces
 from .toxicity import FOLD_COUNT, fit_toxicity, score_toxicity
 
 
+def op1_embedding_near_dedup(spark, sf_dir):
+    return embedding_links(table(spark, sf_dir, "embeddings"))
+
+
 def op2_chat_formatting(spark, sf_dir):
     return format_chats(table(spark, sf_dir, "conversations"))
 
@@ -64,5 +69,5 @@ def op10_sentencepiece(spark, sf_dir):
 
 QUERIES = {
     f.__name__: f
-    for f in (op2_chat_formatting, op3_language_id, op4_mixing_sources, op5_toxicity, op6_exact_dedup, op7_minhash_near_dedup, op9_line_dedup, op10_sentencepiece)
+    for f in (op1_embedding_near_dedup, op2_chat_formatting, op3_language_id, op4_mixing_sources, op5_toxicity, op6_exact_dedup, op7_minhash_near_dedup, op9_line_dedup, op10_sentencepiece)
 }
