@@ -13,6 +13,7 @@ from .line_dedup import drop_common_lines
 from .minhash import near_duplicates
 from .mixing import mix_sources
 from .pieces import Vocabulary, encode_pieces
+from .pii import find_pii
 from .toxicity import FOLD_COUNT, fit_toxicity, score_toxicity
 
 
@@ -56,6 +57,11 @@ def op7_minhash_near_dedup(spark, sf_dir):
     return near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op8_pii(spark, sf_dir):
+    found = find_pii(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return found.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "n_added")
+
+
 def op9_line_dedup(spark, sf_dir):
     clean = drop_common_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return clean.select("doc_id", "n_lines", "n_dropped", F.sha2(F.encode("text", "utf-8"), 256).alias("kept_sha256"))
@@ -69,5 +75,5 @@ def op10_sentencepiece(spark, sf_dir):
 
 QUERIES = {
     f.__name__: f
-    for f in (op1_embedding_near_dedup, op2_chat_formatting, op3_language_id, op4_mixing_sources, op5_toxicity, op6_exact_dedup, op7_minhash_near_dedup, op9_line_dedup, op10_sentencepiece)
+    for f in (op1_embedding_near_dedup, op2_chat_formatting, op3_language_id, op4_mixing_sources, op5_toxicity, op6_exact_dedup, op7_minhash_near_dedup, op8_pii, op9_line_dedup, op10_sentencepiece)
 }
