@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
+
+from ..operators.components import Scratch, connected_components, shared_folder
+
+__all__ = ["SPACE_CLASS", "Scratch", "connected_components", "shared_folder", "table"]
 
 #: ASCII white space as the contracts define it (space, tab, LF, VT, FF, CR); a fixed value.
 SPACE_CLASS = r"[\x20\x09-\x0D]"
@@ -14,85 +14,3 @@ SPACE_CLASS = r"[\x20\x09-\x0D]"
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
-
-
-def shared_folder(spark: SparkSession) -> str:
-    """Folder that driver and executors share: the session's checkpoint folder.
-
-    Only where the session names none (tests, single machine) a temporary one is set.
-    """
-    sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        named = spark.conf.get("spark.checkpoint.dir", None)
-        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="pathmetric-"))
-    return sc.getCheckpointDir()
-
-
-class Scratch:
-    """Written tables that cut lineage; a lost executor re-reads them instead of recomputing."""
-
-    def __init__(self, spark: SparkSession):
-        self.spark = spark
-        self.root = f"{shared_folder(spark)}/scratch-{uuid.uuid4().hex}"
-        self.count = 0
-
-    def save(self, df: DataFrame) -> DataFrame:
-        self.count += 1
-        path = f"{self.root}/t{self.count}"
-        df.write.parquet(path)
-        out = self.spark.read.schema(df.schema).parquet(path)
-        out.scratch_path = path
-        return out
-
-    def drop(self, *tables: DataFrame) -> None:
-        jvm = self.spark.sparkContext._jvm
-        conf = self.spark.sparkContext._jsc.hadoopConfiguration()
-        for t in tables:
-            path = jvm.org.apache.hadoop.fs.Path(t.scratch_path)
-            path.getFileSystem(conf).delete(path, True)
-
-
-def connected_components(edges: DataFrame, scratch: Scratch, max_rounds: int = 60) -> DataFrame:
-    """Connected components of undirected ``edges(u, v)``: one row ``(id, component)`` per linked id.
-
-    Alternates two star contractions on distributed edge tables.  Every minimum is a
-    partially aggregated ``groupBy``; it is written before it is joined back, so a hub's rows
-    arrive at a plain shuffle join that adaptive execution can split.  Self-loops are ignored,
-    null ends too; no edges give no rows.  ``component`` is the smallest id reachable.
-    """
-    e = scratch.save(
-        edges.filter("u is not null and v is not null and u <> v")
-        .select(F.greatest("u", "v").alias("a"), F.least("u", "v").alias("b"))
-        .distinct()
-    )
-
-    def mark(df: DataFrame):
-        row = df.agg(F.count("*").alias("n"), F.bit_xor(F.xxhash64("a", "b")).alias("x")).first()
-        return row["n"], row["x"]
-
-    seen = mark(e)
-    if not seen[0]:
-        return e.select(F.col("a").alias("id"), F.col("b").alias("component"))
-    for _ in range(max_rounds):
-        both = e.select(F.col("a").alias("u"), F.col("b").alias("v")).unionByName(
-            e.select(F.col("b").alias("u"), F.col("a").alias("v"))
-        )
-        low = scratch.save(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")))
-        wide = scratch.save(
-            both.filter("v > u").join(low, "u").select(F.col("v").alias("a"), F.col("m").alias("b")).distinct()
-        )
-        parent = scratch.save(wide.groupBy("a").agg(F.min("b").alias("m")))
-        nxt = scratch.save(
-            wide.join(parent, "a")
-            .filter("b <> m")
-            .select(F.col("b").alias("a"), F.col("m").alias("b"))
-            .unionByName(parent.select("a", F.col("m").alias("b")))
-            .distinct()
-        )
-        scratch.drop(e, low, wide, parent)
-        e, now = nxt, mark(nxt)
-        if now == seen:
-            roots = e.select(F.col("b").alias("id")).distinct().withColumn("component", F.col("id"))
-            return e.select(F.col("a").alias("id"), F.col("b").alias("component")).unionByName(roots)
-        seen = now
-    raise RuntimeError(f"components did not settle in {max_rounds} rounds")
