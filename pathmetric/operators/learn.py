@@ -15,6 +15,7 @@ from ..neural.core import Adam, GridMemory, ModelSpec, TrainSpec, forward, make_
 from ..neural.train import Model, batch_gradient, draw, new_model, similarity_matrix, train
 from .grid import GridSpec
 
+_SHARD = pa.schema([("a", pa.int32()), ("near", pa.float64()), ("far", pa.float64()), ("grad", pa.list_(pa.float64()))])
 _MODEL_ROWS = "spec_id string, header string, name string, shape array<int>, data array<double>"
 
 
@@ -94,7 +95,7 @@ def fit_sync(seeds: DataFrame, d: DataFrame, grid: GridSpec, spec: ModelSpec, ho
                         one, two, grad, _ = batch_gradient(m, p.x, p.y, p.off, pairs, how, write=False)
                         names = sorted(grad)
                         flat = np.concatenate([grad[k].ravel() for k in names])
-                        yield pa.RecordBatch.from_pydict({"a": [a], "near": [one], "far": [two], "grad": [flat.tolist()]})
+                        yield pa.RecordBatch.from_pydict({"a": [a], "near": [float(one)], "far": [float(two)], "grad": [flat]}, _SHARD)
 
             todo = spark.createDataFrame([(a,) for a in anchors], "a int").repartition(min(shards, len(anchors)), "a")
             rows = todo.mapInArrow(shard, "a int, near double, far double, grad array<double>").orderBy("a").collect()
