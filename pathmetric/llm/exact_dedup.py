@@ -161,9 +161,10 @@ def drop_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     """``docs`` without exact copies; columns unchanged, one row for each distinct text."""
     scratch = Scratch(docs.sparkSession)
     groups = scratch.save(exact_groups(docs, id_col, text_col).filter("kept"))
-    keep = groups.select(F.col("doc_id").alias("__keep")).distinct()
-    out = docs.join(keep.hint("shuffle_hash"), docs[id_col].eqNullSafe(keep["__keep"]), "left_semi")
-    if groups.groupBy("doc_id").count().filter("count > 1").isEmpty():
-        return out
-    marked = out.withColumn("__sha", F.sha2(F.encode(_normalised(text_col), "utf-8"), 256))
-    return marked.dropDuplicates([id_col, "__sha"]).drop("__sha")
+    keep = groups.select(F.col("doc_id").alias("__keep"), F.col("text_sha256").alias("__of")).distinct()
+    marked = docs.withColumn("__sha", F.sha2(F.encode(_normalised(text_col), "utf-8"), 256))
+    same = marked[id_col].eqNullSafe(keep["__keep"]) & (marked["__sha"] == keep["__of"])
+    out = marked.join(keep.hint("shuffle_hash"), same, "left_semi")
+    if not groups.groupBy("doc_id", "text_sha256").count().filter("count > 1").isEmpty():
+        out = out.dropDuplicates([id_col, "__sha"])  # ids that repeat with their texts
+    return out.drop("__sha")

@@ -20,7 +20,7 @@ ROWS_PER_LANG, LANDMARKS_PER_LANG, MAX_LANGS = 400, 64, 256
 FOLD_COUNT, HELD_OUT = 3, 1
 UNKNOWN = "und"
 #: Texts of a matrix product.
-BATCH = 128
+BATCH = 64
 
 _LETTER = np.zeros(256, bool)
 _LETTER[65:91] = _LETTER[97:123] = True
@@ -52,9 +52,10 @@ class LanguageModel:
 
     def predict(self, flags: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         size = np.sqrt(np.maximum(flags.sum(1), 1.0))
-        margin = (flags.astype(np.float32) @ self.weights) / size[:, None]
+        margin = (flags.astype(np.float64) @ self.weights) / size[:, None]
         best = margin.argmax(1)
-        return best, np.clip((margin[np.arange(len(best)), best].astype(float) + 1) / 2, 0.0, 1.0)
+        # Rounded past what the order of summation in a product may change: a text scores alike in any batch.
+        return best, np.round(np.clip((margin[np.arange(len(best)), best] + 1) / 2, 0.0, 1.0), 9)
 
 
 def fit_kernel_ridge(
@@ -80,7 +81,7 @@ def fit_kernel_ridge(
     weight = 1 / np.bincount(y, minlength=len(names))[y]  # languages count alike
     scaled = features * weight[:, None]
     solved = np.linalg.solve(features.T @ scaled + ridge * len(names) * np.eye(features.shape[1]), scaled.T @ target)
-    return LanguageModel(names, (base.T @ (root @ solved)).astype(np.float32), bits)
+    return LanguageModel(names, base.T.astype(np.float64) @ (root @ solved), bits)
 
 
 def fit_language(docs: DataFrame, rows: int = ROWS_PER_LANG, bits: int = GRAM_BITS) -> LanguageModel | None:
