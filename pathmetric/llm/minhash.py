@@ -12,11 +12,18 @@ from .textops import IS_SPACE, SLICE_BYTES, bounds, mix, slices, word_hashes
 
 #: Words of a shingle, least similarity (per cent), small hash collections, minhashes in each.
 WORDS, PERCENT, COLLECTIONS, PER_COLLECTION = 5, 75, 16, 2
-#: A table's bucket with more members in several components is divided by a further collection.
-BUCKET_ROWS = 256
-#: Pairs go on to the exact check if so many of all minhashes agree; of 32, pairs at 0.75 have
-#: fewer than 13 once in a million.
-LEAST_AGREEING = 13
+#: A table's bucket with more members in several components is divided by a third collection.
+BUCKET_ROWS = 2048
+#: Pairs go on to the exact check if so many of the 32 minhashes agree and the one-permutation bins
+#: come within SLACK deviations of the similarity; a pair at 0.75 fails either some four times in a million.
+LEAST_AGREEING, SLACK = 13, 4.5
+#: Bins of one permutation: the hash range is cut in BINS parts, the least shingle of each is kept.
+BINS = 256
+#: Partners drawn for a member outside its buckets' main components, and those of them that are verified;
+#: this only saves work: what it does not link is compared in full afterwards.
+DRAWN, TRIED = 8, 4
+#: Documents of one side of a verified block; pairs of a bucket looked at in one step.
+BLOCK_DOCS, STEP_PAIRS = 128, 1 << 19
 
 _TERM = mix(np.arange(11, 11 + WORDS, dtype=np.uint64)) | np.uint64(1)
 _N = COLLECTIONS * PER_COLLECTION
@@ -48,8 +55,8 @@ def shingle_sets(column, words: int = WORDS, most: int = SLICE_BYTES):
         yield at, end, np.concatenate(sets) if sets else shingle, np.concatenate([[0], np.cumsum(sizes)])
 
 
-def sketch(hashes: np.ndarray, cuts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Collection keys, packed low bytes of all minhashes and digests, for each non-empty set (zeros else)."""
+def sketch(hashes: np.ndarray, cuts: np.ndarray) -> tuple[np.ndarray, ...]:
+    """For each non-empty set (zeros else): collection keys; one byte of each minhash and of each bin; half of each key; digests."""
     n = len(cuts) - 1
     full = np.flatnonzero(np.diff(cuts) > 0)
     low = np.zeros((n, _N), np.uint64)
@@ -66,7 +73,13 @@ def sketch(hashes: np.ndarray, cuts: np.ndarray) -> tuple[np.ndarray, np.ndarray
     for k in range(1, PER_COLLECTION):
         keys = mix(keys * np.uint64(3) + pairs[:, :, k])
     packed = np.ascontiguousarray((low & np.uint64(255)).astype(np.uint8)).view(np.int64).reshape(n, -1)
-    return keys.view(np.int64), packed, digest.view(np.int64)
+    bins = np.zeros((n, BINS), np.uint8)
+    # Sets are sorted: a bin's least shingle is the first with its leading bits.  Zero marks an empty bin.
+    place = np.repeat(np.arange(n), np.diff(cuts)) * BINS + (hashes >> np.uint64(64 - BINS.bit_length() + 1)).astype(np.int64)
+    least = np.flatnonzero(np.diff(place, prepend=-1))
+    bins[place[least] // BINS, place[least] % BINS] = mix(hashes[least]) % np.uint64(255) + np.uint64(1)
+    marks = np.ascontiguousarray((keys >> np.uint64(32)).astype(np.uint32)).view(np.int64).reshape(n, -1)
+    return keys.view(np.int64), packed, bins.view(np.int64), marks, digest.view(np.int64)
 
 
 def _fixed(values: np.ndarray) -> pa.Array:
@@ -75,12 +88,12 @@ def _fixed(values: np.ndarray) -> pa.Array:
 
 
 def sketch_documents(docs: DataFrame) -> DataFrame:
-    """``doc_id, n_shingles, d1, d2, keys, packed`` for each row; no shuffle."""
+    """``doc_id, n_shingles, d1, d2, keys, packed, bins, marks`` for each row; no shuffle."""
 
     def sketched(batches):
         for b in batches:
             for at, end, hashes, cuts in shingle_sets(b.column("text")):
-                keys, packed, digest = sketch(hashes, cuts)
+                keys, packed, bins, marks, digest = sketch(hashes, cuts)
                 yield pa.RecordBatch.from_arrays(
                     [
                         b.column("doc_id").slice(at, end - at),
@@ -89,12 +102,14 @@ def sketch_documents(docs: DataFrame) -> DataFrame:
                         pa.array(digest[:, 1].copy()),
                         _fixed(keys),
                         _fixed(packed),
+                        _fixed(bins),
+                        _fixed(marks),
                     ],
-                    ["doc_id", "n_shingles", "d1", "d2", "keys", "packed"],
+                    ["doc_id", "n_shingles", "d1", "d2", "keys", "packed", "bins", "marks"],
                 )
 
     return docs.select("doc_id", "text").mapInArrow(
-        sketched, "doc_id long, n_shingles long, d1 long, d2 long, keys array<long>, packed array<long>"
+        sketched, "doc_id long, n_shingles long, d1 long, d2 long, keys array<long>, packed array<long>, bins array<long>, marks array<long>"
     )
 
 
@@ -110,35 +125,64 @@ def set_table(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(made, "doc_id long, shingles array<long>")
 
 
-def _agreeing(a: str, b: str):
-    """How many of the packed minhash bytes of two documents agree."""
-    total = F.lit(_N)
-    for k in range(_N // 8):
-        x = F.col(a)[k].bitwiseXOR(F.col(b)[k])
-        for fold in (4, 2, 1):  # gathers each byte's bits in its lowest
-            x = x.bitwiseOR(F.shiftrightunsigned(x, fold))
-        total = total - F.bit_count(x.bitwiseAND(F.lit(0x0101010101010101)))
-    return total
+def _zero_bytes(word):
+    """How many bytes of a 64-bit word are zero."""
+    for fold in (4, 2, 1):  # gathers each byte's bits in its lowest
+        word = word.bitwiseOR(F.shiftrightunsigned(word, fold))
+    return 8 - F.bit_count(word.bitwiseAND(F.lit(0x0101010101010101)))
 
 
-def _verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """The ``pairs(a, b)`` whose whole sets reach the similarity."""
-    left = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("sa")), "a")
-    both = left.join(sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("sb")), "b")
+def _agreeing_minhashes():
+    return sum((_zero_bytes(F.col("pa")[k].bitwiseXOR(F.col("pb")[k])) for k in range(1, _N // 8)), _zero_bytes(F.col("pa")[0].bitwiseXOR(F.col("pb")[0])))
 
-    def held(batches):
-        for b in batches:
-            x, y = b.column("sa"), b.column("sb")
-            xv, yv = (c.values.to_numpy(zero_copy_only=False).view(np.uint64) for c in (x, y))
-            xo, yo = np.asarray(x.offsets), np.asarray(y.offsets)
-            keep = np.zeros(b.num_rows, bool)
-            for k in range(b.num_rows):
-                p, q = xv[xo[k] : xo[k + 1]], yv[yo[k] : yo[k + 1]]
-                both_n = np.intersect1d(p, q, assume_unique=True).size
-                keep[k] = 100 * both_n >= percent * (len(p) + len(q) - both_n)
-            yield b.select(["a", "b"]).filter(pa.array(keep))
 
-    return both.select("a", "b", "sa", "sb").mapInArrow(held, pairs.select("a", "b").schema)
+def _zero_bins(join):
+    """Over the bins of both ends (a loop, not unrolled: the generated code stays small)."""
+    return F.aggregate(F.zip_with("ba", "bb", join), F.lit(0), lambda n, w: n + _zero_bytes(w))
+
+
+def _likely(percent: int):
+    """Sizes that allow the similarity, minhashes and bins that make it likely."""
+    small, large = F.least("na", "nb"), F.greatest("na", "nb")
+    empty = _zero_bins(lambda x, y: x.bitwiseOR(y))
+    same = _zero_bins(lambda x, y: x.bitwiseXOR(y)) - empty
+    # The bins that hold anything sample the union without replacement; at the bound it has this size.
+    full, share = (F.lit(BINS) - empty).cast("double"), percent / 100
+    union = F.greatest((F.col("na") + F.col("nb")) / (1 + share), full)
+    spread = F.sqrt(share * (1 - share) * full * (union - full) / F.greatest(union - 1, F.lit(1.0)))
+    near = same >= share * full - SLACK * spread - 1
+    return (100 * small >= percent * large) & (_agreeing_minhashes() >= LEAST_AGREEING) & near
+
+
+def _verify(pairs: DataFrame, sets: DataFrame, groups: DataFrame, percent: int, scratch: Scratch) -> DataFrame:
+    """The ``pairs(a, b)`` whose whole sets reach the similarity.
+
+    Pairs meet in blocks of at most about ``BLOCK_DOCS`` documents on either side, drawn from
+    the ends' ``groups(doc_id, team, blocks)``: a set travels once to a block, not once to a pair.
+    """
+    side = lambda c: groups.select(F.col("doc_id").alias(c), F.struct("team", F.pmod(F.xxhash64("doc_id"), "blocks")).alias("at_" + c))
+    placed = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", F.xxhash64("at_a", "at_b").alias("block"))
+    placed = scratch.save(placed)
+    needed = placed.select("block", F.col("a").alias("doc_id")).unionByName(placed.select("block", F.col("b").alias("doc_id"))).distinct()
+    shipped = scratch.save(needed).join(sets, "doc_id").select("block", "doc_id", "shingles")
+
+    def held(pairs_table, sets_table):
+        ids = sets_table.column("doc_id").to_numpy()
+        order = np.argsort(ids)
+        column = sets_table.column("shingles").combine_chunks()
+        values, cut = column.values.to_numpy(zero_copy_only=False).view(np.uint64), np.asarray(column.offsets)
+        a, b = (pairs_table.column(c).to_numpy() for c in ("a", "b"))
+        left, right = (order[np.searchsorted(ids, x, sorter=order)] for x in (a, b))
+        keep = np.zeros(len(a), bool)
+        for k, (i, j) in enumerate(zip(left, right)):
+            p, q = values[cut[i] : cut[i + 1]], values[cut[j] : cut[j + 1]]
+            at = np.minimum(np.searchsorted(p, q), len(p) - 1)
+            both = np.count_nonzero(p[at] == q)
+            keep[k] = 100 * both >= percent * (len(p) + len(q) - both)
+        return pa.table({"a": a[keep], "b": b[keep]})
+
+    sets_by_block = shipped.withColumnRenamed("block", "to_block").groupBy("to_block")
+    return placed.groupBy("block").cogroup(sets_by_block).applyInArrow(held, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
@@ -148,9 +192,10 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     class has ``COLLECTIONS`` small collections of minhashes.  A table's key joins two of them, so
     16 collections (32 minhashes) serve 120 tables of four minhashes; a pair at 0.75 shares none of them
     four times in 100,000.  A key can repeat only if both its collections do: keys are formed from
-    those alone.  In a bucket each member is first held against its smallest member; buckets that
-    then still span several components compare members across components, after division by a third
-    collection (and more) where they are large.  All links are confirmed on whole sets.
+    those alone.  Only connections matter, so a bucket is not paired up: each member is held against
+    the smallest one, then (where a bucket still spans components) against one drawn by a hash, and what
+    is left is compared across components, after division by a third collection where a bucket is
+    large.  All links are confirmed on whole sets.
 
     Null, empty or blank text has no shingles and links with nothing.  Ids must identify rows; a
     repeated row counts as a copy of itself and keeps one answer.  Rows with a null id come out
@@ -163,7 +208,7 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
         base.filter("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2", "n_shingles").agg(F.min("doc_id").alias("rep"))
     )
     reps = base.join(classes.select(F.col("rep").alias("doc_id")).distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    reps = scratch.save(reps.select("doc_id", "n_shingles", "keys", "packed"))
+    reps = scratch.save(reps.select("doc_id", "n_shingles", "keys", "packed", "bins", "marks"))
 
     cells = reps.select("doc_id", F.posexplode("keys").alias("i", "key"))
     shared = scratch.save(cells.groupBy("i", "key").agg(F.count("*").alias("n")).filter("n > 1").select("i", "key"))
@@ -173,26 +218,31 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
         .agg(F.array_sort(F.collect_list(F.struct("i", "key"))).alias("cells"))
         .filter(F.size("cells") > 1)
     )
-    tables = live.select("doc_id", F.explode(_pair_keys("cells")).alias("key"))
+    tables = live.select("doc_id", F.inline(_pair_keys("cells")))
     buckets = scratch.save(
         tables.groupBy("key").agg(F.min("doc_id").alias("pivot"), F.count("*").alias("n")).filter("n > 1")
     )
-    members = scratch.save(tables.join(buckets, "key").select("key", "doc_id", "pivot"))
+    members = scratch.save(tables.join(buckets, "key").select("key", "i", "j", "doc_id", "pivot"))
 
-    facts = reps.select("doc_id", "n_shingles", "packed")
-    candidates = members.filter("doc_id <> pivot").groupBy(F.col("doc_id").alias("a")).agg(F.min("pivot").alias("b"))
-    star = scratch.save(_plausible(candidates, facts, percent))
+    facts = reps.select("doc_id", "n_shingles", "packed", "bins", "marks")
+    teams = members.groupBy("doc_id").agg(F.min("pivot").alias("team"))
+    teams = scratch.save(teams)
+    groups = scratch.save(
+        teams.join(teams.groupBy("team").agg(F.ceil(F.count("*") / BLOCK_DOCS).alias("blocks")), "team").select("doc_id", "team", "blocks")
+    )
     sets = scratch.save(
-        set_table(
-            docs.join(members.select("doc_id").distinct().hint("shuffle_hash"), "doc_id", "left_semi")
-        ).dropDuplicates(["doc_id"])
+        set_table(docs.join(members.select("doc_id").distinct().hint("shuffle_hash"), "doc_id", "left_semi")).dropDuplicates(["doc_id"])
     )
-    links = scratch.save(_verify(star, sets, percent))
-    comps = connected_components(links.select(F.col("a").alias("u"), F.col("b").alias("v")), scratch)
-    crossing = _across(members, comps, live, facts, star, percent, scratch)
-    more = scratch.save(_verify(crossing, sets, percent))
-    every = links.unionByName(more).select(F.col("a").alias("u"), F.col("b").alias("v"))
-    comps = connected_components(every, scratch)
+    star = groups.filter("doc_id <> team").select(F.col("doc_id").alias("a"), F.col("team").alias("b"))
+    links = scratch.save(_verify(_plausible(star, facts, percent), sets, groups, percent, scratch))
+    comps = _components(links, scratch)
+    for candidates in (_drawn_partners, _all_partners):
+        state = _mixed_buckets(members, comps, scratch)
+        if state.isEmpty():
+            break
+        pairs = scratch.save(candidates(state, facts, live, percent))
+        links = scratch.save(links.unionByName(_verify(pairs, sets, groups, percent, scratch)))
+        comps = _components(links, scratch)
 
     of_class = classes.join(comps, classes["rep"] == comps["id"], "left").select(
         "d1", "d2", "n_shingles", F.coalesce("component", "rep").alias("component")
@@ -211,58 +261,130 @@ def _pair_keys(cells: str):
             F.sequence(F.lit(0), last - 1),
             lambda i: F.transform(
                 F.sequence(i + 1, last),
-                lambda j: F.xxhash64(
-                    F.col(cells)[i]["i"], F.col(cells)[i]["key"], F.col(cells)[j]["i"], F.col(cells)[j]["key"]
+                lambda j: F.struct(
+                    F.xxhash64(F.col(cells)[i]["i"], F.col(cells)[i]["key"], F.col(cells)[j]["i"], F.col(cells)[j]["key"]).alias("key"),
+                    F.col(cells)[i]["i"].alias("i"),
+                    F.col(cells)[j]["i"].alias("j"),
                 ),
             ),
         )
     )
 
 
-def _fitting(percent: int):
-    """Sizes that allow the similarity, and minhashes that make it likely."""
-    small, large = F.least("na", "nb"), F.greatest("na", "nb")
-    return (100 * small >= percent * large) & (_agreeing("pa", "pb") >= LEAST_AGREEING)
+def _components(links: DataFrame, scratch: Scratch) -> DataFrame:
+    return connected_components(links.select(F.col("a").alias("u"), F.col("b").alias("v")), scratch)
+
+
+def _end(facts: DataFrame, c: str) -> DataFrame:
+    return facts.select(F.col("doc_id").alias(c), F.col("n_shingles").alias("n" + c), F.col("packed").alias("p" + c), F.col("bins").alias("b" + c))
 
 
 def _plausible(pairs: DataFrame, facts: DataFrame, percent: int) -> DataFrame:
-    a = facts.select(F.col("doc_id").alias("a"), F.col("n_shingles").alias("na"), F.col("packed").alias("pa"))
-    b = facts.select(F.col("doc_id").alias("b"), F.col("n_shingles").alias("nb"), F.col("packed").alias("pb"))
-    return pairs.join(a, "a").join(b, "b").filter(_fitting(percent)).select("a", "b")
+    return pairs.join(_end(facts, "a"), "a").join(_end(facts, "b"), "b").filter(_likely(percent))
 
 
-def _across(members, comps, live, facts, done, percent, scratch) -> DataFrame:
-    """Candidate pairs ``(a, b)`` of one bucket but different components, that ``done`` does not hold."""
+def _mixed_buckets(members: DataFrame, comps: DataFrame, scratch: Scratch) -> DataFrame:
+    """``key, i, j, doc_id, component, main, n``: members of buckets that span several components; ``main`` is a largest one."""
     of = comps.select(F.col("id").alias("doc_id"), "component")
-    state = members.select("key", "doc_id").join(of, "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
-    state = state.join(facts, "doc_id")
-    found = None
-    for depth in range(COLLECTIONS - 1):
-        state = scratch.save(state)
-        mixed = scratch.save(
-            state.groupBy("key")
-            .agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("n"))
-            .filter("lo <> hi")
-            .select("key", "n")
-        )
-        if mixed.isEmpty():
-            break
-        rows = scratch.save(state.join(mixed, "key"))
-        small = rows.filter(F.col("n") <= BUCKET_ROWS)
-        a = small.select("key", F.col("doc_id").alias("a"), F.col("component").alias("ca"), F.col("n_shingles").alias("na"), F.col("packed").alias("pa"))
-        b = small.select("key", F.col("doc_id").alias("b"), F.col("component").alias("cb"), F.col("n_shingles").alias("nb"), F.col("packed").alias("pb"))
-        here = a.join(b, "key").filter("a > b and ca <> cb").filter(_fitting(percent)).select("a", "b").distinct()
-        found = here if found is None else found.unionByName(here)
-        large = rows.filter(F.col("n") > BUCKET_ROWS).drop("n")
-        if large.isEmpty():
-            break
-        state = large.join(live, "doc_id").withColumn("cell", F.explode("cells"))
-        state = state.select(
-            F.xxhash64("key", F.col("cell.i"), F.col("cell.key")).alias("key"), "doc_id", "component", "n_shingles", "packed"
-        )
-    if found is None:
-        return done.limit(0)
-    return scratch.save(found.distinct().join(done, ["a", "b"], "left_anti"))
+    state = members.drop("pivot").join(of, "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
+    state = scratch.save(state)
+    sizes = state.groupBy("key", "component").agg(F.count("*").alias("n"))
+    span = sizes.groupBy("key").agg(F.sum("n").alias("n"), F.count("*").alias("parts"), F.max(F.struct("n", "component")).alias("top"))
+    mixed = scratch.save(span.filter("parts > 1").select("key", F.col("top.component").alias("main"), "n"))
+    return scratch.save(state.join(mixed, "key"))
+
+
+def _drawn_partners(state: DataFrame, facts: DataFrame, live: DataFrame, percent: int) -> DataFrame:
+    """Each member outside a bucket's main component with the likeliest few of those that a hash draws from it."""
+    own = state.filter("component = main")
+    drawn = own.groupBy("key").agg(F.min(F.struct(F.xxhash64("key", "doc_id").alias("h"), "doc_id")).alias("m"))
+    met = state.filter("component <> main").join(drawn, "key")
+    some = F.slice(F.sort_array(F.collect_set(F.struct(F.xxhash64("doc_id", "m.doc_id").alias("h"), F.col("m.doc_id").alias("b")))), 1, DRAWN)
+    pairs = met.groupBy(F.col("doc_id").alias("a")).agg(some.alias("some")).select("a", F.explode("some.b").alias("b"))
+    rated = _plausible(pairs, facts, percent).withColumn("same", _zero_bins(lambda x, y: x.bitwiseXOR(y)))
+    best = F.slice(F.sort_array(F.collect_set(F.struct("same", "b")), asc=False), 1, TRIED)  # one for each table at most
+    return rated.groupBy("a").agg(best.alias("best")).select("a", F.explode("best.b").alias("b"))
+
+
+def _all_partners(state: DataFrame, facts: DataFrame, live: DataFrame, percent: int) -> DataFrame:
+    """Likely pairs across the components of a bucket, each at the first table that its ends share.
+
+    A large bucket is divided by a third collection, and a pair met at the third that its ends share.
+    One end of a pair lies outside the bucket's main component: only those rows are held against all.
+    Buckets are dealt out whole (division bounds them) and worked on as arrays.
+    """
+    state = state.withColumn("k", F.when(F.col("n") > BUCKET_ROWS, F.lit(COLLECTIONS)).otherwise(F.col("j")))
+    large = state.filter(F.col("k") == COLLECTIONS).join(live, "doc_id").withColumn("cell", F.explode("cells")).filter("cell.i > j")
+    divided = large.select(F.xxhash64("key", F.col("cell.i"), F.col("cell.key")).alias("key"), "i", "j", F.col("cell.i").alias("k"), "doc_id", "component", "main")
+    rows = state.filter(F.col("k") < COLLECTIONS).select("key", "i", "j", "k", "doc_id", "component", "main").unionByName(divided)
+    rows = rows.join(facts, "doc_id").repartition(F.col("key")).sortWithinPartitions("key")
+
+    def crossed(batches):
+        rest = None
+        for b in batches:
+            table = pa.Table.from_batches([b] if rest is None else [*rest.to_batches(), b])
+            key = table.column("key").to_numpy()
+            if not len(key):
+                continue
+            last = int(np.searchsorted(key, key[-1]))
+            yield from _cross_buckets(table.slice(0, last), percent)
+            rest = table.slice(last)
+        if rest is not None:
+            yield from _cross_buckets(rest, percent)
+
+    return rows.mapInArrow(crossed, "a long, b long").distinct()
+
+
+def _cross_buckets(table: pa.Table, percent: int):
+    """Pairs of whole buckets (rows sorted by key) that pass all the tests, a few hundred thousand at a time."""
+    if not table.num_rows:
+        return
+    c = {n: table.column(n).to_numpy() for n in ("key", "i", "j", "k", "doc_id", "component", "main", "n_shingles")}
+    fixed = lambda n, kind: table.column(n).combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(table.num_rows, -1).view(kind)
+    low, bins, marks = fixed("packed", np.uint8), fixed("bins", np.uint8), fixed("marks", np.uint32)
+    start = np.flatnonzero(np.concatenate([[True], c["key"][1:] != c["key"][:-1]]))
+    size = np.diff(np.append(start, table.num_rows))
+    first, width = np.repeat(start, size), np.repeat(size, size)
+    outside = np.flatnonzero(c["component"] != c["main"])
+    at = 0
+    while at < len(outside):
+        total = np.cumsum(width[outside[at:]])
+        take = max(1, int(np.searchsorted(total, STEP_PAIRS, "right")))
+        rows = outside[at : at + take]
+        at += take
+        a = np.repeat(rows, width[rows])
+        begin = np.cumsum(width[rows]) - width[rows]
+        b = np.arange(len(a)) - np.repeat(begin - first[rows], width[rows])
+        for part in range(0, len(a), STEP_PAIRS):
+            keep = _crossing(a[part : part + STEP_PAIRS], b[part : part + STEP_PAIRS], c, low, bins, marks, percent)
+            if len(keep[0]):
+                x, y = c["doc_id"][keep[0]], c["doc_id"][keep[1]]
+                yield pa.RecordBatch.from_arrays([pa.array(np.maximum(x, y)), pa.array(np.minimum(x, y))], ["a", "b"])
+
+
+def _crossing(a, b, c, low, bins, marks, percent: int):
+    """Row pairs of different components, at their first table, that sizes, minhashes and bins allow: cheap tests first."""
+    comp, main, ids, n = c["component"], c["main"], c["doc_id"], c["n_shingles"]
+    ok = (comp[a] != comp[b]) & ((comp[b] == main[a]) | (ids[a] > ids[b]))
+    ok &= 100 * np.minimum(n[a], n[b]) >= percent * np.maximum(n[a], n[b])
+    a, b = a[ok], b[ok]
+    same = marks[a] == marks[b]
+    upto = np.cumsum(same, 1)
+    i, j, k = c["i"][a], c["j"][a], c["k"][a]
+    row = np.arange(len(a))
+    # The key's collections are the first that agree: none before i, one up to j, and (divided) two up to k.
+    ok = (upto[row, i] == 1) & (upto[row, j] == 2) & (upto[row, k] == 2 + (k > j)) & same[row, i] & same[row, j] & same[row, k]
+    a, b = a[ok], b[ok]
+    ok = (low[a] == low[b]).sum(1) >= LEAST_AGREEING
+    a, b = a[ok], b[ok]
+    p, q = bins[a], bins[b]
+    empty = ((p | q) == 0).sum(1)
+    agree = (p == q).sum(1) - empty
+    full, share = (BINS - empty).astype(float), percent / 100
+    union = np.maximum((n[a] + n[b]) / (1 + share), full)
+    spread = np.sqrt(share * (1 - share) * full * (union - full) / np.maximum(union - 1, 1))
+    ok = agree >= share * full - SLACK * spread - 1
+    return a[ok], b[ok]
 
 
 def drop_near_copies(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
