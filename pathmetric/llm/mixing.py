@@ -49,17 +49,18 @@ def source_rates(
     gets rate 0; a weight of a source without rows takes no share.  ``total_rows`` is the expected
     size of the mix, by default that of ``docs``.
     """
-    sizes = docs.groupBy(F.col(source_col).alias("source")).agg(F.count("*").alias("n_docs"))
+    scratch = Scratch(docs.sparkSession)
+    sizes = scratch.save(docs.groupBy(F.col(source_col).alias("source")).agg(F.count("*").alias("n_docs")))
     if weights is None:
         weighed = sizes.withColumn("weight", F.lit(1.0))
     else:
         w = weights.groupBy(F.col("source").alias("__s")).agg(F.sum("weight").cast("double").alias("weight"))
         weighed = sizes.join(w, sizes["source"].eqNullSafe(w["__s"]), "left").drop("__s")
         weighed = weighed.withColumn("weight", F.when(F.col("weight") > 0, F.col("weight")).otherwise(0.0))
-    sums = weighed.agg(F.sum("weight").alias("all_weight"), F.sum("n_docs").alias("all_docs"))
-    total = F.col("all_docs").cast("double") if total_rows is None else F.lit(float(total_rows))
-    rate = F.when(F.col("weight") > 0, total * F.col("weight") / (F.col("all_weight") * F.col("n_docs"))).otherwise(0.0)
-    return weighed.join(F.broadcast(sums)).select("source", "n_docs", rate.alias("rate"))  # sums: one row
+    sums = weighed.agg(F.sum("weight").alias("weight"), F.sum("n_docs").alias("docs")).first()
+    total = float(total_rows if total_rows is not None else sums["docs"] or 0)
+    share = F.lit(total) * F.col("weight") / (F.lit(float(sums["weight"] or 0)) * F.col("n_docs"))
+    return weighed.select("source", "n_docs", F.when(F.col("weight") > 0, share).otherwise(0.0).alias("rate"))
 
 
 def mix_sources(

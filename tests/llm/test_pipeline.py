@@ -17,7 +17,7 @@ def test_stages_against_brute_force(spark):
     kept, sizes = docs, [docs.count()]
     for name, stage in corpus_pipeline.STAGES:
         before = {r.doc_id: r for r in kept.collect()}
-        out = stage(spark, kept, SF).localCheckpoint() if False else stage(spark, kept, SF)
+        out = stage(spark, kept, SF)
         rows = out.collect()
         if name == "toxicity":
             toxic = {r.doc_id for r in spark.read.parquet(f"{SF}/labels.parquet").filter("toxic = 1").collect()}
