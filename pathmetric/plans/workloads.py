@@ -30,7 +30,7 @@ from ..sources.views import VIEWS, min_points
 Rows = list[tuple[str, str, float]]
 #: Cell sizes that stand in for 50 m, by view.
 CELLS = {"walks": 100.0, "weekly_walks": 100.0, "tours": 100.0, "text_walks": 10.0, "part_paths": 1.0}
-DEFAULT_MODEL, DEFAULT_TRAIN = ModelSpec(d=32, w=2), TrainSpec(epochs=15, norm="rowmax", rate=3e-3)
+DEFAULT_MODEL, DEFAULT_TRAIN = ModelSpec(d=32, w=2), TrainSpec(epochs=15, norm="exp", rate=5e-3)
 
 
 def timed(action: Callable[[], object]) -> tuple[float, object]:
