@@ -172,7 +172,9 @@ def _blocked(rows: DataFrame, sizes: DataFrame, by: list[str], name: str) -> Dat
     block = F.pmod(F.xxhash64("rep"), F.ceil(F.col("n") / BLOCK_ROWS))
     return (
         rows.join(sizes, by)
-        .groupBy(*by, block.alias(name))
+        .withColumn(name, block)
+        .repartition(*by, name)  # else the join's layout by key would be taken for the blocks' and a key meet again
+        .groupBy(*by, name)
         .agg(F.collect_list(F.struct("rep", "copies", "own", "visits", "vec")).alias(name + "s"))
         .drop(name)
     )
