@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions.exprs import path_length, resample, vec_l2, vec_sim
-from ..neural.core import ModelSpec, TrainSpec
+from ..neural.core import GridMemory, ModelSpec, TrainSpec
 from ..neural.train import Model
 from ..operators.approx import curve_collisions, snapped_hausdorff
 from ..operators.cluster import cluster_curve, dbscan
@@ -211,6 +211,25 @@ def lstm_embedding_fixed_weights(spark, sf_dir):
     return e.select("path_id", F.round(F.col("emb")[0].cast("double"), 4).alias("e1"), F.round(F.col("emb")[1].cast("double"), 4).alias("e2"))
 
 
+def fixed_memory_model() -> Model:
+    """As ``fixed_lstm``, with a grid memory whose cells follow a formula."""
+    col = lambda n: (0.3 - 0.05 * n, 0.05 * n - 0.2, 0.04 * (n + 1), 0.2 - 0.03 * n, 0.01 * n)
+    gates, cand = np.array([col(n) for n in range(8)]), np.array([col(n) for n in (8, 9)])
+    reader = np.array([[0.5 - 0.2 * n, 0.3 * n - 0.1, 0.7 - 0.4 * n, 0.2 + 0.3 * n] for n in range(2)])
+    par = {"Wg": gates[:, :2].T, "Ug": gates[:, 2:4].T, "bg": gates[:, 4], "Wc": cand[:, :2].T, "Uc": cand[:, 2:4].T, "bc": cand[:, 4]}
+    par |= {"Wr": reader.T, "br": np.array([0.01, 0.06])}
+    cx, cy = (g.ravel() for g in np.meshgrid(np.arange(120), np.arange(120), indexing="ij"))
+    v = np.stack([((cx * 7 + cy * 3) % 11 - 5) / 10, ((cx * 5 + cy * 2) % 13 - 6) / 10], 1)
+    grid, memory = GridSpec(-6000, -6000, 100, 120, 120), GridMemory.of_cells(120, 120, cx, cy, v)
+    return Model(ModelSpec(2, 1), grid, (0.0, 0.0, 1000.0, 1000.0), {k: x.copy() for k, x in par.items()}, memory)
+
+
+@query
+def memory_embedding_fixed_weights(spark, sf_dir):
+    e = embed(_kept(spark, sf_dir), fixed_memory_model())
+    return e.select("path_id", F.round(F.col("emb")[0].cast("double"), 4).alias("e1"), F.round(F.col("emb")[1].cast("double"), 4).alias("e2"))
+
+
 @query
 def embedding_topk(spark, sf_dir):
     e = load(spark, sf_dir, "embeddings", "vec_id", "embedding").select(F.col("vec_id").cast("string").alias("path_id"), F.col("embedding").alias("emb"))

@@ -237,6 +237,27 @@ f as (
     from (select *, pts[k + 1].x / 1000 as px, pts[k + 1].y / 1000 as py from f where k < len(pts)))) """
 SQL["lstm_embedding_fixed_weights"] = _LSTM + "select path_id, round(h1, 4) as e1, round(h2, 4) as e2 from f where k = len(pts)"
 
+# The same with a grid memory: two numbers a cell from a formula, scan radius 1, reader weights from a formula.
+_G = lambda n: f"(px * {0.3 - 0.05 * n} + py * {0.05 * n - 0.2} + h1 * {0.04 * (n + 1)} + h2 * {0.2 - 0.03 * n} + {0.01 * n})"
+_S = lambda n: f"(0.5 * (1 + tanh(0.5 * {_G(n)})))"
+_SLOT = lambda c: f"least(greatest(floor((pts[k + 1].{c} + 6000) / 100)::bigint, 0), 119)"
+_R = lambda n: f"tanh(m1 * {0.5 - 0.2 * n} + m2 * {0.3 * n - 0.1} + x1 * {0.7 - 0.4 * n} + x2 * {0.2 + 0.3 * n} + {0.05 * n + 0.01})"
+SQL["memory_embedding_fixed_weights"] = f"""with recursive {_VIEW['weekly']},
+f as (
+  select path_id, pts, 0 as k, 0.0::double as h1, 0.0::double as h2, 0.0::double as c1, 0.0::double as c2 from weekly
+  union all
+  select path_id, pts, k + 1, o1 * tanh(n1), o2 * tanh(n2), n1, n2 from (
+    select path_id, pts, k, o1, o2, m1 + s1 * {_R(0)} as n1, m2 + s2 * {_R(1)} as n2 from (
+      select *, list_sum(list_transform(range(1, 10), lambda q: win[q].a * e[q])) / list_sum(e) as x1, list_sum(list_transform(range(1, 10), lambda q: win[q].b * e[q])) / list_sum(e) as x2 from (
+        select *, list_transform(win, lambda q: exp(q.a * m1 + q.b * m2)) as e from (
+          select *, list_transform(range(9), lambda q: case when cx + q // 3 - 1 between 0 and 119 and cy + q % 3 - 1 between 0 and 119 then
+              struct_pack(a := (((cx + q // 3 - 1) * 7 + (cy + q % 3 - 1) * 3) % 11 - 5) / 10.0::double, b := (((cx + q // 3 - 1) * 5 + (cy + q % 3 - 1) * 2) % 13 - 6) / 10.0::double)
+              else struct_pack(a := 0.0::double, b := 0.0::double) end) as win from (
+            select path_id, pts, k, {_SLOT('x')} as cx, {_SLOT('y')} as cy, {_S(4)} as s1, {_S(5)} as s2, {_S(6)} as o1, {_S(7)} as o2,
+              {_S(0)} * c1 + {_S(2)} * tanh({_G(8)}) as m1, {_S(1)} * c2 + {_S(3)} * tanh({_G(9)}) as m2
+            from (select *, pts[k + 1].x / 1000 as px, pts[k + 1].y / 1000 as py from f where k < len(pts))))))))
+select path_id, round(h1, 4) as e1, round(h2, 4) as e2 from f where k = len(pts)"""
+
 SQL["embedding_topk"] = """
 with p as (
   select a.vec_id as i, b.vec_id as j, sqrt(list_sum(list_transform(range(1, len(a.embedding) + 1), lambda t: (a.embedding[t]::double - b.embedding[t]::double) * (a.embedding[t]::double - b.embedding[t]::double)))) as d
