@@ -94,7 +94,7 @@ def fit_ftrl(
     least_seen = min(8, 2 + len(examples) // 1000)
     rates = {"l1": max(1.0, 0.2 * len(examples) ** 0.5)} | rates
     ftrl, rng = FtrlProximal(bits, **rates), np.random.default_rng(seed)
-    bias = np.array([1 << bits])
+    bias = np.array([1 << bits], np.int32)
     seen = np.zeros(1 << bits, np.int32)
     for x, _ in examples:
         seen[x] += 1
