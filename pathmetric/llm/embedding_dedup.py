@@ -19,7 +19,7 @@ FIT_ROWS, TUNE_ROWS, TARGET_RECALL = 4096, 512, 0.9999
 #: Vectors aimed at in a cell, most centroids of a codebook, fewest and most visited cells.
 CELL_ROWS, MOST_CENTROIDS, FEWEST_VISITS, MOST_VISITS = 32, 1024, 4, 128
 #: Vectors of a block of the verifying product.
-BLOCK_ROWS = 512
+BLOCK_ROWS = 256
 
 
 @dataclass
