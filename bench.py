@@ -34,9 +34,20 @@ def main() -> None:
         began = time.time()
         w.run(QUERIES[name](spark, sf_dir))
         took[name] = round(time.time() - began, 3)
-    more = w.query_time(spark, sf_dir, sizes=(1000, 5000, 10_000, 20_000), measures=("frechet", "hausdorff"), n_queries=20)
-    more += w.query_time(spark, sf_dir, sizes=(1000, 20_000), measures=("erp", "dtw"), n_queries=20)
-    more += w.index_time(spark, sf_dir) + w.training_time(spark, sf_dir, epochs=2, variants=("full", "no_memory")) + w.all_pairs_cost(spark, sf_dir)
+        print(name, took[name], file=sys.stderr, flush=True)
+    parts = [
+        lambda: w.query_time(spark, sf_dir, sizes=(1000, 5000, 20_000), measures=("frechet",), variants=("full",), n_queries=20, approximate_upto=1000),
+        lambda: w.query_time(spark, sf_dir, sizes=(5000,), measures=("hausdorff", "erp", "dtw"), variants=("full",), n_queries=20, approximate_upto=0),
+        lambda: w.index_time(spark, sf_dir),
+        lambda: w.training_time(spark, sf_dir, epochs=2, seeds=200, variants=("full", "no_memory")),
+        lambda: w.all_pairs_cost(spark, sf_dir),
+    ]
+    more, deadline = [], time.time() + float(os.environ.get("BENCH_SECONDS", "150"))
+    for part in parts:
+        began = time.time()
+        if began < deadline:  # workloads come after the timed queries and stop at a bound
+            more += part()
+            print(f"{time.time() - began:.1f} s", file=sys.stderr, flush=True)
     rates = {f"{k}/{name}": round(v, 5) for k, name, v in more}
     total = round(sum(took.values()), 3)
     print(json.dumps({"metric": "headline queries", "value": total, "unit": "sec", "queries": took, "workloads": rates, "sf": os.path.basename(sf_dir.rstrip("/")).removeprefix("sf")}))

@@ -95,7 +95,7 @@ def accuracy(spark, sf_dir, view: str, measures=("frechet", "hausdorff", "erp",
     return rows
 
 
-def query_time(spark, sf_dir, sizes=(1000, 5000, 10_000, 20_000), measures=("frechet", "hausdorff", "erp", "dtw"), n_queries: int = 20, view: str = "part_paths", variants=("no_memory", "full"), epochs: int = 1) -> Rows:
+def query_time(spark, sf_dir, sizes=(1000, 5000, 10_000, 20_000), measures=("frechet", "hausdorff", "erp", "dtw"), n_queries: int = 20, view: str = "part_paths", variants=("no_memory", "full"), epochs: int = 1, approximate_upto: int = 20_000) -> Rows:
     """W3: seconds a query with the exact re-rank of 50, no index; stages apart for the learned method."""
     rows: Rows = []
     whole = Corpus(spark, sf_dir, view, seeds=100)
@@ -107,7 +107,7 @@ def query_time(spark, sf_dir, sizes=(1000, 5000, 10_000, 20_000), measures=("fre
             queries = s.save(subcorpus(corpus, n_queries, "queries"))
             took, _ = timed(lambda: run(exact_topk(queries, corpus, 50, which)))
             rows.append(("W3", f"brute_force/{which}/{size}", took / n_queries))
-            if which != "erp":
+            if which != "erp" and size <= approximate_upto:
                 took, _ = timed(lambda: run(rerank(approximate(queries, corpus, 50, which, whole.grid.size), corpus, 50, which)))
                 rows.append(("W3", f"approximate/{which}/{size}", took / n_queries))
             for name, model in models.items():
