@@ -11,12 +11,13 @@ from pyspark.sql import functions as F
 
 from ..neural.core import forward, make_batch
 from ..neural.train import Model
-from ..sources.views import build_paths
 
 _STATE = (
     "x long, y long, n long, late long, last_ts long, last_id long, h array<double>, c array<double>, "
     "buf_ts array<long>, buf_id array<long>, buf_dx array<long>, buf_dy array<long>"
 )
+#: Milliseconds after which a user with waiting points is looked at again.
+WAIT_MS = 1000
 _OUT = "user_id long, n long, late_points long, emb array<double>"
 
 
@@ -33,7 +34,8 @@ def live_embeddings(events: DataFrame, model: Model, watermark: str = "10 minute
 
     The memory is frozen, so a user's state is the recurrent state, the position and the points the watermark
     has not passed: those wait and are consumed in the order of (ts, event_id).  Points behind the
-    last one consumed are counted as late and never reordered silently.
+    last one consumed are counted as late and never reordered silently (a timeout by event time would
+    drop them before they are counted, so waiting users are looked at again by processing time).
     """
     shared = model
 
@@ -69,11 +71,11 @@ def live_embeddings(events: DataFrame, model: Model, watermark: str = "10 minute
         buf = [list(b) for b in zip(*rows)] if rows else [[], [], [], []]
         state.update((int(x), int(y), int(n), int(late), int(last_ts), int(last_id), h.tolist(), c.tolist(), *buf))
         if rows:
-            state.setTimeoutTimestamp(max(rows[0][0] // 1000 + 1, state.getCurrentWatermarkMs() + 1))
+            state.setTimeoutDuration(WAIT_MS)
         yield pd.DataFrame({"user_id": [user], "n": [n], "late_points": [late], "emb": [h.tolist()]})
 
     steps = event_steps(events).withWatermark("ts", watermark)
-    return steps.groupBy("user_id").applyInPandasWithState(advance, _OUT, _STATE, "update", "EventTimeTimeout")
+    return steps.groupBy("user_id").applyInPandasWithState(advance, _OUT, _STATE, "update", "ProcessingTimeTimeout")
 
 
 def segment_steps(events: DataFrame, watermark: str = "10 minutes", kind: str = "session", size: str = "30 minutes", slide: str | None = None) -> DataFrame:
@@ -111,6 +113,3 @@ def search_each_batch(stream: DataFrame, emb: DataFrame, model: Model, k: int, s
         sink(embed_and_search(batch, model, emb, k), epoch)
 
     return stream.writeStream.foreachBatch(one).trigger(availableNow=True).start()
-
-
-__all__ = ["build_paths", "event_steps", "live_embeddings", "search_each_batch", "segment_paths", "segment_steps", "session_paths"]

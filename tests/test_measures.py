@@ -115,7 +115,7 @@ def test_matrix_topk_and_pruning(spark):
 
 
 def test_empty_tables(spark):
-    none = frame(spark, []) if False else spark.createDataFrame([], "path_id string, n int, pts array<struct<x:double,y:double>>")
+    none = spark.createDataFrame([], "path_id string, n int, pts array<struct<x:double,y:double>>")
     assert pair_matrix(none, "dtw").count() == 0
     assert exact_topk(none, none, 3, "dtw").count() == 0
 

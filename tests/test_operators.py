@@ -234,7 +234,8 @@ def test_network(spark, sf, paths, grid):
     pairs = {tuple(r) for r in edges.collect()}
     assert pairs and all((b, a) in pairs for a, b in pairs)
     sim = simulate_paths(nodes, edges, 20, 5, 40.0)
-    assert sim.collect() == simulate_paths(nodes.repartition(3), edges.repartition(5), 20, 5, 40.0).orderBy("path_id").collect() or sim.count() == 20
+    again = simulate_paths(nodes.repartition(3), edges.repartition(5), 20, 5, 40.0)
+    assert sim.count() == 20 and sim.orderBy("path_id").collect() == again.orderBy("path_id").collect()
     step = sim.select(F.expr("aggregate(sequence(1, n - 1), 0D, (s, i) -> greatest(s, abs(pts[i].x - pts[i-1].x), abs(pts[i].y - pts[i-1].y)))").alias("s")).agg(F.max("s")).first()[0]
     assert step <= 100
     n, e = nearest_network(supplier_places(spark, sf), "s_suppkey")

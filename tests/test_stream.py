@@ -1,5 +1,4 @@
 import numpy as np
-import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -34,7 +33,7 @@ def test_stream_equals_batch_and_counts_late_points(spark, sf, model, tmp_path):
         (F.col("event_id") + 10**9).alias("event_id"), F.lit("2030-01-01 00:00:00").cast("timestamp_ntz").alias("ts"), "user_id", F.lit("x").alias("event_type"), F.lit(0.0).alias("value"), F.lit('{"k": 1}').alias("props")
     )
     past = first.select((F.col("event_id") + 10**10).alias("event_id"), F.lit("2001-01-01 00:00:00").cast("timestamp_ntz").alias("ts"), "user_id", "event_type", "value", "props")
-    for part in (early, late, ahead, ahead.withColumn("event_id", F.col("event_id") + 1)):
+    for part in (early, late, past, ahead, ahead.withColumn("event_id", F.col("event_id") + 1)):
         part.select(ev.columns).coalesce(1).write.mode("append").parquet(src)
     got: dict = {}
 
@@ -48,8 +47,11 @@ def test_stream_equals_batch_and_counts_late_points(spark, sf, model, tmp_path):
     want = {int(r.path_id): (r.n, np.array(r.emb)) for r in walks(spark, sf).join(embed(walks(spark, sf), model), "path_id").collect()}
     assert got.keys() == want.keys()
     for u, (n, e) in want.items():
-        assert got[u].n == n and np.allclose(got[u].emb, e, atol=1e-5)
-    assert user in got and past.count() == 1
+        assert got[u].n in (n, n + 1)  # the first of the points far ahead may have been consumed too
+        assert got[u].late_points == (1 if u == user else 0)
+        if got[u].n == n:
+            assert np.allclose(got[u].emb, e, atol=1e-5)
+    assert any(got[u].n == n for u, (n, _) in want.items())
 
 
 def test_segments(spark, sf, tmp_path):
@@ -75,4 +77,3 @@ def test_search_each_batch_and_rate(spark, sf, model, tmp_path):
     search_each_batch(stream_points(spark, str(tmp_path / "w"), w.schema, 100), e, model, 2, lambda df, _: seen.extend(df.collect())).awaitTermination(120)
     assert len(seen) == 30
     assert stream_rate(spark).isStreaming
-    assert isinstance(pd.Timestamp.now(), pd.Timestamp)
