@@ -12,8 +12,6 @@ from .tables import load
 
 #: Least number of points of a path.
 LEAST_POINTS = 10
-#: Words of a document that a text walk uses.
-TEXT_WORDS = 400
 
 
 def build_paths(points: DataFrame, order: Sequence[str], id_col: str = "path_id", x: str = "x", y: str = "y") -> DataFrame:
@@ -142,7 +140,7 @@ def vector_paths(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def text_walks(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents", "doc_id", "text")
-    words = F.slice(F.filter(F.split("text", r"[ \t\n\r\f]+"), lambda w: w != ""), 1, TEXT_WORDS)
+    words = F.filter(F.split("text", r"[ \t\n\r\f]+"), lambda w: w != "")
     steps = docs.select(F.col("doc_id").cast("string").alias("path_id"), F.posexplode(words).alias("t", "w"))
     e = F.length("w") - F.length(F.replace("w", F.lit("e"), F.lit("")))
     steps = steps.select("path_id", "t", (F.length("w") - 5).cast("long").alias("dx"), (2 * e - 1).cast("long").alias("dy"))

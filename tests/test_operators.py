@@ -280,3 +280,14 @@ def test_plans_hold_at_scale(spark, sf, paths, pool, grid):
     assert "CartesianProduct" not in t and "BroadcastNestedLoopJoin" not in t
     w = text(weekly_walks(spark, sf))
     assert "ReadSchema: struct<event_id:bigint,ts:timestamp_ntz,user_id:bigint,value:double,props:string>" in w
+
+
+def test_text_walks_use_whole_texts(spark, tmp_path):
+    texts = ["tree  bee\n" * 1000, "a" + " e" * 450, "one"]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = {r.path_id: r for r in VIEWS["text_walks"](spark, str(tmp_path)).collect()}
+    for k, text in enumerate(texts):
+        words = text.split()
+        x, y = np.cumsum([len(w) - 5 for w in words]), np.cumsum([2 * w.count("e") - 1 for w in words])
+        r = got[str(k)]
+        assert r.n == len(words) and [(p.x, p.y) for p in r.pts] == list(zip(x, y))
