@@ -1,4 +1,4 @@
-"""Embedding near-dedup over an inverted multi-index."""
+"""Embedding near-dedup by products of blocks; an inverted multi-index to tell what fixed visits would find."""
 
 from __future__ import annotations
 
@@ -72,11 +72,6 @@ def unit_rows(column) -> np.ndarray:
     return x / np.sqrt((x**2).sum(1))[:, None]
 
 
-def _lists(values: np.ndarray, kind) -> pa.Array:
-    n, width = values.shape
-    return pa.ListArray.from_arrays(pa.array(np.arange(n + 1) * width, pa.int32()), pa.array(values.ravel(), kind))
-
-
 def distinct_vectors(vectors: DataFrame, id_col: str, vector_col: str, label_col: str) -> DataFrame:
     """``label, vec, rep, copies``: usable vectors (label, finite, not zero), equal ones once."""
     v = F.col(vector_col)
@@ -106,6 +101,8 @@ def fit_index(reps: DataFrame, n: int, dim: int) -> MultiIndex:
 def tune_visits(reps: DataFrame, index: MultiIndex, least: float, target: float = TARGET_RECALL) -> tuple[int, int, float]:
     """Visits that reach ``target`` of the true links of a hashed sample, held against all rows in blocks.
 
+    It only measures an index: ``embedding_links`` does not rely on it.  Without a sampled link the recall is NaN.
+
     Returns the visits, the links found by brute force and the recall at those visits.  Ranks beyond
     ``MOST_VISITS`` count as missed.
     """
@@ -135,69 +132,45 @@ def tune_visits(reps: DataFrame, index: MultiIndex, least: float, target: float
         count[r["place"]] = r["links"]
     total = count.sum()
     if not total:
-        return min(FEWEST_VISITS * 2, width), 0, 1.0
+        return min(FEWEST_VISITS * 2, width), 0, float("nan")
     reached = np.cumsum(count[:-1]) / total
     enough = np.flatnonzero(reached >= min(target, reached[-1]))[0] + 1
     visits = int(min(max(FEWEST_VISITS, 2 * enough), width))
     return visits, int(total), float(reached[visits - 1])
 
 
-def _assign(reps: DataFrame, index: MultiIndex, visits: int) -> DataFrame:
-    """``label, dim, rep, copies, vec, cell, visits``; vectors of another length share one cell."""
-    shared = reps.sparkSession.sparkContext.broadcast(index)
-
-    def assigned(batches):
-        m = shared.value
-        for b in batches:
-            dims = b.column("dim").to_numpy()
-            cells = np.zeros((b.num_rows, visits), np.int64)
-            cells[dims != m.dim, 1:] = -1
-            own = np.flatnonzero(dims == m.dim)
-            if len(own):
-                found = m.traverse(unit_rows(b.column("vec").take(pa.array(own))), visits)
-                cells[own, : found.shape[1]], cells[own, found.shape[1] :] = found, -1
-            yield pa.RecordBatch.from_arrays(
-                [*b.columns, pa.array(cells[:, 0].copy()), _lists(cells, pa.int64())], [*b.schema.names, "cell", "visits"]
-            )
-
-    cols = "label", "dim", "rep", "copies", "vec"
-    kind = dict(reps.dtypes)["label"]
-    return reps.select(*cols).mapInArrow(
-        assigned, f"label {kind}, dim int, rep long, copies long, vec array<double>, cell long, visits array<long>"
-    )
-
-
-def _blocked(rows: DataFrame, sizes: DataFrame, by: list[str], name: str) -> DataFrame:
-    """Rows of a key gathered in blocks of about ``BLOCK_ROWS``: no key, however hot, meets in one task."""
-    block = F.pmod(F.xxhash64("rep"), F.ceil(F.col("n") / BLOCK_ROWS))
+def _blocks(reps: DataFrame) -> DataFrame:
+    """``label, dim, block, last, held``: the vectors that may link, in blocks of about ``BLOCK_ROWS``; ``last`` is the label's last block."""
+    sizes = reps.groupBy("label", "dim").agg(F.count("*").alias("n"))
+    blocks = F.ceil(F.col("n") / BLOCK_ROWS)
     return (
-        rows.join(sizes, by)
-        .withColumn(name, block)
-        .repartition(*by, name)  # else the join's layout by key would be taken for the blocks' and a key meet again
-        .groupBy(*by, name)
-        .agg(F.collect_list(F.struct("rep", "copies", "own", "visits", "vec")).alias(name + "s"))
-        .drop(name)
+        reps.join(sizes, ["label", "dim"])
+        .withColumn("last", blocks - 1)
+        .withColumn("block", F.pmod(F.xxhash64("rep"), blocks))
+        .repartition("label", "dim", "block")  # else the join's layout would be taken and a label meet in one task
+        .groupBy("label", "dim", "block", "last")
+        .agg(F.collect_list(F.struct("rep", "copies", "vec")).alias("held"))
     )
 
 
 def _verify(batches, least: float):
-    """Each probe block against each resident block of its cell: link counts and a spanning forest."""
+    """Each block against another one or itself: link counts of both ends and a spanning forest."""
     for b in batches:
         for k in range(b.num_rows):
-            p, r = (b.column(c).slice(k, 1).flatten() for c in ("probes", "residents"))
+            p, r = (b.column(c).slice(k, 1).flatten() for c in ("held", "held_b"))
             pid, rid = p.field("rep").to_numpy(), r.field("rep").to_numpy()
             pc, rc = p.field("copies").to_numpy(), r.field("copies").to_numpy()
             link = unit_rows(p.field("vec")) @ unit_rows(r.field("vec")).T >= least
-            link &= pid[:, None] != rid
+            itself = b.column("block")[k].as_py() == b.column("other")[k].as_py()
+            if itself:
+                link = np.triu(link, 1)
             if not link.any():
                 continue
-            # A resident that does not visit the probe's cell would miss this link: it is counted for it here.
-            there = r.field("visits").flatten().to_numpy().reshape(len(rid), -1)
-            own = p.field("own").to_numpy()
             a, c = np.nonzero(link)
-            missed = ~(there[c] == own[a][:, None]).any(1)
-            ids = np.concatenate([pid[a], rid[c[missed]]])
-            links = np.concatenate([rc[c], pc[a[missed]]])
+            if itself:
+                link |= link.T
+            ids = np.concatenate([pid[a], rid[c]])
+            links = np.concatenate([rc[c], pc[a]])
             root_p, root_r = pid.copy(), rid.copy()
             while True:  # smallest id reachable inside the block pair
                 low = np.where(link, root_r, np.iinfo(np.int64).max).min(1)
@@ -227,11 +200,10 @@ def embedding_links(
 ) -> DataFrame:
     """One row per vector: ``vec_id, n_links, component_id, kept``.
 
-    Equal vectors of a label stand for one.  Codebooks of the two halves span a grid of cells; every
-    vector lies in its nearest cell and visits the nearest cells in multi-sequence order, as many as
-    bring a brute-force sample of links to the target recall (then twice as many, for those the
-    sample lacks).  Candidates are verified by block products in double precision; a link that only one of its
-    two ends would see counts for both.
+    Equal vectors of a label stand for one.  The rest is compared in full, as products of blocks in
+    double precision; each pair of a label's blocks meets once, so every link is found and the work
+    grows with the square of a label.  No number of visited cells of a ``MultiIndex`` warrants that:
+    for vectors without clusters the centroids' distances exclude few cells at 0.93.
 
     Null label, null or empty vector, null or non-finite components and zero vectors link with
     nothing; vectors of different lengths never link; ids must identify rows (a repeated row counts
@@ -243,24 +215,12 @@ def embedding_links(
         F.col(id_col).alias("vec_id"), F.col(vector_col).alias("embedding"), F.col(label_col).alias("label")
     )
     reps = scratch.save(distinct_vectors(vectors, "vec_id", "embedding", "label"))
-    sizes = reps.groupBy("dim").count().orderBy(F.desc("count"), "dim").limit(1).collect()
     none = F.lit(0).cast("long")
-    if not sizes:
-        return vectors.select("vec_id", none.alias("n_links"), F.col("vec_id").alias("component_id"), F.col("vec_id").isNotNull().alias("kept"))
-    dim, n = sizes[0]["dim"], sizes[0]["count"]
-    index = fit_index(reps, n, dim)
-    visits, _, _ = tune_visits(reps, index, least)
-    placed = scratch.save(_assign(reps, index, visits).withColumn("own", F.col("cell")))
-
-    by = ["label", "dim", "cell"]
-    held = scratch.save(placed.groupBy(*by).agg(F.count("*").alias("n")))
-    residents = _blocked(placed, held, by, "resident")
-    probing = placed.drop("cell").withColumn("cell", F.explode(F.filter("visits", lambda c: c >= 0)))
-    probing = probing.join(held.drop("n"), by, "left_semi")
-    asked = scratch.save(probing.groupBy(*by).agg(F.count("*").alias("n")))
-    probes = _blocked(probing, asked, by, "probe")
-    blocks = scratch.save(residents).join(scratch.save(probes), by).select("probes", "residents")
-    found = scratch.save(blocks.mapInArrow(lambda batches: _verify(batches, least), "id long, links long, root long"))
+    held = scratch.save(_blocks(reps))
+    left = held.withColumn("other", F.explode(F.sequence("block", "last"))).drop("last")
+    right = held.select("label", "dim", F.col("block").alias("other"), F.col("held").alias("held_b"))
+    met = left.join(right.hint("shuffle_hash"), ["label", "dim", "other"]).select("block", "other", "held", "held_b")
+    found = scratch.save(met.mapInArrow(lambda batches: _verify(batches, least), "id long, links long, root long"))
 
     links = found.groupBy("id").agg(F.sum("links").alias("linked"))
     comps = connected_components(found.select(F.col("id").alias("u"), F.col("root").alias("v")).distinct(), scratch)

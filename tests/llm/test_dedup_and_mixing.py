@@ -268,3 +268,21 @@ def test_traversal_order():
     d = ((x[:, None, :3] - index.left) ** 2).sum(2)[:, :, None] + ((x[:, None, 3:] - index.right) ** 2).sum(2)[:, None, :]
     want = np.argsort(d.reshape(20, -1), 1)[:, :12]
     assert (got == want).all()
+
+
+def test_links_do_not_hang_on_a_sample(spark, monkeypatch):
+    import pathmetric.llm.embedding_dedup as m
+
+    monkeypatch.setattr(m, "CELL_ROWS", 1)
+    rng = np.random.default_rng(8)
+    x = rng.normal(size=(3000, 16))
+    far = rng.normal(size=(40, 16))
+    far -= (far * x[:40]).sum(1)[:, None] * x[:40] / (x[:40] ** 2).sum(1)[:, None]
+    far *= np.linalg.norm(x[:40], axis=1)[:, None] / np.linalg.norm(far, axis=1)[:, None]
+    x = np.concatenate([x, x[:40] + 0.38 * far, x[50] + 0.001 * rng.normal(size=(400, 16))])  # cosine 0.935; one large group
+    rows = [(k, v.tolist(), 1) for k, v in enumerate(x)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")
+    u = x / np.linalg.norm(x, axis=1)[:, None]
+    links = (u @ u.T >= 0.93).sum(1) - 1
+    got = {r.vec_id: r.n_links for r in embedding_links(df).collect()}
+    assert all(links[3000:3040] > 0) and [got[k] for k in range(len(x))] == links.tolist()
