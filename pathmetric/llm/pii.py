@@ -84,7 +84,8 @@ _SPELLED = re.compile(
 )
 _WORD = re.compile("[A-Za-z]+")
 _OPEN, _CLOSE = r"[\[({<]", r"[\])}>]"
-_BRACKETED = re.compile(rf"\s{{0,3}}{_OPEN}\s{{0,3}}(?:(?P<at>at|@|arroba)|(?P<dot>dot|\.|punkt|point|punto))\s{{0,3}}{_CLOSE}\s{{0,3}}", re.I)
+_BRACKET_CORE = re.compile(rf"{_OPEN}\s{{0,3}}(?:(?P<at>at|@|arroba)|(?P<dot>dot|\.|punkt|point|punto))\s{{0,3}}{_CLOSE}", re.I)
+_BRACKETED = re.compile(rf"\s{{0,3}}{_BRACKET_CORE.pattern}\s{{0,3}}", re.I)
 _ENTITY = re.compile(r"&(?:#64|#x40|commat);|(&(?:#46|#x2e|period);)", re.I)
 _BARE_AT = re.compile(r"(?<=[A-Za-z0-9])(?P<at>\s{1,3}at\s{1,3}|[_-]at[_-])(?=[A-Za-z0-9-]{1,63}(?:\s{1,3}dot\s{1,3}|[_-]dot[_-]|\.)[A-Za-z])", re.I)
 _BARE_DOT = re.compile(r"(?<=[A-Za-z0-9])(?:\s{1,3}dot\s{1,3}|[_-]dot[_-])(?=[A-Za-z0-9])", re.I)
@@ -152,17 +153,23 @@ class Normalised:
 
 
 def _disguised(text: str) -> bool:
-    """Whether any transducer may apply: cheap substring tests."""
+    """Whether any transducer may apply.
+
+    Each test is the transducer's own pattern, or something that pattern can't do without; a later
+    transducer that needs an earlier one's output is covered by the test of the earlier one.
+    """
     if not text.isascii() and any(_plain(c) != c for c in set(text) if c >= "\x80"):
         return True
-    low = text.lower()
-    if "&" in low and ("&#" in low or "&commat" in low or "&period" in low):
+    if "&" in text and _ENTITY.search(text):
         return True
-    if "dot" in low or "(at" in low or "[at" in low or "{at" in low or "<at" in low or "arroba" in low or " at " in low and "." in low:
+    if _BRACKET_CORE.search(text):
+        return True
+    low = text.lower()
+    if "at" in low and _BARE_AT.search(text):
         return True
-    if "(@" in low or "[@" in low or "( at" in low or "[ at" in low or "_at_" in low or "-at-" in low:
+    if "@" in text and "dot" in low and _BARE_DOT.search(text):
         return True
-    return sum(w in low for w in _DIGIT_WORDS) >= 2
+    return sum(low.count(w) for w in _DIGIT_WORDS) >= _LEAST_SPELLED
 
 
 def find_spans(text: str) -> tuple[list, list]:

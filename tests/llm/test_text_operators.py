@@ -216,3 +216,29 @@ def test_pieces_round_trip(spark, vocab):
     assert all(r.decoded == (r.text or "") and r.ok for r in back)
     assert encode_pieces(d.limit(0), vocab).count() == 0
     assert decode_pieces(spark.createDataFrame([(None,), ([],)], "piece_ids array<int>"), vocab).filter("decoded <> ''").count() == 0
+
+
+_SIGNS = [(f"{o}{pad}{w}{pad}{c}", sign) for o, c in ("[]", "()", "{}", "<>") for pad in ("", " ", "\t") for sign, ws in (("@", ("at", "AT", "@", "arroba")), (".", ("dot", ".", "punkt", "Point", "punto"))) for w in ws]
+_DISGUISES = [(f"user{s}example.com" if sign == "@" else f"user@example{s}com", "email") for s, sign in _SIGNS]
+_DISGUISES += [(f"10.0{s}0{s}1", "ip") for s, sign in _SIGNS if sign == "."]
+_DISGUISES += [(f"user{e}example.com", "email") for e in ("&#64;", "&#x40;", "&#X40;", "&commat;", "\tat\t", "\nat ", "  at  ", "_at_", "-AT-")]
+_DISGUISES += [(f"user@example{e}com", "email") for e in ("&#46;", "&#x2e;", "&period;", "\tdot\n", "_dot_")]
+_DISGUISES += [("plus " + "five " * 9 + "five", "phone")]
+
+
+@pytest.mark.parametrize("text, kind", _DISGUISES)
+def test_every_disguise_is_found_in_any_text(text, kind):
+    for around in ("", "someone two eight one "):
+        whole = around + text if not around or kind != "phone" else "&amp; " + text
+        base, added = pii.find_spans(whole)
+        assert any(pii.KINDS[k] == kind and whole[a:b].strip().endswith(text[-3:]) for a, k, b in added), (whole, base, added)
+
+
+def test_pre_test_rejects_nothing_that_is_rewritten():
+    rng = random.Random(6)
+    bits = ["a", "b1", " ", "\t", "at", "At", "dot", ".", "@", "[", "]", "(", ")", "_", "-", "&#64;", "&period;", "punkt", "one", "two", "five ", "plus ", "é", "K", "İ"]
+    for _ in range(20_000):
+        text = "".join(rng.choice(bits) for _ in range(rng.randint(1, 12)))
+        n = pii.Normalised(text)
+        n.characters(), n.spelled_digits(), n.signs()
+        assert n.text == text or pii._disguised(text), text
