@@ -241,7 +241,7 @@ def embedding_similarity(spark, sf_dir):
     e = load(spark, sf_dir, "embeddings", "vec_id", "embedding")
     a = e.filter("vec_id % 20 = 0").select(F.col("vec_id").alias("i"), F.col("embedding").alias("a"))
     b = e.select(F.col("vec_id").alias("j"), F.col("embedding").alias("b"))
-    return a.join(b, F.col("i") < F.col("j")).select("i", "j", F.round(vec_sim("a", "b"), 6).alias("g"))
+    return a.join(b, F.col("i") != F.col("j")).select("i", "j", F.round(vec_sim("a", "b"), 6).alias("g"))
 
 
 # Search

@@ -20,6 +20,7 @@ from pathmetric.operators.quality import cluster_scores, hit_ratio, model_error,
 from pathmetric.operators.search import embedding_pairs, topk, topk_rerank
 from pathmetric.operators.seeds import draw_pairs, seed_similarity
 from pathmetric.operators.split import draw_seeds, split, subcorpus
+from pathmetric.plans.catalog import embedding_similarity
 from pathmetric.plans.planner import choose_filter, distance_evaluations, encode_steps, plan_topk, recall_safe_reach
 from pathmetric.sources.tables import read_embeddings, read_points, write_bucketed, write_embeddings, write_lists, write_paths
 from pathmetric.sources.views import VIEWS, build_paths, build_paths_in_segments, crop, min_points, supplier_paths, supplier_places, weekly_walks
@@ -291,3 +292,10 @@ def test_text_walks_use_whole_texts(spark, tmp_path):
         x, y = np.cumsum([len(w) - 5 for w in words]), np.cumsum([2 * w.count("e") - 1 for w in words])
         r = got[str(k)]
         assert r.n == len(words) and [(p.x, p.y) for p in r.pts] == list(zip(x, y))
+
+
+def test_similarity_meets_smaller_ids_too(spark, sf):
+    e = {r.vec_id: np.array(r.embedding, float) for r in spark.read.parquet(f"{sf}/embeddings.parquet").collect()}
+    got = {(r.i, r.j): r.g for r in embedding_similarity(spark, sf).collect()}
+    assert got.keys() == {(i, j) for i in e if i % 20 == 0 for j in e if j != i}
+    assert all(abs(g - np.exp(-np.linalg.norm(e[i] - e[j]))) < 1e-6 for (i, j), g in got.items())
