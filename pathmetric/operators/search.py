@@ -50,17 +50,25 @@ def topk(queries: DataFrame, emb: DataFrame, k: int, candidates: DataFrame | Non
                 e, names = _matrix(part.column("emb")), np.array(part.column("path_id").to_pylist(), object)
                 if not len(e) or not len(ids):
                     continue
-                near = (q**2).sum(1)[:, None] + (e**2).sum(1) - 2 * q @ e.T
+                size = (q**2).sum(1)[:, None] + (e**2).sum(1)
+                near = size - 2 * q @ e.T
+                # The product form loses digits, by ``slack`` at most: all rows that may be among the best,
+                # ties of the last one included, are measured again by differences.
+                slack = 8 * (q.shape[1] + 4) * np.finfo(float).eps * size
                 if skip_self:
                     near[ids[:, None] == names] = np.inf
-                take = min(4 * k + 8, len(e))
-                top = np.argpartition(near, take - 1, 1)[:, :take]
-                # The product form loses digits: what it picks is measured again by differences.
-                exact = np.sqrt(((q[:, None] - e[top]) ** 2).sum(2))
-                exact[np.isinf(np.take_along_axis(near, top, 1))] = np.inf
-                all_d, all_p = np.concatenate([best_d, exact], 1), np.concatenate([best_p, names[top]], 1)
-                order = np.array([np.lexsort((p, d))[:k] for d, p in zip(all_d, all_p)])
-                best_d, best_p = np.take_along_axis(all_d, order, 1), np.take_along_axis(all_p, order, 1)
+                near[~np.isfinite(near)] = np.inf
+                last = np.partition(near + slack, min(k, len(e)) - 1, 1)[:, min(k, len(e)) - 1]
+                maybe = np.isfinite(near) & (near - slack <= last[:, None])
+                all_d, all_p = np.full((len(ids), k), np.inf), np.full((len(ids), k), None, object)
+                for a in range(len(ids)):
+                    at_a = np.flatnonzero(maybe[a])
+                    d = np.concatenate([best_d[a], np.sqrt(((q[a] - e[at_a]) ** 2).sum(1))])
+                    p = np.concatenate([best_p[a], names[at_a]])
+                    d, p = d[p != None], p[p != None]  # noqa: E711
+                    order = np.lexsort((p, d))[:k]
+                    all_d[a, : len(order)], all_p[a, : len(order)] = d[order], p[order]
+                best_d, best_p = all_d, all_p
         row, col = np.nonzero(np.isfinite(best_d))
         yield pa.RecordBatch.from_arrays(
             [pa.array(ids[row].tolist(), pa.string()), pa.array(best_p[row, col].tolist(), pa.string()), pa.array(best_d[row, col])], ["qid", "path_id", "dist"]

@@ -299,3 +299,16 @@ def test_similarity_meets_smaller_ids_too(spark, sf):
     got = {(r.i, r.j): r.g for r in embedding_similarity(spark, sf).collect()}
     assert got.keys() == {(i, j) for i in e if i % 20 == 0 for j in e if j != i}
     assert all(abs(g - np.exp(-np.linalg.norm(e[i] - e[j]))) < 1e-6 for (i, j), g in got.items())
+
+
+def test_topk_ties_go_to_the_smallest_ids(spark):
+    rows = [(f"p{i:05d}", [1.0, 2.0, 3.0]) for i in range(5999, -1, -1)] + [("near", [1.0, 2.0, 2.5]), ("far", [9.0, 9.0, 9.0])]
+    e = spark.createDataFrame(rows, "path_id string, emb array<float>").coalesce(1)
+    q = spark.createDataFrame([("p00002", [1.0, 2.0, 3.0]), ("near", [1.0, 2.0, 2.5])], "path_id string, emb array<float>")
+    got = defaultdict(list)
+    for r in sorted(topk(q, e, 5).collect(), key=lambda r: (r.qid, r["rank"])):
+        got[r.qid].append((r.path_id, r.dist))
+    assert got["p00002"] == [(f"p{i:05d}", 0.0) for i in (0, 1, 3, 4, 5)]
+    assert got["near"] == [(f"p{i:05d}", 0.5) for i in range(5)]
+    few = topk(q, e.filter("path_id in ('near', 'far', 'p00002')"), 5)
+    assert few.count() == 4
