@@ -12,8 +12,10 @@ from .textops import IS_SPACE, SLICE_BYTES, bounds, mix, slices, word_hashes
 
 #: Words of a shingle, least similarity (per cent), small hash collections, minhashes in each.
 WORDS, PERCENT, COLLECTIONS, PER_COLLECTION = 5, 75, 16, 2
-#: A table's bucket with more members in several components is divided by a third collection.
+#: A table's bucket with more members in several components is compared in blocks of so many.
 BUCKET_ROWS = 2048
+#: What a row of a bucket meets: all rows; those that come to it; the residents (sorted in this order).
+_EITHER, _RESIDENT, _PROBE = 0, 1, 2
 #: Pairs go on to the exact check if so many of the 32 minhashes agree and the one-permutation bins
 #: come within SLACK deviations of the similarity; a pair at 0.75 fails either some four times in a million.
 LEAST_AGREEING, SLACK = 13, 4.5
@@ -194,8 +196,7 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     four times in 100,000.  A key can repeat only if both its collections do: keys are formed from
     those alone.  Only connections matter, so a bucket is not paired up: each member is held against
     the smallest one, then (where a bucket still spans components) against one drawn by a hash, and what
-    is left is compared across components, after division by a third collection where a bucket is
-    large.  All links are confirmed on whole sets.
+    is left is compared across components, in blocks where a bucket is large.  All links are confirmed on whole sets.
 
     Null, empty or blank text has no shingles and links with nothing.  Ids must identify rows; a
     repeated row counts as a copy of itself and keeps one answer.  Rows with a null id come out
@@ -284,13 +285,13 @@ def _plausible(pairs: DataFrame, facts: DataFrame, percent: int) -> DataFrame:
 
 
 def _mixed_buckets(members: DataFrame, comps: DataFrame, scratch: Scratch) -> DataFrame:
-    """``key, i, j, doc_id, component, main, n``: members of buckets that span several components; ``main`` is a largest one."""
+    """``key, i, j, doc_id, component, main, n, outside``: members of buckets that span several components; ``main`` is a largest one, ``outside`` are not in it."""
     of = comps.select(F.col("id").alias("doc_id"), "component")
     state = members.drop("pivot").join(of, "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     state = scratch.save(state)
     sizes = state.groupBy("key", "component").agg(F.count("*").alias("n"))
     span = sizes.groupBy("key").agg(F.sum("n").alias("n"), F.count("*").alias("parts"), F.max(F.struct("n", "component")).alias("top"))
-    mixed = scratch.save(span.filter("parts > 1").select("key", F.col("top.component").alias("main"), "n"))
+    mixed = scratch.save(span.filter("parts > 1").select("key", F.col("top.component").alias("main"), "n", (F.col("n") - F.col("top.n")).alias("outside")))
     return scratch.save(state.join(mixed, "key"))
 
 
@@ -309,15 +310,20 @@ def _drawn_partners(state: DataFrame, facts: DataFrame, live: DataFrame, percent
 def _all_partners(state: DataFrame, facts: DataFrame, live: DataFrame, percent: int) -> DataFrame:
     """Likely pairs across the components of a bucket, each at the first table that its ends share.
 
-    A large bucket is divided by a third collection, and a pair met at the third that its ends share.
     One end of a pair lies outside the bucket's main component: only those rows are held against all.
-    Buckets are dealt out whole (division bounds them) and worked on as arrays.
+    Both sides of a large bucket are dealt in blocks of about ``BUCKET_ROWS``, and each block of the
+    outside rows meets each block of all rows: no task holds a bucket whole and no pair is left out.
     """
-    state = state.withColumn("k", F.when(F.col("n") > BUCKET_ROWS, F.lit(COLLECTIONS)).otherwise(F.col("j")))
-    large = state.filter(F.col("k") == COLLECTIONS).join(live, "doc_id").withColumn("cell", F.explode("cells")).filter("cell.i > j")
-    divided = large.select(F.xxhash64("key", F.col("cell.i"), F.col("cell.key")).alias("key"), "i", "j", F.col("cell.i").alias("k"), "doc_id", "component", "main")
-    rows = state.filter(F.col("k") < COLLECTIONS).select("key", "i", "j", "k", "doc_id", "component", "main").unionByName(divided)
-    rows = rows.join(facts, "doc_id").repartition(F.col("key")).sortWithinPartitions("key")
+    state = state.withColumn("side", F.when(F.col("n") > BUCKET_ROWS, _RESIDENT).otherwise(_EITHER))
+    large = state.filter(F.col("side") == _RESIDENT)
+    deal = lambda n: F.pmod(F.xxhash64(F.lit(5), "doc_id"), F.ceil(F.col(n) / BUCKET_ROWS))
+    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.ceil(F.col(n) / BUCKET_ROWS) - 1))
+    residents = large.withColumn("q", deal("n")).withColumn("p", every("outside"))
+    probes = large.filter("component <> main").withColumn("p", deal("outside")).withColumn("q", every("n")).withColumn("side", F.lit(_PROBE))
+    cols = "i", "j", "side", "doc_id", "component", "main"
+    dealt = residents.unionByName(probes).select(F.xxhash64("key", "p", "q").alias("key"), *cols)
+    rows = state.filter(F.col("side") == _EITHER).select("key", *cols).unionByName(dealt)
+    rows = rows.join(facts, "doc_id").repartition(F.col("key")).sortWithinPartitions("key", "side")
 
     def crossed(batches):
         rest = None
@@ -339,13 +345,14 @@ def _cross_buckets(table: pa.Table, percent: int):
     """Pairs of whole buckets (rows sorted by key) that pass all the tests, a few hundred thousand at a time."""
     if not table.num_rows:
         return
-    c = {n: table.column(n).to_numpy() for n in ("key", "i", "j", "k", "doc_id", "component", "main", "n_shingles")}
+    c = {n: table.column(n).to_numpy() for n in ("key", "i", "j", "side", "doc_id", "component", "main", "n_shingles")}
     fixed = lambda n, kind: table.column(n).combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(table.num_rows, -1).view(kind)
     low, bins, marks = fixed("packed", np.uint8), fixed("bins", np.uint8), fixed("marks", np.uint32)
     start = np.flatnonzero(np.concatenate([[True], c["key"][1:] != c["key"][:-1]]))
     size = np.diff(np.append(start, table.num_rows))
-    first, width = np.repeat(start, size), np.repeat(size, size)
-    outside = np.flatnonzero(c["component"] != c["main"])
+    met = np.add.reduceat((c["side"] != _PROBE).astype(np.int64), start)  # they come first
+    first, width = np.repeat(start, size), np.repeat(met, size)
+    outside = np.flatnonzero((c["component"] != c["main"]) & (c["side"] != _RESIDENT))
     at = 0
     while at < len(outside):
         total = np.cumsum(width[outside[at:]])
@@ -370,10 +377,10 @@ def _crossing(a, b, c, low, bins, marks, percent: int):
     a, b = a[ok], b[ok]
     same = marks[a] == marks[b]
     upto = np.cumsum(same, 1)
-    i, j, k = c["i"][a], c["j"][a], c["k"][a]
+    i, j = c["i"][a], c["j"][a]
     row = np.arange(len(a))
-    # The key's collections are the first that agree: none before i, one up to j, and (divided) two up to k.
-    ok = (upto[row, i] == 1) & (upto[row, j] == 2) & (upto[row, k] == 2 + (k > j)) & same[row, i] & same[row, j] & same[row, k]
+    # The key's collections are the first that agree: none before i, one up to j.
+    ok = (upto[row, i] == 1) & (upto[row, j] == 2) & same[row, i] & same[row, j]
     a, b = a[ok], b[ok]
     ok = (low[a] == low[b]).sum(1) >= LEAST_AGREEING
     a, b = a[ok], b[ok]

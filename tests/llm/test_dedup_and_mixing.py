@@ -286,3 +286,29 @@ def test_links_do_not_hang_on_a_sample(spark, monkeypatch):
     links = (u @ u.T >= 0.93).sum(1) - 1
     got = {r.vec_id: r.n_links for r in embedding_links(df).collect()}
     assert all(links[3000:3040] > 0) and [got[k] for k in range(len(x))] == links.tolist()
+
+
+@pytest.mark.parametrize("rows", [1000, 4])
+def test_large_buckets_keep_pairs_of_two_collections(spark, monkeypatch, rows):
+    import pathmetric.llm.minhash as m
+
+    monkeypatch.setattr(m, "BUCKET_ROWS", rows)
+    n = 30
+    marks = np.arange(n * m.COLLECTIONS, dtype=np.uint32).reshape(n, -1) + 7
+    marks[:, 14:] = 1, 2  # all agree in the last two collections alone
+    marks[20:24, 3] = 3  # and some in an earlier one too, whose tables have their own buckets
+    same = lambda words: [0x0101010101010101] * words
+    facts = spark.createDataFrame(
+        [(d, 100, same(4), same(32), marks[d].view(np.int64).tolist()) for d in range(n)],
+        "doc_id long, n_shingles long, packed array<long>, bins array<long>, marks array<long>",
+    )
+    live = spark.createDataFrame(
+        [(d, [(c, int(marks[d, c])) for c in (14, 15)]) for d in range(n)], "doc_id long, cells array<struct<i: int, key: long>>"
+    )
+    members = spark.createDataFrame([(99, 14, 15, d, 0) for d in range(n)], "key long, i int, j int, doc_id long, pivot long")
+    comp = {d: 0 if d < 12 else 12 if d < 15 else d for d in range(n)}
+    comps = spark.createDataFrame([(d, c) for d, c in comp.items() if c != d or d in (0, 12)], "id long, component long")
+    state = m._mixed_buckets(members, comps, m.Scratch(spark))
+    got = Counter((r.a, r.b) for r in m._all_partners(state, facts, live, 75).collect())
+    early = range(20, 24)
+    assert got == Counter((a, b) for a in range(n) for b in range(a) if comp[a] != comp[b] and not (a in early and b in early))
