@@ -96,14 +96,17 @@ def accuracy(spark, sf_dir, view: str, measures=("frechet", "hausdorff", "erp",
 
 
 def query_time(spark, sf_dir, sizes=(1000, 5000, 10_000, 20_000), measures=("frechet", "hausdorff", "erp", "dtw"), n_queries: int = 20, view: str = "part_paths", variants=("no_memory", "full"), epochs: int = 1, approximate_upto: int = 20_000) -> Rows:
-    """W3: seconds a query with the exact re-rank of 50, no index; stages apart for the learned method."""
+    """W3: seconds a query with the exact re-rank of 50, no index; stages apart for the learned method.  Sizes that the view lacks give no rows."""
     rows: Rows = []
     whole = Corpus(spark, sf_dir, view, seeds=100)
     for which in measures:
         models = whole.models(which, variants, DEFAULT_MODEL, DEFAULT_TRAIN.with_(epochs=epochs))
-        for size in sizes:
+        for asked in sizes:
             s = Scratch(spark)
-            corpus = s.save(subcorpus(whole.paths, size))
+            corpus = s.save(subcorpus(whole.paths, asked))
+            size = corpus.count()
+            if size < asked:  # a row would tell the time of a smaller corpus
+                continue
             queries = s.save(subcorpus(corpus, n_queries, "queries"))
             took, _ = timed(lambda: run(exact_topk(queries, corpus, 50, which)))
             rows.append(("W3", f"brute_force/{which}/{size}", took / n_queries))
@@ -171,6 +174,7 @@ def sweep_parameter(spark, sf_dir, parameter: str, values: Sequence, view: str =
     if parameter == "seeds":
         for n in values:
             c = Corpus(spark, sf_dir, view, seeds=n)
+            n = c.seeds.count()
             for v, m in c.models(which, ["full", "no_memory"], DEFAULT_MODEL, how).items():
                 rows.append((name, f"{v}/seeds={n}/HR@10", c.quality(which, c.answer(c.embedded(m)), c.truth(which))["HR@10"]))
         return rows
@@ -235,13 +239,14 @@ def all_pairs_cost(spark, sf_dir, view: str = "weekly_walks", sample: int = 1000
 
 
 ALL = {
-    "W1": lambda s, d: accuracy(s, d, "walks", variants=("approximate", "pair_regression", "full")) + accuracy(s, d, "weekly_walks", variants=("approximate", "pair_regression", "full")),
+    "W1": lambda s, d: accuracy(s, d, "walks", variants=("approximate", "pair_regression", "full")) + accuracy(s, d, "weekly_walks", variants=("approximate", "pair_regression", "full"))
+    + accuracy(s, d, "text_walks", variants=("approximate", "pair_regression", "full"), size=2000),
     "W2": lambda s, d: accuracy(s, d, "weekly_walks", variants=("no_ranking", "no_memory", "full")),
     "W3": query_time,
     "W4": index_time,
     "W5": training_time,
     "W6": convergence,
-    "W7": lambda s, d: sweep_parameter(s, d, "seeds", (50, 100, 200, 400)),
+    "W7": lambda s, d: sweep_parameter(s, d, "seeds", (250, 500, 1000, 2000)),
     "W8": lambda s, d: sweep_parameter(s, d, "d", (8, 16, 32, 64)),
     "W9": lambda s, d: sweep_parameter(s, d, "w", (0, 1, 2, 3, 4)),
     "W10": lambda s, d: case_studies(s, d, size=2000),

@@ -22,6 +22,7 @@ from pathmetric.operators.seeds import draw_pairs, seed_similarity
 from pathmetric.operators.split import draw_seeds, split, subcorpus
 from pathmetric.plans.catalog import embedding_similarity
 from pathmetric.plans.planner import choose_filter, distance_evaluations, encode_steps, plan_topk, recall_safe_reach
+from pathmetric.plans.workloads import query_time
 from pathmetric.sources.tables import read_embeddings, read_points, write_bucketed, write_embeddings, write_lists, write_paths
 from pathmetric.sources.views import VIEWS, build_paths, build_paths_in_segments, crop, min_points, supplier_paths, supplier_places, weekly_walks
 
@@ -312,3 +313,8 @@ def test_topk_ties_go_to_the_smallest_ids(spark):
     assert got["near"] == [(f"p{i:05d}", 0.5) for i in range(5)]
     few = topk(q, e.filter("path_id in ('near', 'far', 'p00002')"), 5)
     assert few.count() == 4
+
+
+def test_query_times_are_of_the_size_they_name(spark, sf):
+    rows = query_time(spark, sf, sizes=(50, 1000), measures=("hausdorff",), n_queries=2, variants=("no_memory",), approximate_upto=0)
+    assert {what.split("/")[2] for _, what, _ in rows} == {"50"}  # the view has 200 paths
