@@ -1,9 +1,9 @@
 """SentencePiece encoding and decoding: a batched Viterbi pass over equal-length words.
 
 For a byte-pair vocabulary the sum of piece scores does not give the library's pieces (about half of
-the words differ), so the pass maximises validity instead: a piece may extend the best path to its
-start exactly if merging would leave the border between the two pieces alone.  One piece passes at
-each position, its backpointer is stored, and the result equals the library's.
+the words differ), so a path scores otherwise: 1 if merging would leave every border in it alone, else 0.
+At each position all pieces that end there are probed and scored for all words at once, and the maximum's
+backpointer is stored.  A path of score 1 is the only one to its position, and equals the library's.
 """
 
 from __future__ import annotations
@@ -20,7 +20,11 @@ from .textops import mix, slices
 #: Where the public vocabulary lies by default: the file's name in the folder of public tokenizers.
 MODEL_FILE = "/opt/tokenizers/piece_bpe_32k.model"
 #: Words remembered per task, slots of the border cache, and characters segmented at once.
-MEMORY_WORDS, BORDER_SLOTS, BATCH_CHARS = 300_000, 1 << 20, 1 << 21
+MEMORY_WORDS, BORDER_SLOTS, BATCH_CHARS = 300_000, 1 << 20, 1 << 17
+#: Lengths that words are filled up to, so that words of like length advance together.
+LENGTHS = np.array([4, 8, 12, 16, 24, 32, 48, 64, 96, 128])
+#: Longer words are cut in windows of so many characters that overlap in two fifths; widened where no common border joins them.
+WINDOW, WIDER = 160, 8
 
 SPACE = 0x2581
 _B = np.uint64(0xC2B2AE3D27D4EB4F)
@@ -118,6 +122,38 @@ def span_key(codes: np.ndarray) -> np.uint64:
     return mix(np.array([h], np.uint64))[0]
 
 
+class Pieces:
+    """Piece ids of numbered words, added group by group; a word added again is replaced."""
+
+    def __init__(self, n: int):
+        self.at, self.count = np.zeros(n, np.int64), np.zeros(n, np.int64)
+        self.chunks, self.total = [np.zeros(0, np.int32)], 0
+
+    def add(self, group: np.ndarray, flat: np.ndarray, count: np.ndarray) -> None:
+        self.at[group] = self.total + np.cumsum(count) - count
+        self.count[group] = count
+        self.chunks.append(flat.astype(np.int32))
+        self.total += len(flat)
+
+    def _flat(self) -> np.ndarray:
+        if len(self.chunks) > 1:
+            self.chunks = [np.concatenate(self.chunks)]
+        return self.chunks[0]
+
+    def of(self, word: int) -> np.ndarray:
+        at, flat = self.at[word], None
+        for chunk in self.chunks:
+            if at < len(chunk) or not self.count[word]:
+                flat = chunk
+                break
+            at -= len(chunk)
+        return flat[at : at + self.count[word]]
+
+    def in_order(self) -> tuple[np.ndarray, np.ndarray]:
+        before = np.cumsum(self.count) - self.count
+        return self._flat()[np.repeat(self.at - before, self.count) + np.arange(self.count.sum())], self.count
+
+
 class Segmenter:
     """Piece ids of words, with a bounded memory of words met before."""
 
@@ -126,6 +162,8 @@ class Segmenter:
         self.known = vocab.characters()
         self.maybe = np.zeros(1 << 22, bool)
         self.maybe[vocab.keys >> np.uint64(42)] = True
+        self.length = np.array([len(p) for p in vocab.pieces])
+        self.space_runs = {len(p) for p in vocab._index if set(p) == {chr(SPACE)}}
         self.slot_key = np.full(BORDER_SLOTS, np.iinfo(np.uint64).max, np.uint64)
         self.slot_ok = np.zeros(BORDER_SLOTS, bool)
         self.forget()
@@ -183,89 +221,152 @@ class Segmenter:
             live = live[~bad & ~over]
         return out
 
-    def segment(self, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Words of one length (rows of code points) to pieces: backpointers are followed for all rows at once."""
+    def segment(self, codes: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Words filled up to one length (rows of code points) to pieces, one row after another, and their counts."""
         n, length = codes.shape
-        longest = self.v.longest
-        last = np.full((n, length + 1), -1, np.int64)
-        came = np.zeros((n, length + 1), np.int16)
+        longest = min(self.v.longest, length)
+        piece = np.full((length + 1, n, longest), -1, np.int32)  # of each end, word and length
+        inside = np.arange(1, length + 1) <= size[:, None]
+        h, power = np.zeros((n, length), np.uint64), np.uint64(1)
+        with np.errstate(over="ignore"):
+            for k in range(longest):
+                h[:, k:] += (codes[:, : length - k] + np.uint64(1)) * power
+                power = power * _B
+                rows, end = np.nonzero(inside[:, k:])
+                piece[end + k + 1, rows, k] = self._find(mix(h[rows, end + k]))
+        last = np.full((length + 1, n), -1, np.int64)
+        came = np.zeros((length + 1, n), np.int64)
         for end in range(1, length + 1):
-            open_ = np.arange(n)
-            h = np.zeros(n, np.uint64)
-            power = np.uint64(1)
-            found = []
-            with np.errstate(over="ignore"):
-                for size in range(1, min(end, longest) + 1):
-                    h = h + (codes[:, end - size] + np.uint64(1)) * power
-                    power = power * _B
-                    found.append(self._find(mix(h)))
-            for size in range(len(found), 0, -1):
-                start = end - size
-                piece = found[size - 1][open_]
-                can = piece >= 0
-                if start:
-                    can &= last[open_, start] >= 0
-                    where = np.flatnonzero(can)
-                    can[where] = self.border_holds(last[open_[where], start], piece[where])
-                rows = open_[can]
-                last[rows, end], came[rows, end] = piece[can], size
-                open_ = open_[~can]
-                if not len(open_):
-                    break
+            rows, k = np.nonzero(piece[end] >= 0)
+            if not len(rows):
+                break
+            at, new = end - 1 - k, piece[end, rows, k].astype(np.int64)
+            before = last[at, rows]
+            good = at == 0
+            some = np.flatnonzero(before >= 0)
+            good[some] = self.border_holds(before[some], new[some])
+            # The score is 0 or 1 and one piece at most scores 1: its length is the maximum of length times score.
+            np.maximum.at(came[end], rows[good], k[good] + 1)
+            last[end, rows[good]] = new[good]
         ids = np.zeros((n, length), np.int32)
         count = np.zeros(n, np.int64)
-        at, rows = np.full(n, length), np.arange(n)
+        at, rows = size.copy(), np.arange(n)
         while len(rows):
-            ids[rows, count[rows]] = last[rows, at[rows]]
+            ids[rows, count[rows]] = last[at[rows], rows]
             count[rows] += 1
-            at[rows] -= came[rows, at[rows]]
+            at[rows] -= came[at[rows], rows]
             rows = rows[at[rows] > 0]
         mask = np.arange(length) < count[:, None]
         back = np.where(mask, count[:, None] - 1 - np.arange(length), 0)
         return np.take_along_axis(ids, back, 1)[mask], count
 
+    def _batches(self, codes: np.ndarray, starts: np.ndarray, size: np.ndarray, width: int):
+        """Pieces of spans of at most ``width`` characters, a bounded number at a time."""
+        flat, count = [np.zeros(0, np.int32)], [np.zeros(0, np.int64)]
+        step = max(1, BATCH_CHARS // width)
+        for k in range(0, len(starts), step):
+            at, n = starts[k : k + step], size[k : k + step]
+            inside = np.arange(width) < n[:, None]
+            rows = np.where(inside, codes[np.minimum(at[:, None] + np.arange(width), len(codes) - 1)], 0)
+            ids, c = self.segment(rows.astype(np.uint64), n)
+            flat.append(ids), count.append(c)
+        return np.concatenate(flat), np.concatenate(count)
+
+    def _words(self, codes: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> Pieces:
+        """Pieces of each word, whatever its length."""
+        size = ends - starts
+        kind = np.searchsorted(LENGTHS, size)
+        out = Pieces(len(starts))
+        for c in np.unique(kind[kind < len(LENGTHS)]):
+            group = np.flatnonzero(kind == c)
+            out.add(group, *self._batches(codes, starts[group], size[group], int(LENGTHS[c])))
+        wide, left = WINDOW, np.flatnonzero(kind == len(LENGTHS))
+        while len(left):
+            left, shift = self._windows(codes, starts, ends, left, wide, np.zeros(len(left), np.int64), out)
+            if len(left):  # a repeated character has no border of its own: windows then begin where the first one cuts
+                left, _ = self._windows(codes, starts, ends, left, wide, shift, out)
+            wide *= WIDER
+        return out
+
+    def _windows(self, codes, starts, ends, words: np.ndarray, wide: int, shift: np.ndarray, out: Pieces) -> tuple[np.ndarray, np.ndarray]:
+        """Long words by overlapping windows that advance together; the words left over are returned, with how far their first cut shifts the windows.
+
+        Two windows join where both cut and the border between their pieces holds: then every border of
+        the word holds, and only the library's segmentation has that property.
+        """
+        step = wide - 2 * wide // 5
+        n = 1 + np.maximum(0, -((wide + shift - (ends - starts)[words]) // step)) * ((ends - starts)[words] > wide)
+        n = np.where(((ends - starts)[words] > wide) & (n == 1), 2, n)
+        word, place = np.repeat(words, n), np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+        at = starts[word] + step * place + np.where(place > 0, np.repeat(shift, n), 0)
+        size = np.minimum(wide, ends[word] - at)
+        flat, count = self._batches(codes, at, size, int(size.max()))
+        pieces = np.split(flat, np.cumsum(count)[:-1])
+        failed, moved, k = [], [], 0
+        for w, parts in zip(words.tolist(), n.tolist()):
+            got, done = [], int(at[k])
+            for i in range(k, k + parts):
+                cut = at[i] + np.concatenate([[0], np.cumsum(self.length[pieces[i]])])
+                first = 0
+                if i > k:
+                    both, x, y = np.intersect1d(before[1:], cut[:-1], assume_unique=True, return_indices=True)
+                    holds = (both > done) & self.border_holds(pieces[i - 1][x].astype(np.int64), pieces[i][y].astype(np.int64))
+                    if not holds.any():
+                        break
+                    seam = int(np.argmax(holds))
+                    got.append(pieces[i - 1][np.searchsorted(before, done) : x[seam] + 1])
+                    done, first = int(both[seam]), int(y[seam])
+                before = cut
+            else:
+                whole = np.concatenate([*got, pieces[k + parts - 1][first:]])
+                out.add(np.array([w]), whole, np.array([len(whole)]))
+                k += parts
+                continue
+            first = at[k] + np.cumsum(self.length[pieces[k]])
+            failed.append(w), moved.append(int(first[np.searchsorted(first, at[k] + step)] - at[k] - step))
+            k += parts
+        return np.array(failed, np.int64), np.array(moved, np.int64)
+
     def _learn(self, codes: np.ndarray, starts: np.ndarray, ends: np.ndarray, keys: np.ndarray):
-        flat, count, order = [], [], []
         size = ends - starts
         spaced = (codes[starts] == SPACE) & (size > 1) & (codes[np.minimum(starts + 1, ends - 1)] == SPACE)
         lone = (size == 1) & ~self.known[codes[starts]]
-        for k in np.flatnonzero(spaced):  # runs of spaces: their pieces share one rank
-            word = "".join(map(chr, codes[starts[k] : ends[k]]))
-            got = self._spaced(word)
-            flat.append(np.array(got, np.int32)), count.append([len(got)]), order.append([k])
-        for k in np.flatnonzero(lone):
-            got = self.v.byte_id[np.frombuffer(chr(codes[starts[k]]).encode(), np.uint8)]
-            flat.append(got.astype(np.int32)), count.append([len(got)]), order.append([k])
-        rest = np.flatnonzero(~spaced & ~lone)
-        rest = rest[np.argsort(size[rest], kind="stable")]
-        cut = np.flatnonzero(np.diff(size[rest])) + 1
-        for group in np.split(rest, cut) if len(rest) else []:
-            length = int(size[group[0]])
-            step = max(1, BATCH_CHARS // (length * 8))
-            for k in range(0, len(group), step):
-                part = group[k : k + step]
-                ids, n = self.segment(codes[starts[part][:, None] + np.arange(length)].astype(np.uint64))
-                flat.append(ids), count.append(n), order.append(part)
-        order, count, flat = np.concatenate(order), np.concatenate(count).astype(np.int64), np.concatenate(flat)
-        at = np.concatenate([[0], np.cumsum(count)[:-1]]) + len(self.flat)
+        body = starts.copy()
+        if spaced.any():  # runs of spaces: their pieces share one rank and merge by themselves
+            solid = np.append(np.flatnonzero(codes != SPACE), len(codes))
+            body[spaced] = np.minimum(solid[np.searchsorted(solid, starts[spaced])], ends[spaced])
+        run = body - starts
+        begin = np.where(spaced, body - 1, starts)  # the last mark of a run stands before its word
+        whole = np.flatnonzero(~lone & (body < ends))
+        out = Pieces(len(starts))
+        words = self._words(codes, begin[whole], ends[whole])
+        out.add(whole, *words.in_order())
+        if lone.any():
+            spelled = [self.v.byte_id[np.frombuffer(chr(c).encode(), np.uint8)] for c in codes[starts[lone]]]
+            out.add(np.flatnonzero(lone), np.concatenate(spelled), np.array([len(x) for x in spelled]))
+        for k in np.flatnonzero(spaced):
+            tail = out.of(k)
+            alone = not len(tail) or self.v.pieces[tail[0]] == chr(SPACE)
+            ids = np.concatenate([self._spaces(int(run[k]) if alone else int(run[k]) - 1), tail[1:] if alone else tail])
+            out.add(np.array([k]), ids, np.array([len(ids)]))
+        flat, count = out.in_order()
+        at = np.cumsum(count) - count + len(self.flat)
         self.flat = np.concatenate([self.flat, flat])
-        key = np.concatenate([self.memory_key, keys[order]])
+        key = np.concatenate([self.memory_key, keys])
         sort = np.argsort(key)
         self.memory_key = key[sort]
         self.memory_at = np.concatenate([self.memory_at, at])[sort]
         self.memory_n = np.concatenate([self.memory_n, count])[sort]
 
-    def _spaced(self, word: str) -> list[int]:
-        """Runs of spaces merge last and from left to right: bounded repeated merging of the run."""
-        index, rank = self.v._index, self.v.rank
-        body = word.lstrip(chr(SPACE))
-        if not body:
-            return _merge_spaces(len(word), index)
-        run = len(word) - len(body)
-        tail, _ = self.segment(np.array([[SPACE, *map(ord, body)]], np.uint64))
-        if self.v.pieces[tail[0]] == chr(SPACE):
-            return [*_merge_spaces(run, index), *map(int, tail[1:])]
-        return [*_merge_spaces(run - 1, index), *map(int, tail)]
+    def _spaces(self, run: int) -> np.ndarray:
+        """Pieces of a run of word marks: neighbours merge from the left while a piece exists for them (one pass over a stack)."""
+        parts: list[int] = []
+        for _ in range(run):
+            parts.append(1)
+            while len(parts) > 1 and parts[-2] + parts[-1] in self.space_runs:
+                parts[-2:] = [parts[-2] + parts[-1]]
+        ids = {n: self.v._index[chr(SPACE) * n] for n in set(parts)}
+        return np.array([ids[n] for n in parts], np.int32)
 
     def encode(self, column, at: int, end: int, raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids of a slice's texts, one after another, and their offsets."""
@@ -319,17 +420,6 @@ def _word_keys(codes: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.nd
     return mix((total[ends] - total[starts]) * np.multiply.accumulate(down)[starts] + size * np.uint64(0xD6E8FEB86659FD93))
 
 
-def _merge_spaces(run: int, index: dict) -> list[int]:
-    """Pieces of a run of word marks: neighbours merge from the left while a piece exists for them."""
-    mark = chr(SPACE)
-    parts = [1] * run
-    while True:
-        at = next((i for i in range(len(parts) - 1) if mark * (parts[i] + parts[i + 1]) in index), None)
-        if at is None:
-            return [index[mark * k] for k in parts]
-        parts[at : at + 2] = [parts[at] + parts[at + 1]]
-
-
 class Decoder:
     """Ids back to UTF-8 bytes, for many texts at once."""
 

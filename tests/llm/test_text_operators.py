@@ -242,3 +242,44 @@ def test_pre_test_rejects_nothing_that_is_rewritten():
         n = pii.Normalised(text)
         n.characters(), n.spelled_digits(), n.signs()
         assert n.text == text or pii._disguised(text), text
+
+
+def test_unbroken_text_equals_the_library_in_bounded_time(vocab):
+    import time
+
+    import sentencepiece
+
+    lib = sentencepiece.SentencePieceProcessor(model_file=MODEL_FILE)
+    rng = random.Random(9)
+    n = 100_000
+    draw = lambda chars, k=n: "".join(rng.choice(chars) for _ in range(k))
+    texts = [
+        draw([chr(c) for c in range(0x4E00, 0x9000)]), draw("abcdefghijklmnopqrstuvwxyz"), draw("ABCDwxyz0189+/"), "a" * n, "=" * n, "ab" * n,
+        " " * 10**6, "x" + " " * n + "y", "theinternational" * 5000, "\n".join(" " * rng.randint(0, 70) + f"word{k}" for k in range(5000)),
+        " ".join("q" + draw("abc", k) for k in range(1, 400)), " " * 50 + draw("abcde", 5000), "x" * 10**6,
+    ]
+    s, began = Segmenter(vocab), time.time()
+    got = []
+    for t in texts:
+        for at, end, raw, off in slices(pa.array([t])):
+            got.append(s.encode(None, at, end, raw, off)[0].tolist())
+    took = time.time() - began
+    assert [k for k, (a, t) in enumerate(zip(got, texts)) if a != lib.encode(t)] == []
+    assert took < 30, took
+
+
+@pytest.mark.parametrize("wide", [20, 40])
+def test_windows_join_to_the_same_pieces(vocab, monkeypatch, wide):
+    import sentencepiece
+
+    from pathmetric.llm import pieces
+
+    monkeypatch.setattr(pieces, "WINDOW", wide)
+    monkeypatch.setattr(pieces, "LENGTHS", np.array([4, 8]))
+    lib = sentencepiece.SentencePieceProcessor(model_file=MODEL_FILE)
+    rng = random.Random(4)
+    texts = ["".join(rng.choice(rng.choice(["ab", "aab", "abcdefghij", "tion", "e="])) for _ in range(rng.randint(1, 300))) for _ in range(600)]
+    col, s = pa.array(texts), pieces.Segmenter(vocab)
+    for at, end, raw, off in slices(col, 1 << 12):
+        ids, c = s.encode(col, at, end, raw, off)
+        assert [ids[c[i] : c[i + 1]].tolist() for i in range(end - at)] == lib.encode(texts[at:end])
