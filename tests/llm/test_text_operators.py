@@ -283,3 +283,56 @@ def test_windows_join_to_the_same_pieces(vocab, monkeypatch, wide):
     for at, end, raw, off in slices(col, 1 << 12):
         ids, c = s.encode(col, at, end, raw, off)
         assert [ids[c[i] : c[i + 1]].tolist() for i in range(end - at)] == lib.encode(texts[at:end])
+
+
+def test_slices_give_each_text_its_own_spans(spark):
+    rng = random.Random(12)
+    texts = ["".join(rng.choice("a@._+1 2.3-45x%é日") for _ in range(rng.randint(0, 80))) for _ in range(4000)]
+    texts += [None, "", "1.2", "3.4", "a", "@b.c", "+", "12345678901", "4111 1111", "1111 1111", "one two", " three four"]
+    odd = pii.rewritten_characters()
+    col, seen = pa.array(texts), {}
+    for at, _, rows in pii.found_spans(col, odd):
+        seen |= {at + k: (base, added) for k, base, added in rows}
+    for k, t in enumerate(texts):
+        assert seen.get(k, ([], []))[0] == plain_spans(t or ""), t
+        assert seen.get(k, ([], [])) == (pii.find_spans(t or "")), t
+    got = pii.find_pii(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)).orderBy("doc_id").collect()
+    for r, t in zip(got, texts):
+        assert r.base_spans == pii.written(plain_spans(t or "")) and [r.n_email, r.n_ip, r.n_card, r.n_phone] == [sum(x[1] == k for x in plain_spans(t or "")) for k in range(4)]
+
+
+@pytest.mark.parametrize(
+    "text",
+    ["john{@}example.com", "john <@> example.com", "john ( @ ) example.com", "john@example(.)com", "john@example[punkt]com", "john\tat\texample.com"],
+)
+def test_signs_in_any_brackets(text):
+    assert [(k, text[a:b]) for a, k, b in pii.find_spans(text)[1]] == [(0, text)]
+
+
+def test_added_spans_are_the_planted_ones():
+    """Identifiers disguised by rule into plain words: exactly their places are added."""
+    rng = random.Random(21)
+    words = "the meeting starts near a small house and nobody wrote about it".split()
+    digits = "zero one two three four five six seven eight nine".split()
+    wide = lambda t: "".join(chr(ord(c) + 0xFEE0) for c in t)
+    for _ in range(1500):
+        text, want = "", []
+        for _ in range(rng.randint(1, 4)):
+            text += " ".join(rng.choice(words) for _ in range(rng.randint(1, 6))) + ", "
+            user, host = rng.choice(["ann", "bob.lee", "c3po"]), rng.choice(["mail", "example"])
+            at = rng.choice([" at ", " (at) ", "[at]", "{@}", "&#64;", "&commat;", "_at_"])
+            dot = rng.choice([" dot ", "(dot)", "[.]", "&period;"])
+            kind, hidden = rng.choice(
+                [
+                    (0, user + at + host + dot + "com"),
+                    (0, wide(f"{user}@{host}.org")),
+                    (0, f"{user}@{host}.org".replace("o", "о").replace("a", "а")),
+                    (1, dot.join(str(rng.randint(0, 255)) for _ in range(4))) if "dot " not in dot and "&" not in dot else (1, wide("10.1.2.3")),
+                    (1, " dot ".join(" ".join(rng.choice(digits[:2]) for _ in range(rng.randint(1, 2))) for _ in range(4))),
+                    (2, "4111​111111111111"),
+                    (3, "plus " + " ".join(rng.choice(digits) for _ in range(rng.randint(9, 11)))),
+                ]
+            )
+            want.append((len(text), kind, len(text) + len(hidden)))
+            text += hidden + "; "
+        assert pii.find_spans(text) == ([], want), (text, want)
