@@ -69,6 +69,7 @@ class MultiIndex:
         left, right = self._costs(x)
         own = np.arange(len(x))
         total = left[own, cells // len(self.right)] + right[own, cells % len(self.right)]
+        total -= 1e-12 * (1 + np.abs(total))  # its own sum must not come before itself by rounding
         left.sort(1), right.sort(1)
         return np.array([np.searchsorted(right[k], total[k] - left[k]).sum() for k in range(len(x))], np.int64)
 

@@ -14,8 +14,9 @@ from .textops import LOWER, bounds, mix, slices
 
 #: N-grams of 1 to LONGEST bytes of UTF-8, hashed into 2^GRAM_BITS presence flags.
 LONGEST, GRAM_BITS = 3, 15
-#: Labelled rows learned from and landmarks taken, for each language; languages learned at most.
-ROWS_PER_LANG, LANDMARKS_PER_LANG, MAX_LANGS = 400, 64, 256
+#: Labelled rows learned from and landmarks taken: of each language at most, and of all together, which many
+#: languages share evenly (every one keeps a row).
+ROWS_PER_LANG, ROWS, LANDMARKS_PER_LANG, LANDMARKS = 400, 40_000, 64, 1024
 #: Rows with this remainder are held out.
 FOLD_COUNT, HELD_OUT = 3, 1
 UNKNOWN = "und"
@@ -64,7 +65,8 @@ def fit_kernel_ridge(
     """One-versus-rest kernel ridge regression on Nyström features of the normalised presence kernel."""
     names = sorted(set(langs))
     y = np.array([names.index(x) for x in langs])
-    marks = np.concatenate([np.flatnonzero(y == c)[:landmarks] for c in range(len(names))])
+    each = int(np.clip(LANDMARKS // len(names), 1, landmarks))
+    marks = np.concatenate([np.flatnonzero(y == c)[:each] for c in range(len(names))])[:LANDMARKS]
 
     def rows(which) -> np.ndarray:
         out = np.zeros((len(which), 1 << bits), np.float32)
@@ -87,14 +89,15 @@ def fit_kernel_ridge(
 def fit_language(docs: DataFrame, rows: int = ROWS_PER_LANG, bits: int = GRAM_BITS) -> LanguageModel | None:
     """Learn from ``text`` and non-null ``lang`` outside the held-out fold; None where no such row has a letter.
 
-    For each of the ``MAX_LANGS`` commonest languages about ``rows`` rows are drawn by a hash of the id
-    (all rows of a rarer language); the n-grams of ``rows`` at most reach the driver.
+    Of each language some rows are drawn by a hash of the id (all rows of a rarer language), at most
+    ``rows`` of it and ``ROWS`` of all languages together; only their n-grams reach the driver.
     """
     known = docs.filter("lang is not null and text is not null").filter(
         F.crc32(F.col("doc_id").cast("string")) % FOLD_COUNT != HELD_OUT
     )
-    sizes = known.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MAX_LANGS)
-    rates = sizes.select("lang", (F.lit(1.5 * rows) / F.col("count")).alias("rate"))
+    sizes = known.groupBy("lang").count()
+    rows = int(np.clip(ROWS // max(1, sizes.count()), 1, rows))
+    rates = sizes.select("lang", ((1.5 * rows + 8) / F.col("count")).alias("rate"))
     rank = F.pmod(F.xxhash64(F.lit(3), "doc_id"), F.lit(1 << 30)) / float(1 << 30)
     drawn = known.select("doc_id", "text", "lang", rank.alias("rank")).join(F.broadcast(rates), "lang").filter("rank < rate")
 
@@ -111,13 +114,13 @@ def fit_language(docs: DataFrame, rows: int = ROWS_PER_LANG, bits: int = GRAM_BI
     got = drawn.select("text", "lang", "rank", "doc_id").mapInArrow(
         grams, "lang string, rank double, doc_id long, grams array<int>"
     )
-    found = sorted(got.filter(F.size("grams") > 0).toLocalIterator(), key=lambda r: (r["lang"], r["rank"], r["doc_id"]))
+    found = got.filter(F.size("grams") > 0).toArrow().sort_by([("lang", "ascending"), ("rank", "ascending"), ("doc_id", "ascending")])
     taken: dict[str, int] = {}
     kept = []
-    for r in found:
-        taken[r["lang"]] = taken.get(r["lang"], 0) + 1
-        if taken[r["lang"]] <= rows:
-            kept.append((r["lang"], np.asarray(r["grams"], np.int64)))
+    for k, lang in enumerate(found.column("lang").to_pylist()):
+        taken[lang] = taken.get(lang, 0) + 1
+        if taken[lang] <= rows:
+            kept.append((lang, found.column("grams")[k].values.to_numpy().astype(np.int64)))
     return fit_kernel_ridge([g for _, g in kept], [c for c, _ in kept], bits) if kept else None
 
 
@@ -137,7 +140,7 @@ def identify_language(docs: DataFrame, model: LanguageModel | None, text_col: st
 
     Null, empty or letterless text, and a model of no languages, give ``und`` with score 0.  Repeated
     rows get one answer; an empty table stays empty; columns named like the results are replaced.
-    The broadcast model holds 2^15 flags for each of ``MAX_LANGS`` languages at most.
+    The broadcast model holds 2^15 weights (256 KB) for each learned language.
     """
     docs = docs.drop("lang_pred", "score")
     shared = docs.sparkSession.sparkContext.broadcast(model)

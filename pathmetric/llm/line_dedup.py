@@ -13,8 +13,9 @@ from .textops import IS_SPACE, LOWER, SpanHash, mix, slices
 
 #: Documents that make a line common.
 LEAST_DOCUMENTS = 10
-#: Bits of a filter for each line, and least and most bits (a power of two); a full filter only suspects more.
-BITS_PER_LINE, LEAST_LOG_BITS, MOST_LOG_BITS = 12, 20, 28
+#: Bits of a filter for each line, and least and most bits (a power of two, 128 MB): a task holds two filters of packed bits.
+#: Beyond 90 million lines a filter fills up and suspects more lines; what is counted stays exact.
+BITS_PER_LINE, LEAST_LOG_BITS, MOST_LOG_BITS = 12, 20, 30
 #: Bits in a block of a filter that one task merges.
 BLOCK_LOG_BITS = 16
 #: More common keys than this are joined instead of broadcast (24 bytes each).
@@ -88,21 +89,22 @@ def repeat_filter(texts: DataFrame, log_bits: int) -> np.ndarray:
     """
 
     def fill(batches):
-        once, twice = np.zeros(1 << log_bits, bool), np.zeros(1 << log_bits, bool)
+        once, twice = (np.zeros(1 << (log_bits - 3), np.uint8) for _ in range(2))
         for b in batches:
             for _, _, raw, off in slices(b.column("text")):
                 lines = Lines(raw, off)
                 pick = lines.one_per_document(np.flatnonzero(lines.keyed))
                 hashes, seen = np.unique(lines.hash[pick], return_counts=True)
                 p, q = _probes(hashes, log_bits)
-                again = (seen > 1) | (once[p] & once[q])
-                twice[p[again]] = twice[q[again]] = True
-                once[p] = once[q] = True
+                again = (seen > 1) | (_has(once, p) & _has(once, q))
+                for bits, at in ((twice, p[again]), (twice, q[again]), (once, p), (once, q)):
+                    np.bitwise_or.at(bits, at >> 3, np.uint8(128) >> (at & 7).astype(np.uint8))
         for mark, bits in ((0, once), (1, twice)):
-            at = np.flatnonzero(bits)
-            for block, part in _by_block(at):
+            whole = bits.reshape(-1, 1 << (min(BLOCK_LOG_BITS, log_bits) - 3))
+            for block in np.flatnonzero(whole.any(1)).tolist():
+                at = np.flatnonzero(np.unpackbits(whole[block]))
                 yield pa.RecordBatch.from_pydict(
-                    {"block": [block], "twice": [mark], "at": [part.astype(np.uint16).tobytes()]}, _FILLED
+                    {"block": [block], "twice": [mark], "at": [at.astype(np.uint16).tobytes()]}, _FILLED
                 )
 
     def merge(batches):
@@ -131,23 +133,24 @@ _FILLED = pa.schema([("block", pa.int32()), ("twice", pa.int32()), ("at", pa.bin
 _MERGED = pa.schema([("block", pa.int32()), ("bits", pa.binary())])
 
 
-def _by_block(at: np.ndarray):
-    block = at >> BLOCK_LOG_BITS
-    cut = np.flatnonzero(np.diff(block)) + 1
-    for part in np.split(at, cut) if len(at) else []:
-        yield int(part[0] >> BLOCK_LOG_BITS), part & ((1 << BLOCK_LOG_BITS) - 1)
+def _has(bits: np.ndarray, at: np.ndarray) -> np.ndarray:
+    return (bits[at >> 3] << (at & 7).astype(np.uint8)) & np.uint8(128) > 0
 
 
 def _suspects(lines: Lines, bits: np.ndarray, log_bits: int) -> np.ndarray:
     keyed = np.flatnonzero(lines.keyed)
     hit = np.ones(len(keyed), bool)
     for p in _probes(lines.hash[keyed], log_bits):
-        hit &= (bits[p >> 3] >> (7 - (p & 7)).astype(np.uint8)) & 1 == 1
+        hit &= _has(bits, p)
     return keyed[hit]
 
 
 def common_lines(texts: DataFrame, least: int = LEAST_DOCUMENTS) -> DataFrame:
-    """``key, documents, first_id, h1, h2``: keys that ``least`` documents hold, counted on the keys themselves."""
+    """``key, documents, first_id, h1, h2``: keys that ``least`` documents hold, counted on the keys themselves.
+
+    A document is an id: its repeated rows count once, and rows without an id not at all.  Distinct ids are
+    counted per key and id before keys meet, so a line that most documents share loads no single task.
+    """
     log_bits = _filter_bits(texts)
     shared = texts.sparkSession.sparkContext.broadcast(repeat_filter(texts, log_bits))
 
@@ -170,7 +173,7 @@ def common_lines(texts: DataFrame, least: int = LEAST_DOCUMENTS) -> DataFrame:
 
     found = texts.select("doc_id", "text").mapInArrow(emit, "key string, doc_id long, h1 long, h2 long")
     counted = found.groupBy("key").agg(
-        F.count("*").alias("documents"), F.min("doc_id").alias("first_id"), F.min("h1").alias("h1"), F.min("h2").alias("h2")
+        F.count_distinct("doc_id").alias("documents"), F.min("doc_id").alias("first_id"), F.min("h1").alias("h1"), F.min("h2").alias("h2")
     )
     return counted.filter(F.col("documents") >= least)
 
@@ -186,9 +189,10 @@ def drop_common_lines(
     """``docs`` with common lines taken out of ``text``, plus ``n_lines`` (before) and ``n_dropped``.
 
     A line's key is the line stripped of ASCII white space with A-Z lowered; keys in at least
-    ``least`` rows are common.  With ``keep_first`` the first line of a common key stays in the row
+    ``least`` documents (ids) are common.  With ``keep_first`` the first line of a common key stays in the row
     of smallest id.  Null or empty text is one empty line; lines without a key always stay, joined by
-    newlines; each row counts as a document, repeated ones too; an empty table stays empty;
+    newlines; repeated rows count as one document and are cleaned alike, rows without an id are cleaned
+    but not counted; an empty table stays empty;
     columns named like the results are replaced.
 
     Up to ``broadcast_keys`` common keys (counted first) are broadcast as pairs of 64-bit

@@ -312,3 +312,63 @@ def test_large_buckets_keep_pairs_of_two_collections(spark, monkeypatch, rows):
     got = Counter((r.a, r.b) for r in m._all_partners(state, facts, live, 75).collect())
     early = range(20, 24)
     assert got == Counter((a, b) for a in range(n) for b in range(a) if comp[a] != comp[b] and not (a in early and b in early))
+
+
+@pytest.mark.parametrize("way", [10**6, 0])
+def test_repeated_rows_are_one_document(spark, way):
+    """Five documents present twice hold a line: no ten documents; the SQL counts ids too."""
+    rows = [(k % 5, f"Shared\nown {k % 5}\nevery", None, None, None) for k in range(10)] + [(k, "every\nx", None, None, None) for k in range(100, 105)]
+    rows += [(None, "Shared\nevery", None, None, None)] * 12
+    d = spark.createDataFrame(rows, DOCS).repartition(3)
+    got = drop_common_lines(d, 10, broadcast_keys=way).collect()
+    assert {r.text for r in got if r.doc_id is not None and r.doc_id < 5} == {f"Shared\nown {k}" for k in range(5)}
+    assert {(r.text, r.n_dropped) for r in got if r.doc_id is None} == {("Shared", 1)} and len(got) == len(rows)
+
+
+def test_full_filters_only_suspect_more(spark, monkeypatch):
+    import pathmetric.llm.line_dedup as m
+
+    monkeypatch.setattr(m, "LEAST_LOG_BITS", 6)
+    monkeypatch.setattr(m, "MOST_LOG_BITS", 6)
+    texts = line_texts()
+    got = sorted(drop_common_lines(docs(spark, texts).repartition(4), 10).collect())
+    assert [(r.n_lines, r.n_dropped, r.text or "") for r in got] == [(n, d, t) for n, d, t in line_brute(texts, 10)]
+
+
+def test_visits_rise_until_the_recall_is_reached(spark):
+    """Vectors without clusters and links at the bound alone: no number of visits is settled for below the target."""
+    import pathmetric.llm.embedding_dedup as m
+
+    rng = np.random.default_rng(5)
+    x = rng.normal(size=(3000, 24))
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    df = spark.createDataFrame([(k, v.tolist(), 1) for k, v in enumerate(x)], "vec_id long, embedding array<double>, label int")
+    reps = distinct_vectors(df, "vec_id", "embedding", "label").cache()
+    index = fit_index(reps, 3000, 24)
+    low, high, all_ = (tune_visits(reps, index, 0.93, t) for t in (0.5, 0.99, 1.1 - 0.1))
+    assert low.visits < high.visits <= index.cells and low.recall >= 0.5 and high.recall >= 0.99 and all_.recall == 1
+    assert low.links == 0  # nothing links: the planted partners tell
+    none = MultiIndex(24, rng.normal(size=(4, 12)) * 0.001, rng.normal(size=(4, 12)) * 0.001)
+    assert tune_visits(reps, none, 0.0, 1.0).visits == none.cells
+    own, partner = m.planted_partners(x[:50], 0.93)
+    assert np.allclose((own * partner).sum(1), 0.93) and np.allclose((partner**2).sum(1), 1)
+
+
+def test_ranks_are_places_of_the_traversal():
+    rng = np.random.default_rng(6)
+    index = MultiIndex(8, rng.normal(size=(9, 4)), rng.normal(size=(11, 4)))
+    x = rng.normal(size=(30, 8))
+    order = index.traverse(x, index.cells)
+    for place in (0, 5, 98):
+        assert (index.rank(x, order[:, place]) == place).all()
+
+
+def test_vectors_of_rare_lengths_and_repeated_ids(spark):
+    rng = np.random.default_rng(7)
+    rows = [(k, v.tolist(), "a") for k, v in enumerate(rng.normal(size=(600, 3)))]
+    rows += [(1000 + k, [1.0, 0.1 * k], "a") for k in range(20)] + [(2000, [5.0], "b"), (2001, [2.0], "b"), (2002, [-1.0], "b")]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label string")
+    assert {r.vec_id: (r.n_links, r.component_id) for r in embedding_links(df).collect()} == vector_brute([(i, np.float32(v).tolist(), lab) for i, v, lab in rows])
+    twice = spark.createDataFrame([(7, [1.0, 2.0], "a")] * 3 + [(8, [1.0, 2.0], "a"), (None, [1.0, 2.0], "a")], "vec_id long, embedding array<float>, label string")
+    got = embedding_links(twice).collect()
+    assert {(r.vec_id, r.n_links, r.component_id) for r in got if r.vec_id} == {(7, 3, 7), (8, 3, 7)} and len(got) == 5

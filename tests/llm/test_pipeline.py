@@ -6,8 +6,9 @@ import __spark_entry__
 import corpus_pipeline
 import numpy as np
 import sentencepiece
-from pathmetric.llm.minhash import near_duplicates
+import pytest
 from pathmetric.llm.pieces import MODEL_FILE
+from test_dedup_and_mixing import near_brute
 
 SF = "/root/testdata/sf0.001"
 
@@ -28,8 +29,9 @@ def test_stages_against_brute_force(spark):
                 first.setdefault(re.sub("[\x20\x09-\x0d]+", " ", before[k].text or ""), k)
             assert sorted(r.doc_id for r in rows) == sorted(first.values())
         if name == "near_dedup":
-            want = {r.doc_id for r in near_duplicates(kept).filter("kept").collect()}
-            assert {r.doc_id for r in rows} == want
+            ids = sorted(before)
+            root = near_brute([before[k].text for k in ids])[1]
+            assert sorted(r.doc_id for r in rows) == [k for n, k in enumerate(ids) if root[n] == n]
         if name == "mixing":
             assert {r.doc_id for r in rows} <= set(before) and abs(len(rows) - len(before)) < 6 * np.sqrt(len(before)) + 20
         if name == "sentencepiece":
@@ -54,3 +56,18 @@ def test_native_operators_stay_in_the_engine(spark):
     for name in ("op4_mixing_sources", "op6_exact_dedup"):
         plan = __spark_entry__.queries()[name](spark, SF)._jdf.queryExecution().executedPlan().toString()
         assert not re.search("Python|Pandas|Arrow", plan), name
+
+
+@pytest.mark.parametrize("name, stage", corpus_pipeline.STAGES)
+def test_stages_on_empty_tables_and_nulls(spark, name, stage):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    assert stage(spark, docs.limit(0), SF).count() == 0
+    odd = spark.createDataFrame([(-1, None, None, None, None), (-2, "", "en", None, 0), (-3, "", None, "s", None), (-4, "x" * 50_000, "en", "s", 1), (None, None, None, None, None)], docs.schema)
+    both = docs.unionByName(odd)
+    out = stage(spark, both, SF)
+    ids = {r.doc_id for r in out.collect()}
+    if name == "exact_dedup":  # null counts as empty: one of the empty texts stays
+        assert len(ids & {-1, -2, -3}) == 1 and -4 in ids
+    elif name != "mixing":  # whose draw may leave any row out
+        assert {-1, -2, -3, -4} <= ids
+    assert out.columns == docs.columns + (["piece_ids"] if name == "sentencepiece" else [])

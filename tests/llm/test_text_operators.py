@@ -336,3 +336,106 @@ def test_added_spans_are_the_planted_ones():
             want.append((len(text), kind, len(text) + len(hidden)))
             text += hidden + "; "
         assert pii.find_spans(text) == ([], want), (text, want)
+
+
+# Learned operators against plain versions
+
+
+def test_language_against_a_plain_kernel_ridge(spark):
+    """Explicit n-gram sets, the kernel in full over all pairs, no folding: the same answers."""
+    import pathmetric.llm.language_id as m
+
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    rows = [r for r in docs.collect() if r.text]
+    learned = [r for r in rows if r.lang is not None and zlib.crc32(str(r.doc_id).encode()) % 3 != 1]
+
+    def grams(text):
+        b = bytes(c + 32 if 65 <= c < 91 else c for c in text.encode())
+        return {b[i : i + n] for n in (1, 2, 3) for i in range(len(b) - n + 1)}
+
+    rank = {r.doc_id: r.k for r in docs.select("doc_id", F.pmod(F.xxhash64(F.lit(3), "doc_id"), F.lit(1 << 30)).alias("k")).collect()}
+    learned.sort(key=lambda r: (r.lang, rank[r.doc_id], r.doc_id))
+    langs = sorted({r.lang for r in learned})
+    sets = [grams(r.text) for r in learned]
+    kernel = lambda a, b: len(a & b) / np.sqrt(len(a) * len(b))
+    marks = [i for c in langs for i in [k for k, r in enumerate(learned) if r.lang == c][: m.LANDMARKS_PER_LANG]]
+    within = np.array([[kernel(sets[i], sets[j]) for j in marks] for i in marks])
+    value, vector = np.linalg.eigh(within)
+    good = value > 1e-6 * value.max()
+    root = vector[:, good] / np.sqrt(value[good])
+    near = np.array([[kernel(s, sets[j]) for j in marks] for s in sets]) @ root
+    y = np.array([langs.index(r.lang) for r in learned])
+    target = np.where(y[:, None] == np.arange(len(langs)), 1.0, -1.0)
+    weight = np.array([1 / np.sum(y == c) for c in y])
+    solved = np.linalg.solve(near.T @ (weight[:, None] * near) + 1e-3 * len(langs) * np.eye(near.shape[1]), near.T @ (weight[:, None] * target))
+    got = {r.doc_id: r for r in identify_language(docs.select("doc_id", "text"), fit_language(docs)).collect()}
+    off = 0
+    for r in rows:
+        if not any(c.isalpha() for c in r.text):
+            assert got[r.doc_id].lang_pred == UNKNOWN
+            continue
+        margin = (np.array([kernel(grams(r.text), sets[j]) for j in marks]) @ root) @ solved
+        assert got[r.doc_id].lang_pred == langs[margin.argmax()]
+        off = max(off, abs(got[r.doc_id].score - np.clip((margin.max() + 1) / 2, 0, 1)))
+    assert off < 0.02  # hashed n-grams may share a flag
+
+
+def test_many_languages_share_the_bounds(spark, monkeypatch):
+    import pathmetric.llm.language_id as m
+
+    monkeypatch.setattr(m, "ROWS", 60)
+    monkeypatch.setattr(m, "LANDMARKS", 40)
+    rng = random.Random(3)
+    alphabets = [[chr(0x3400 + 40 * c + k) for k in range(12)] for c in range(30)]
+    rows = [(k, "".join(rng.choice(alphabets[k % 30]) for _ in range(30)), f"l{k % 30:02d}") for k in range(900)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = fit_language(d)
+    assert len(model.langs) == 30
+    got = identify_language(d.drop("lang"), model).collect()
+    assert np.mean([r.lang_pred == f"l{r.doc_id % 30:02d}" for r in got]) > 0.95
+
+
+def test_toxicity_against_a_plain_ftrl(spark):
+    """Dictionaries over the features themselves, one coordinate at a time: the same scores."""
+    import pathmetric.llm.toxicity as m
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    labels = spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
+    texts = {r.doc_id: r.text or "" for r in docs.collect()}
+    toxic = {r.doc_id: r.toxic for r in labels.collect() if r.toxic in (0, 1)}
+
+    def features(text):
+        b = bytes(c + 32 if 65 <= c < 91 else c for c in text.encode())
+        w = re.findall(rb"[0-9a-z\x80-\xff]+", b)
+        return {(w[i],) for i in range(len(w))} | {(g, w[i], w[i + g]) for g in (1, 2) for i in range(len(w) - g)}
+
+    learned = [k for k in sorted(texts) if k in toxic and zlib.crc32(str(k).encode()) % 5]
+    seen = {}
+    sets = [features(texts[k]) for k in learned]
+    for s in sets:
+        for f in s:
+            seen[f] = seen.get(f, 0) + 1
+    least = min(8, 2 + len(sets) // 1000)
+    l1, alpha, beta, l2 = max(1.0, 0.2 * len(sets) ** 0.5), 1.0, 1.0, 0.5
+    z, n = {}, {}
+
+    def weight(f):
+        over = abs(z.get(f, 0.0)) - (0 if f == "bias" else l1)
+        return 0.0 if over <= 0 else -np.sign(z[f]) * over / ((beta + np.sqrt(n[f])) / alpha + l2)
+
+    rng = np.random.default_rng(7)
+    for _ in range(12):
+        for k in rng.permutation(len(sets)):
+            own = [f for f in sets[k] if seen[f] >= least] + ["bias"]
+            w = {f: weight(f) for f in own}
+            g = 1 / (1 + np.exp(-np.clip(sum(w.values()), -35, 35))) - toxic[learned[k]]
+            for f in own:
+                old = n.get(f, 0.0)
+                z[f] = z.get(f, 0.0) + g - (np.sqrt(old + g * g) - np.sqrt(old)) / alpha * w[f]
+                n[f] = old + g * g
+    final = {f: weight(f) for f in z}
+    got = {r.doc_id: r.score for r in score_toxicity(docs, fit_toxicity(docs, labels, bits=24), score_col="score").collect()}  # few features share a bucket
+    want = {k: 1 / (1 + np.exp(-np.clip(final["bias"] + sum(final.get(f, 0.0) for f in features(t)), -35, 35))) for k, t in texts.items()}
+    off = np.array([abs(got[k] - want[k]) for k in texts])
+    assert (off < 0.02).mean() > 0.99 and all((got[k] >= 0.5) == (want[k] >= 0.5) for k in texts if abs(want[k] - 0.5) > 0.1)
+    assert len(got) == len(texts) and m.TRAIN_ROWS >= len(learned)
