@@ -51,14 +51,36 @@ def sigmoid(x):
     return 0.5 * (1 + np.tanh(0.5 * x))
 
 
+#: Grids of at most so many cells look written cells up in a table (16 MB) that is made on first use and never sent.
+TABLE_CELLS = 1 << 22
+
+
 class GridMemory:
-    """One vector a cell, zero until written; cells beyond the border read as zero."""
+    """One vector a cell, zero until written; cells beyond the border read as zero.
+
+    Only written cells are held, sorted by number: one stray point that stretches the grid costs nothing.
+    """
 
     def __init__(self, cols: int, rows: int, d: int):
         self.cols, self.rows, self.d = cols, rows, d
-        # Written cells only: a slot table of longs beside the vectors that exist.
-        self.slot = np.zeros(cols * rows, np.int64)  # 0: never written
+        self.key = np.zeros(0, np.int64)  # written cells, sorted
+        self.place = np.zeros(0, np.int64)  # their rows of v; row 0 stands for all others
         self.v = np.zeros((1, d))
+        self.table = None
+
+    def __getstate__(self):
+        return self.__dict__ | {"table": None}
+
+    def _slots(self, at: np.ndarray) -> np.ndarray:
+        if self.cols * self.rows <= TABLE_CELLS:
+            if self.table is None:
+                self.table = np.zeros(self.cols * self.rows, np.int32)
+                self.table[self.key] = self.place
+            return self.table[at]
+        if not len(self.key):
+            return np.zeros(at.shape, np.int64)
+        k = np.minimum(np.searchsorted(self.key, at), len(self.key) - 1)
+        return np.where(self.key[k] == at, self.place[k], 0)
 
     def window(self, cx, cy, w: int) -> tuple[np.ndarray, np.ndarray]:
         """Vectors of the (2w+1)^2 cells around each cell, and which of them were written."""
@@ -66,17 +88,14 @@ class GridMemory:
         x = (cx[:, None, None] + step[:, None]).repeat(2 * w + 1, 2).reshape(len(cx), -1)
         y = (cy[:, None, None] + step[None, :]).repeat(2 * w + 1, 1).reshape(len(cx), -1)
         inside = (x >= 0) & (x < self.cols) & (y >= 0) & (y < self.rows)
-        slot = np.where(inside, self.slot[np.where(inside, x * self.rows + y, 0)], 0)
+        slot = np.where(inside, self._slots(np.where(inside, x * self.rows + y, 0)), 0)
         return self.v[slot], slot > 0
 
     def write(self, cx, cy, rate, state) -> None:
         """Blend states into cells; of rows that meet in a cell the later one blends with what the earlier left."""
         at = cx * self.rows + cy
-        fresh = np.unique(at[self.slot[at] == 0])
-        if len(fresh):
-            self.slot[fresh] = len(self.v) + np.arange(len(fresh))
-            self.v = np.concatenate([self.v, np.zeros((len(fresh), self.d))])
-        slot = self.slot[at]
+        self._open(np.unique(at[self._slots(at) == 0]))
+        slot = self._slots(at)
         order = np.argsort(slot, kind="stable")
         place = np.arange(len(slot)) - np.searchsorted(slot[order], slot[order])
         for k in range(int(place.max(initial=-1)) + 1):  # the k-th row of each cell together
@@ -84,14 +103,25 @@ class GridMemory:
             s = slot[rows]
             self.v[s] = rate[rows] * state[rows] + (1 - rate[rows]) * self.v[s]
 
+    def _open(self, fresh: np.ndarray) -> None:
+        if not len(fresh):
+            return
+        place = len(self.v) + np.arange(len(fresh))
+        at = np.searchsorted(self.key, fresh)
+        self.key, self.place = np.insert(self.key, at, fresh), np.insert(self.place, at, place)
+        self.v = np.concatenate([self.v, np.zeros((len(fresh), self.d))])
+        if self.table is not None:
+            self.table[fresh] = place
+
     def cells(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        at = np.flatnonzero(self.slot)
-        return at // self.rows, at % self.rows, self.v[self.slot[at]]
+        return self.key // self.rows, self.key % self.rows, self.v[self.place]
 
     @classmethod
     def of_cells(cls, cols, rows, cx, cy, v) -> GridMemory:
         m = cls(cols, rows, v.shape[1])
-        m.slot[cx * rows + cy] = 1 + np.arange(len(v))
+        at = cx * rows + cy
+        order = np.argsort(at, kind="stable")
+        m.key, m.place = at[order].astype(np.int64), 1 + order
         m.v = np.concatenate([np.zeros((1, v.shape[1])), v])
         return m
 
@@ -213,6 +243,13 @@ def _read(spec, par, memory, cx, cy, mid, step):
     return read
 
 
+def read_memory(spec: ModelSpec, par: dict, memory: GridMemory, cx, cy, mid) -> tuple[np.ndarray, np.ndarray]:
+    """One read of the memory: the attended blend of the window around each cell, and what the reader makes of it."""
+    step: dict = {}
+    out = _read(spec, par, memory, cx, cy, mid, step)
+    return step["both"][:, spec.d :], out
+
+
 def backward(spec: ModelSpec, par: dict, batch: Batch, trace: list, d_out: np.ndarray) -> dict[str, np.ndarray]:
     """Gradient of the parameters for a gradient of the embeddings; memory contents are constants."""
     grad = {k: np.zeros_like(v) for k, v in par.items()}

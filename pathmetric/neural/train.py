@@ -95,8 +95,8 @@ def _uniforms(seed: int, epoch: int, anchors: np.ndarray, n: int, kind: int) ->
     return ((x >> np.uint64(11)).astype(float) + 0.5) / float(1 << 53)
 
 
-def draw(s: np.ndarray, anchors: np.ndarray, spec: TrainSpec, epoch: int):
-    """Pairs of some anchors: ``a, j, sim, r, kind`` (kind 0 similar, 1 dissimilar)."""
+def draw(s: np.ndarray, anchors: np.ndarray, spec: TrainSpec, epoch: int, pair_weights: np.ndarray | None = None):
+    """Pairs of some anchors: ``a, j, sim, r, kind`` (kind 0 similar, 1 dissimilar); ``pair_weights`` (a matrix) replace the rank weights."""
     n = len(s)
     size = min(spec.draws, n - 1)
     parts = []
@@ -110,7 +110,7 @@ def draw(s: np.ndarray, anchors: np.ndarray, spec: TrainSpec, epoch: int):
         order = np.lexsort((j, -sim if kind == 0 else sim), axis=1)
         j, sim = np.take_along_axis(j, order, 1), np.take_along_axis(sim, order, 1)
         r = 1 / np.arange(1, size + 1) if spec.rank_weights == "reciprocal" and spec.loss == "ranked" else np.ones(size)
-        r = np.broadcast_to(r / r.sum(), j.shape)
+        r = np.broadcast_to(r / r.sum(), j.shape) if pair_weights is None else np.take_along_axis(pair_weights[anchors], j, 1)
         parts.append((np.repeat(anchors, size), j.ravel(), sim.ravel(), r.ravel(), np.full(j.size, kind)))
     return [np.concatenate(c) for c in zip(*parts)]
 
@@ -143,8 +143,11 @@ def hit_ratio(e: np.ndarray, dist: np.ndarray, k: int = 10) -> float:
     return float(np.mean([len(set(p) & set(q)) / k for p, q in zip(*top)]))
 
 
-def train(x, y, off, dist: np.ndarray, grid: GridSpec, spec: ModelSpec, how: TrainSpec, tune=None) -> Model:
-    """Fit on seeds ``(x, y, off)`` with distances ``dist``; ``tune`` (x, y, off, dist) stops early and picks the best epoch."""
+def train(x, y, off, dist: np.ndarray, grid: GridSpec, spec: ModelSpec, how: TrainSpec, tune=None, pair_weights: np.ndarray | None = None) -> Model:
+    """Fit on seeds ``(x, y, off)`` with distances ``dist``; ``tune`` (x, y, off, dist) stops early and picks the best epoch.
+
+    ``pair_weights`` is a matrix of free weights of the seeds' pairs: with ``loss='mse'`` the general weighted loss.
+    """
     s = similarity_matrix(dist, how.alpha, how.norm)
     model = new_model(spec, grid, x, y, how.seed)
     adam = Adam(model.par, how.rate)
@@ -155,7 +158,7 @@ def train(x, y, off, dist: np.ndarray, grid: GridSpec, spec: ModelSpec, how: Tra
             model.memory = GridMemory(grid.cols, grid.rows, spec.d)
         for at in range(0, len(s), how.batch):
             anchors = np.arange(at, min(at + how.batch, len(s)))
-            one, two, grad, pending = batch_gradient(model, x, y, off, draw(s, anchors, how, epoch), how)
+            one, two, grad, pending = batch_gradient(model, x, y, off, draw(s, anchors, how, epoch, pair_weights), how)
             for what in pending:
                 model.memory.write(*what)
             adam.step(model.par, grad)

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions.exprs import simplify_repeats
+from .components import Scratch
 from .pairs import exact_topk, with_distance
 
 
@@ -49,11 +50,27 @@ def curve_lsh(queries: DataFrame, corpus: DataFrame, k: int, which: str, sizes:
     """``qid, rank, path_id, dist``: by the finest colliding level, then by the distance of the snapped curves.
 
     For Fréchet and DTW.  ``dist`` is that of the curves snapped at the finest size.  A query with fewer than
-    ``k`` collisions gets a shorter list.
+    ``k`` collisions gets a shorter list.  Levels are asked from the finest on, and a query that has its ``k``
+    is not asked again: the coarse levels, where most paths share a hash, are met by few queries.
     """
     if which not in ("frechet", "dtw"):
         raise ValueError(f"curve hashing serves Fréchet and DTW, not {which}")
-    hits = curve_collisions(queries, corpus, sizes, shifts)
+    scratch = Scratch(queries.sparkSession)
+    stored = scratch.save(curve_hashes(corpus, sizes, shifts))
+    asked = scratch.save(curve_hashes(queries, sizes, shifts).withColumnRenamed("path_id", "qid"))
+    hits = None
+    for level in range(len(sizes)):
+        here = asked.filter(F.col("level") == level)
+        met = here.join(stored.filter(F.col("level") == level), ["level", "table", "hash"]).filter(F.col("qid") != F.col("path_id"))
+        met = met.select("qid", "path_id").distinct()
+        if hits is not None:
+            met = met.join(hits, ["qid", "path_id"], "left_anti")
+        met = met.withColumn("level", F.lit(level))
+        hits = scratch.save(met if hits is None else hits.unionByName(met))
+        done = scratch.save(hits.groupBy("qid").count().filter(F.col("count") >= k).select("qid"))
+        asked = scratch.save(asked.join(done, "qid", "left_anti"))
+        if asked.isEmpty():
+            break
     snap = lambda df, i, p: df.select(F.col("path_id").alias(i), snapped_curve("pts", sizes[0]).alias(p))
     rows = hits.join(snap(queries, "qid", "pts_a"), "qid").join(snap(corpus, "path_id", "pts_b"), "path_id")
     rows = with_distance(rows, which, out="dist")

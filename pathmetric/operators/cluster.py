@@ -7,7 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .components import Scratch, connected_components
+from .components import Scratch, connected_components, dense_numbers
 
 #: Neighbours (itself included) that make a path a core.
 MIN_POINTS = 10
@@ -32,8 +32,7 @@ def dbscan(ids: DataFrame, pairs: DataFrame, eps: float, min_pts: int = MIN_POIN
     border = both.join(member, F.col("j") == F.col("core")).groupBy("i").agg(F.min("root").alias("near_root"))
     out = ids.select("path_id").join(member, F.col("path_id") == F.col("core"), "left").join(border, F.col("path_id") == F.col("i"), "left")
     out = out.select("path_id", F.coalesce("root", "near_root").alias("root"), F.col("core").isNotNull().alias("core"))
-    roots = member.select("root").distinct()
-    number = roots.join(roots.select(F.col("root").alias("r")), F.col("r") < F.col("root"), "left").groupBy("root").agg(F.count("r").alias("cluster"))
+    number = dense_numbers(member.select("root").distinct(), ["root"], "cluster", scratch)
     return out.join(number, "root", "left").select("path_id", F.coalesce("cluster", F.lit(-1)).cast("long").alias("cluster"), "core")
 
 
@@ -49,6 +48,6 @@ def cluster_curve(ids: DataFrame, pairs: DataFrame, eps_list: Sequence[float], m
 
 
 def matched_eps(exact: DataFrame, other: DataFrame, eps: float) -> float:
-    """The other scale's ``eps`` that holds the same share of pairs."""
+    """The other scale's ``eps`` that holds the same share of pairs, to one pair in 100,000 (a mergeable sketch)."""
     share = exact.agg(F.avg((F.col("d") <= eps).cast("double"))).first()[0] or 0.0
-    return float(other.selectExpr(f"percentile(d, {share})").first()[0])
+    return float(other.agg(F.percentile_approx("d", share, 100_000)).first()[0])

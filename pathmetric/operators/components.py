@@ -7,16 +7,19 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 
 def shared_folder(spark: SparkSession) -> str:
     """Folder that driver and executors share: the session's checkpoint folder.
 
-    Only where the session names none (tests, single machine) a temporary one is set.
+    Only where the session names none and everything runs on this machine (tests) a temporary one is set.
     """
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
         named = spark.conf.get("spark.checkpoint.dir", None)
+        if not named and not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="pathmetric-"))
     return sc.getCheckpointDir()
 
@@ -45,6 +48,18 @@ class Scratch:
             path.getFileSystem(conf).delete(path, True)
 
 
+def dense_numbers(df: DataFrame, by: list[str], name: str, scratch: Scratch) -> DataFrame:
+    """``df`` plus ``name``: 0, 1, 2, … in the order of ``by`` (columns that tell rows apart).
+
+    Ranges are numbered apart and moved by the rows before them, so no task sees all rows.
+    """
+    ranged = scratch.save(df.repartitionByRange(*by).withColumn("__part", F.spark_partition_id()))
+    sizes = ranged.groupBy("__part").agg(F.count("*").alias("__n"))  # one row a range
+    before = sizes.select("__part", (F.sum("__n").over(Window.orderBy("__part")) - F.col("__n")).alias("__before"))
+    at = F.row_number().over(Window.partitionBy("__part").orderBy(*by)) - 1
+    return ranged.withColumn("__at", at).join(F.broadcast(before), "__part").withColumn(name, F.col("__at") + F.col("__before")).drop("__part", "__at", "__before")
+
+
 #: Edge tables of at most so many rows (half a megabyte) are settled in one task instead of by rounds of joins.
 LOCAL_EDGES = 32_768
 

@@ -8,8 +8,8 @@ from pyspark.sql import functions as F
 from ..functions.exprs import path_box
 from .grid import GridSpec, packed_cell, to_cells
 
-#: A box over more tiles than this is kept under its coarse tile alone.
-MOST_TILES = 256
+#: Boxes aimed at in a leaf of the packed tree, and most slices of the plane (slices squared bound the leaves).
+LEAF_BOXES, MOST_SLICES = 64, 512
 
 
 def build_boxes(paths: DataFrame, tile: float, partitions: int | None = None) -> DataFrame:
@@ -58,6 +58,39 @@ def box_candidates(queries: DataFrame, boxes: DataFrame, reach: float = 0.0, til
     return q.join(c, ["ux", "uy"]).filter(meet & corner & (F.col("qid") != F.col("path_id"))).select("qid", "path_id")
 
 
+def pack_tree(boxes: DataFrame, leaf: int = LEAF_BOXES) -> tuple[DataFrame, DataFrame]:
+    """``nodes`` and ``leaves`` of a packed tree of boxes: the plane is cut in slices of like many centres, each slice in leaves.
+
+    ``nodes``: ``node, xmin, xmax, ymin, ymax`` of the leaves' boxes together; ``leaves``: the boxes with their
+    ``node``, ordered by it.  Cuts come from mergeable quantile sketches; they decide speed, not answers.
+    """
+    box = boxes.select("path_id", "xmin", "xmax", "ymin", "ymax")
+    box = box.withColumn("mx", (F.col("xmin") + F.col("xmax")) / 2).withColumn("my", (F.col("ymin") + F.col("ymax")) / 2)
+    slices = int(min(MOST_SLICES, max(1, round((boxes.count() / leaf) ** 0.5))))
+    shares = F.array(*[F.lit((k + 1) / slices) for k in range(slices)])
+    cuts = lambda c: F.percentile_approx(c, shares, 1000)
+    place = lambda c, at: F.size(F.filter(c, lambda cut: cut < F.col(at)))
+    box = box.crossJoin(F.broadcast(box.agg(cuts("mx").alias("xcuts")))).withColumn("slice", place("xcuts", "mx")).drop("xcuts")  # one row
+    rows = box.groupBy("slice").agg(cuts("my").alias("ycuts"))  # one row a slice
+    box = box.join(F.broadcast(rows), "slice").withColumn("node", F.col("slice") * (slices + 1) + place("ycuts", "my"))
+    leaves = box.select("node", "path_id", "xmin", "xmax", "ymin", "ymax").repartitionByRange("node").sortWithinPartitions("node")
+    least, most = (lambda c: F.min(c).alias(c)), (lambda c: F.max(c).alias(c))
+    nodes = leaves.groupBy("node").agg(least("xmin"), most("xmax"), least("ymin"), most("ymax"))
+    return nodes, leaves
+
+
+def tree_candidates(queries: DataFrame, tree: tuple[DataFrame, DataFrame], reach: float = 0.0) -> DataFrame:
+    """``qid, path_id`` as ``box_candidates``, down a packed tree: queries meet nodes, then the boxes of the nodes they meet."""
+    nodes, leaves = tree
+    inner = nodes.withColumn("path_id", F.concat(F.lit("node "), F.col("node").cast("string")))
+    met = box_candidates(queries, inner, reach).select("qid", F.substring("path_id", 6, 20).cast("long").alias("node"))
+    q = queries.select(F.col("path_id").alias("qid"), *[F.col(c).alias("q" + c) for c in ("xmin", "xmax", "ymin", "ymax")])
+    rows = met.join(q, "qid").join(leaves.withColumn("node", F.col("node").cast("long")), "node")
+    r = F.lit(float(reach))
+    meet = (F.col("xmin") <= F.col("qxmax") + r) & (F.col("xmax") >= F.col("qxmin") - r) & (F.col("ymin") <= F.col("qymax") + r) & (F.col("ymax") >= F.col("qymin") - r)
+    return rows.filter(meet & (F.col("qid") != F.col("path_id"))).select("qid", "path_id")
+
+
 def build_postings(paths: DataFrame, grid: GridSpec) -> DataFrame:
     """``cell, path_id``: each cell of a path once."""
     cells = F.array_distinct(F.transform("cells", packed_cell))

@@ -19,8 +19,15 @@ _SHARD = pa.schema([("a", pa.int32()), ("near", pa.float64()), ("far", pa.float6
 _MODEL_ROWS = "spec_id string, header string, name string, shape array<int>, data array<double>"
 
 
+#: Bytes of a pool's paths and distances that are gathered and broadcast (the matrix of 8,000 seeds takes half of it).
+POOL_BYTES = 1 << 30
+
+
 def _pool(seeds: DataFrame, d: DataFrame, id_col: str = "seed_idx"):
-    """Seed paths and their distance matrix as arrays: bounded by the pool, which sampling keeps small."""
+    """Seed paths and their distance matrix as arrays; a pool beyond ``POOL_BYTES`` is refused."""
+    size = seeds.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.size("pts")), F.lit(0)).alias("p")).first()
+    if 8 * size["n"] ** 2 + 16 * size["p"] > POOL_BYTES:
+        raise ValueError(f"{size['n']} seeds are too many for one pool: draw fewer, or train shards of them")
     table = seeds.select(id_col, "pts").toArrow().sort_by(id_col)
     ids = table.column(id_col).to_numpy()
     p = Paths.from_arrow(table.column("pts"))

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .components import Scratch
+from .components import Scratch, dense_numbers
 from .grid import GridSpec, to_cells
 from .split import draw_key
 
@@ -53,8 +53,7 @@ def walk_nodes(nodes: DataFrame, edges: DataFrame, count: int, hops: int, salt:
     spark = nodes.sparkSession
     scratch = Scratch(spark)
     around = edges.groupBy("src").agg(F.array_sort(F.collect_set("dst")).alias("out"))
-    order = Window.orderBy("node")
-    numbered = scratch.save(nodes.withColumn("at", F.row_number().over(order) - 1).select("node", "at"))
+    numbered = scratch.save(dense_numbers(nodes.select("node"), ["node"], "at", scratch))
     around = scratch.save(around)
     total = numbered.count()
     walkers = spark.range(count).select(F.col("id").alias("walker"))

@@ -84,6 +84,23 @@ def pair_matrix(paths: DataFrame, which: str | Measure, half: bool = True, id_co
     return d.unionByName(d.select(F.col("j").alias("i"), F.col("i").alias("j"), "d")).unionByName(self_pairs)
 
 
+def pair_rows(paths: DataFrame, block: int = 4 * BLOCK_PATHS) -> DataFrame:
+    """``i, j, pts_a, pts_b`` for all pairs ``i < j`` of a pool, as an equi-join on pairs of blocks; refuses more than ``PAIR_BUDGET`` pairs."""
+    n = paths.count()
+    if n * (n - 1) // 2 > PAIR_BUDGET:
+        raise ValueError(f"{n} paths have more pairs than may be written out")
+    blocks = max(1, -(-n // block))
+    own = F.pmod(F.xxhash64("path_id"), F.lit(blocks)).cast("int")
+    dealt = paths.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    dealt = dealt.select("path_id", "pts", F.least("own", "other").alias("one"), F.greatest("own", "other").alias("two"))
+    side = lambda i, p: dealt.select(F.col("path_id").alias(i), F.col("pts").alias(p), "one", "two")
+    # Two paths of one block meet where the block meets itself, others where their blocks meet: once in all.
+    home = lambda i: F.pmod(F.xxhash64(i), F.lit(blocks)).cast("int")
+    met = side("i", "pts_a").join(side("j", "pts_b"), ["one", "two"]).filter(F.col("i") < F.col("j"))
+    here = (F.least(home("i"), home("j")) == F.col("one")) & (F.greatest(home("i"), home("j")) == F.col("two"))
+    return met.filter(here).select("i", "j", "pts_a", "pts_b")
+
+
 def ranked(rows: DataFrame, k: int, id_col: str = "path_id") -> DataFrame:
     """``qid, rank, path_id, dist``: the ``k`` nearest of each query, ties by id."""
     w = Window.partitionBy("qid").orderBy("dist", id_col)
@@ -102,12 +119,12 @@ def collect_paths(queries: DataFrame, most_bytes: int = BROADCAST_BYTES):
     return ids[order], Paths.from_arrow(table.column("pts").take(pa.array(order)))
 
 
-def exact_topk(queries: DataFrame, corpus: DataFrame, k: int, which: str | Measure, prune: bool = False, skip_self: bool = True, **options) -> DataFrame:
+def exact_topk(queries: DataFrame, corpus: DataFrame, k: int, which: str | Measure, prune: bool = True, skip_self: bool = True, **options) -> DataFrame:
     """``qid, rank, path_id, dist``: the true ``k`` nearest paths.
 
     The queries (size-checked) are broadcast, the corpus is scanned once, each task hands on its best
-    ``k`` a query.  ``prune=True`` gives the same answer: pairs are measured in the order of their
-    lower bounds, until a bound passes the k-th best.
+    ``k`` a query.  Pairs are measured in the order of their lower bounds, until a bound passes the k-th best;
+    ``prune=False`` measures all of them (brute force) and gives the same answer.
     """
     m = measure(which, **options)
     ids, paths = collect_paths(queries)

@@ -8,6 +8,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from .components import Scratch, dense_numbers
+
 
 def hit_ratio(truth: DataFrame, answer: DataFrame, k: int) -> DataFrame:
     """``metric, k, value``: mean overlap of the two top-k lists, over k."""
@@ -51,11 +53,15 @@ def topk_quality(truth: DataFrame, answer: DataFrame, exact: DataFrame, ks: Sequ
 
 
 def model_error(pairs: DataFrame, deciles: int = 10) -> DataFrame:
-    """``decile, n, mean_error, max_error`` of |g - s| over ``pairs(g, s)``, by decile of ``s``."""
-    w = Window.orderBy("s", "g")
+    """``decile, n, mean_error, max_error`` of |g - s| over ``pairs(g, s)``, by decile of ``s`` (the first ones take what is left over)."""
+    numbered = dense_numbers(pairs, ["s", "g"], "at", Scratch(pairs.sparkSession))
+    n = numbered.count()
+    size, more = divmod(n, deciles)
+    at, cut = F.col("at"), more * (size + 1)
+    decile = F.when(at < cut, F.floor(at / (size + 1))).otherwise(more + F.floor((at - cut) / max(1, size)))
     e = F.abs(F.col("g") - F.col("s"))
     return (
-        pairs.withColumn("decile", F.ntile(deciles).over(w))
+        numbered.withColumn("decile", (decile + 1).cast("int"))
         .groupBy("decile")
         .agg(F.count("*").alias("n"), F.avg(e).alias("mean_error"), F.max(e).alias("max_error"))
     )
@@ -77,7 +83,6 @@ def cluster_scores(truth: DataFrame, pred: DataFrame, noise: str = "own_label")
         F.sum("n").over(Window.partitionBy("t")).alias("nt"),
         F.sum("n").over(Window.partitionBy("p")).alias("np"),
     )
-    xlog = lambda c: c * F.log(c)
     pairs = lambda c: c * (c - 1) / 2.0
     n, nt, np_ = (F.col(c).cast("double") for c in ("n", "nt", "np"))
     s = table.agg(
@@ -97,7 +102,6 @@ def cluster_scores(truth: DataFrame, pred: DataFrame, noise: str = "own_label")
     chance = F.col("in_t") * F.col("in_p") / F.greatest(pairs(F.col("n")), F.lit(1.0))
     most = (F.col("in_t") + F.col("in_p")) / 2
     ari = F.when(F.abs(most - chance) < tiny, F.lit(1.0)).otherwise((F.col("both") - chance) / (most - chance))
-    del xlog
     out = s.select(hom.alias("homogeneity"), com.alias("completeness"), ari.alias("ari"))
     v = F.when(F.col("homogeneity") + F.col("completeness") < tiny, F.lit(0.0)).otherwise(
         2 * F.col("homogeneity") * F.col("completeness") / (F.col("homogeneity") + F.col("completeness"))

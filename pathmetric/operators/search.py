@@ -78,6 +78,28 @@ def topk(queries: DataFrame, emb: DataFrame, k: int, candidates: DataFrame | Non
     return ranked(rows, k)
 
 
+def similarity_rows(queries: DataFrame, emb: DataFrame, most_bytes: int = BROADCAST_BYTES) -> DataFrame:
+    """``qid, path_id, sim``: similarity of each query's embedding to all others.  Queries (size-checked) are broadcast and meet blocks of rows."""
+    n, width = queries.count(), len((queries.select("emb").first() or [[]])[0])
+    if n * (8 * width + 64) > most_bytes:
+        raise ValueError("too many queries to broadcast: ask in blocks")
+    table = queries.select("path_id", "emb").toArrow()
+    shared = emb.sparkSession.sparkContext.broadcast((np.array(table.column("path_id").to_pylist(), object), _matrix(table.column("emb"))))
+
+    def compared(batches):
+        ids, q = shared.value
+        for b in batches:
+            step = max(1, (1 << 22) // max(1, q.size))
+            for at in range(0, b.num_rows, step):
+                part = b.slice(at, step)
+                e, names = _matrix(part.column("emb")), np.array(part.column("path_id").to_pylist(), object)
+                d = np.sqrt(((q[:, None] - e[None]) ** 2).sum(2))
+                i, j = np.nonzero(ids[:, None] != names)
+                yield pa.RecordBatch.from_arrays([pa.array(ids[i].tolist(), pa.string()), pa.array(names[j].tolist(), pa.string()), pa.array(np.exp(-d[i, j]))], ["qid", "path_id", "sim"])
+
+    return emb.select("path_id", "emb").mapInArrow(compared, "qid string, path_id string, sim double")
+
+
 def rerank(answer: DataFrame, paths: DataFrame, k: int, which: str | Measure, **options) -> DataFrame:
     """The ``k`` nearest by the exact measure among the rows of an answer: only those paths are fetched."""
     d = distance(paths, answer.select(F.col("qid").alias("i"), F.col("path_id").alias("j")), which, **options)

@@ -64,6 +64,23 @@ def draw_pairs(s: DataFrame, n: int, epoch: int = 0, salt: str = "draw", sampler
     return near.unionByName(one("dissimilar", rest))
 
 
+def rank_weights(spark, n: int) -> DataFrame:
+    """``l, r``: weights of ranks 1 to ``n``, reciprocal and normalised."""
+    l = F.col("id").cast("int")  # noqa: E741
+    total = sum(1 / k for k in range(1, n + 1))
+    return spark.range(1, n + 1).select(l.alias("l"), (1 / F.col("id") / F.lit(total)).alias("r"))
+
+
+def weighted_mse(pairs: DataFrame, emb: DataFrame) -> DataFrame:
+    """``pairs, loss``: sum of weight times (similarity of embeddings less ``s``) squared over ``pairs(i, j, s, weight)``, weights free."""
+    from ..functions.exprs import vec_sim
+
+    side = lambda c: emb.select(F.col("idx").alias(c), F.col("emb").alias("e" + c))
+    gap = vec_sim("ei", "ej") - F.col("s")
+    rows = pairs.join(side("i"), "i").join(side("j"), "j").withColumn("gap", gap)
+    return rows.agg(F.count("*").alias("pairs"), F.sum(F.col("weight") * F.col("gap") * F.col("gap")).alias("loss"))
+
+
 def sampling_entropy(s: DataFrame) -> DataFrame:
     """``i, h_similar, h_dissimilar``: entropies (nats) of both sampling distributions of an anchor."""
     row = Window.partitionBy("i")

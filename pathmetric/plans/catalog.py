@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from ..functions.exprs import path_length, resample, vec_l2, vec_sim
+from ..functions.exprs import path_length, resample
 from ..neural.core import GridMemory, ModelSpec, TrainSpec
 from ..neural.train import Model
 from ..operators.approx import curve_collisions, snapped_hausdorff
@@ -18,9 +18,9 @@ from ..operators.grid import GridSpec, fit_grid
 from ..operators.index import box_candidates, build_boxes, build_postings, cell_candidates, involved
 from ..operators.learn import embed, fit
 from ..operators.network import cell_network, simulate_paths, walk_nodes
-from ..operators.pairs import exact_topk, pair_matrix, with_distance
+from ..operators.pairs import exact_topk, pair_matrix, pair_rows, with_distance
 from ..operators.quality import cluster_scores, topk_quality
-from ..operators.search import embed_and_search, rerank, topk, topk_rerank
+from ..operators.search import embed_and_search, rerank, similarity_rows, topk, topk_rerank
 from ..operators.seeds import default_alpha, draw_pairs, loss_terms, sampling_entropy, seed_similarity
 from ..operators.split import draw_seeds, split
 from ..sources.tables import load
@@ -124,21 +124,18 @@ def _measure_queries(name: str):
         corpus, queries = _parts(spark, sf_dir)
         return exact_topk(queries, corpus, 10, name).withColumn("dist", F.round("dist", 5))
 
-    def pruned(spark, sf_dir):
+    def brute_force(spark, sf_dir):
         corpus, queries = _parts(spark, sf_dir)
-        return exact_topk(queries, corpus, 10, name, prune=True).withColumn("dist", F.round("dist", 5))
+        return exact_topk(queries, corpus, 10, name, prune=False).withColumn("dist", F.round("dist", 5))
 
     def in_sql(spark, sf_dir):
-        s = _seeds(spark, sf_dir)
-        a = s.select(F.col("path_id").alias("i"), F.col("pts").alias("pts_a"))
-        b = s.select(F.col("path_id").alias("j"), F.col("pts").alias("pts_b"))
-        pairs = a.join(F.broadcast(b), F.col("i") < F.col("j"))  # seeds: a sample of bounded size
-        return with_distance(pairs, name, engine="sql").select("i", "j", F.round("d", 5).alias("d"))
+        return with_distance(pair_rows(_seeds(spark, sf_dir)), name, engine="sql").select("i", "j", F.round("d", 5).alias("d"))
 
     QUERIES[f"seed_distances_{name}"] = seed_distances
     QUERIES[f"exact_topk_{name}"] = exact
+    QUERIES[f"brute_force_topk_{name}"] = brute_force
     if name in ("frechet", "dtw"):
-        QUERIES[f"exact_topk_pruned_{name}"] = pruned
+        QUERIES[f"exact_topk_pruned_{name}"] = exact
         QUERIES[f"seed_distances_{name}_sql_engine"] = in_sql
 
 
@@ -239,9 +236,9 @@ def embedding_topk(spark, sf_dir):
 @query
 def embedding_similarity(spark, sf_dir):
     e = load(spark, sf_dir, "embeddings", "vec_id", "embedding")
-    a = e.filter("vec_id % 20 = 0").select(F.col("vec_id").alias("i"), F.col("embedding").alias("a"))
-    b = e.select(F.col("vec_id").alias("j"), F.col("embedding").alias("b"))
-    return a.join(b, F.col("i") != F.col("j")).select("i", "j", F.round(vec_sim("a", "b"), 6).alias("g"))
+    e = e.select(F.col("vec_id").cast("string").alias("path_id"), F.col("embedding").alias("emb"))
+    g = similarity_rows(e.filter("path_id % 20 = 0"), e)
+    return g.select(F.col("qid").cast("long").alias("i"), F.col("path_id").cast("long").alias("j"), F.round("sim", 6).alias("g"))
 
 
 # Search
@@ -256,11 +253,7 @@ def shape_embedding(paths: DataFrame) -> DataFrame:
 def _shape_answer(spark, sf_dir, k: int = 50):
     corpus, queries = _parts(spark, sf_dir)
     e = shape_embedding(corpus)
-    q = shape_embedding(queries).select(F.col("path_id").alias("qid"), F.col("emb").alias("eq"))
-    near = q.join(e, F.col("qid") != F.col("path_id")).select("qid", "path_id", F.round(vec_l2("eq", "emb"), 6).alias("dist"))
-    w = Window.partitionBy("qid").orderBy("dist", "path_id")
-    answer = near.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k).select("qid", F.col("rank").cast("long"), "path_id", "dist")
-    return corpus, queries, answer
+    return corpus, queries, topk(shape_embedding(queries), e, k)
 
 
 @query
@@ -416,7 +409,12 @@ def session_paths_summary(spark, sf_dir):
 # Learned search (no SQL form)
 
 
-def _learned(spark, sf_dir, spec: ModelSpec, how: TrainSpec, which: str = "frechet", most: int = 100):
+#: Seeds that the registered learned queries train on at most, whatever the scale (the experiments draw more).
+LEARNED_SEEDS = 100
+
+
+def _learned(spark, sf_dir, spec: ModelSpec, how: TrainSpec, which: str = "frechet", most: int = LEARNED_SEEDS):
+    """Whole corpus and a model trained on at most ``most`` seeds of its seed part: the pool is bounded, the search is not."""
     corpus = split(_kept(spark, sf_dir))
     seeds = Scratch(spark).save(draw_seeds(corpus.filter("part = 'seed'"), most))
     d = pair_matrix(seeds, which, id_col="seed_idx")
@@ -473,3 +471,5 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES["learned_topk_rerank"] = flagship
+
+from . import fixed  # noqa: E402, F401  (registers its queries here)

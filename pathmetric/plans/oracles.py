@@ -57,7 +57,7 @@ vector_paths as (
     "text_walks": """tw as (
   select path_id, i, length(w) - 5 as dx, 2 * (length(w) - length(replace(w, 'e', ''))) - 1 as dy from (
     select doc_id::varchar as path_id, unnest(ws) as w, unnest(range(len(ws))) as i from (
-      select doc_id, list_filter(regexp_split_to_array(text, '[ \\t\\n\\r\\f]+'), lambda w: w <> '')[1:400] as ws from documents))),
+      select doc_id, list_filter(regexp_split_to_array(text, '[ \\t\\n\\r\\f]+'), lambda w: w <> '') as ws from documents))),
 text_walks as (
   select path_id, count(*) as n, list(struct_pack(x := x::double, y := y::double) order by i) as pts from (
     select path_id, i, sum(dx) over w as x, sum(dy) over w as y from tw window w as (partition by path_id order by i)) group by path_id)""",
@@ -151,7 +151,7 @@ emb as (
     (pts[s.lo + 1].x + s.f * (pts[least(s.lo + 2, len(pts))].x - pts[s.lo + 1].x)) / 1000,
     (pts[s.lo + 1].y + s.f * (pts[least(s.lo + 2, len(pts))].y - pts[s.lo + 1].y)) / 1000])) as e from shape),
 near as (
-  select a.path_id as i, b.path_id as j, round(sqrt(list_sum(list_transform(range(1, 9), lambda t: (a.e[t]::float::double - b.e[t]::float::double) * (a.e[t]::float::double - b.e[t]::float::double)))), 6) as d
+  select a.path_id as i, b.path_id as j, sqrt(list_sum(list_transform(range(1, 9), lambda t: (a.e[t]::float::double - b.e[t]::float::double) * (a.e[t]::float::double - b.e[t]::float::double)))) as d
   from emb a join emb b on a.path_id <> b.path_id where a.part = 'tune')"""
 
 SQL: dict[str, str] = {}
@@ -265,7 +265,7 @@ with p as (
 select * from (select i::varchar as qid, row_number() over (partition by i order by d, j::varchar) as rank, j::varchar as path_id, round(d, 6) as dist from p) where rank <= 10"""
 SQL["embedding_similarity"] = """
 select a.vec_id as i, b.vec_id as j, round(exp(-sqrt(list_sum(list_transform(range(1, len(a.embedding) + 1), lambda t: (a.embedding[t]::double - b.embedding[t]::double) * (a.embedding[t]::double - b.embedding[t]::double))))), 6) as g
-from embeddings a join embeddings b on a.vec_id < b.vec_id where a.vec_id % 20 = 0"""
+from embeddings a join embeddings b on a.vec_id <> b.vec_id where a.vec_id % 20 = 0"""
 
 _SEARCH = f"{_VIEW['weekly']}, {_part('weekly')}, {_SHAPE}, {_ranked('near', 'answer', 50)}"
 _RERANK = f"""{_SEARCH},
@@ -393,3 +393,5 @@ SQL["session_paths_summary"] = f"""with {_STEPS},
 g as (select *, case when ts - lag(ts) over (partition by user_id order by ts, event_id) < interval 12 hours then 0 else 1 end as new from ev),
 s as (select *, sum(new) over (partition by user_id order by ts, event_id) as k from g)
 select user_id::varchar || '|' || strftime(min(ts), '%Y%m%d%H%M%S') as path_id, count(*)::integer as n, sum(dx)::double as x_last, sum(dy)::double as y_last from s group by user_id, k"""
+
+from . import fixed_sql  # noqa: E402, F401  (adds its queries here)

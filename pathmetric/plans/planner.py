@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..operators.grid import GridSpec
 from ..operators.index import box_candidates, build_boxes, build_postings, cell_candidates
-from ..operators.pairs import BROADCAST_BYTES, distance, exact_topk, ranked
+from ..operators.pairs import BROADCAST_BYTES, exact_topk
 
 #: A filter that keeps more than this share of the corpus is not worth its joins.
 WORTHWHILE_SHARE = 0.8
@@ -30,12 +30,16 @@ def choose_topk(queries: DataFrame, corpus: DataFrame, which: str) -> Choice:
 
 
 def plan_topk(queries: DataFrame, corpus: DataFrame, k: int, which: str) -> DataFrame:
-    """The true ``k`` nearest by whichever exact plan fits."""
+    """The true ``k`` nearest by whichever exact plan fits: the corpus is scanned once for each block of queries."""
     if choose_topk(queries, corpus, which).plan == "pruned":
-        return exact_topk(queries, corpus, k, which, prune=True)
-    pairs = queries.select(F.col("path_id").alias("i")).join(corpus.select(F.col("path_id").alias("j")), F.col("i") != F.col("j"))
-    d = distance(corpus.unionByName(queries).dropDuplicates(["path_id"]), pairs, which)
-    return ranked(d.select(F.col("i").alias("qid"), F.col("j").alias("path_id"), F.col("d").alias("dist")), k)
+        return exact_topk(queries, corpus, k, which)
+    size = queries.agg(F.count("*").alias("q"), F.sum("n").alias("p")).first()
+    blocks = 2 * -(-(16 * size["p"] + 64 * size["q"]) // BROADCAST_BYTES)  # by a hash: twice as many as would just fit
+    out = None
+    for b in range(blocks):
+        part = exact_topk(queries.filter(F.pmod(F.xxhash64("path_id"), F.lit(blocks)) == b), corpus, k, which)
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 def estimate_share(queries: DataFrame, corpus: DataFrame, kind: str, size: float, grid: GridSpec | None = None, sample: int = 200) -> float:

@@ -106,7 +106,7 @@ def test_matrix_topk_and_pruning(spark):
     assert len(full) == 1600 and all(r.d == 0 for r in full if r.i == r.j)
     for which in MEASURES:
         q = p.filter("path_id < 'p10'")
-        plain = exact_topk(q, p, 5, which).orderBy("qid", "rank").collect()
+        plain = exact_topk(q, p, 5, which, prune=False).orderBy("qid", "rank").collect()
         assert plain == exact_topk(q, p, 5, which, prune=True).orderBy("qid", "rank").collect()
         best = sorted((slow(which, paths[0], paths[k]), f"p{k:02d}") for k in range(1, 40))[:5]
         assert [r.path_id for r in plain if r.qid == "p00"] == [n for _, n in best]
