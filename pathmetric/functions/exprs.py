@@ -51,9 +51,15 @@ def resample(pts, k: int) -> Column:
 
 
 def simplify_repeats(cells) -> Column:
-    """Neighbouring equal elements once."""
+    """Neighbouring equal elements once.
+
+    Each element meets the next one in a zip: a look-up of the array from inside the lambda would
+    evaluate the whole expression for every element.
+    """
     cells = _col(cells)
-    return F.filter(cells, lambda c, i: (i == 0) | (c != F.get(cells, i - 1)))
+    following = F.slice(cells, F.lit(2), F.size(cells))
+    marked = F.zip_with(cells, following, lambda c, d: F.struct(c.alias("c"), c.eqNullSafe(d).alias("again")))
+    return F.transform(F.filter(marked, lambda m: ~m["again"]), lambda m: m["c"])
 
 
 def endpoint_bound(a, b, kind: str = "max") -> Column:

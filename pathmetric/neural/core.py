@@ -27,7 +27,7 @@ class ModelSpec:
 
 @dataclass(frozen=True)
 class TrainSpec:
-    """Training parameters; ``loss`` is ranked or mse, ``sampler`` weighted or uniform."""
+    """Training parameters; ``loss`` is ranked or mse, ``sampler`` weighted or uniform; ``first``: only so many seeds of the pool."""
 
     draws: int = 10
     batch: int = 20
@@ -42,6 +42,7 @@ class TrainSpec:
     seed: int = 0
     memory_scope: str = "step"
     reset_each_epoch: bool = False
+    first: int | None = None
 
     def with_(self, **changes) -> TrainSpec:
         return replace(self, **changes)

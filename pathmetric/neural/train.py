@@ -148,6 +148,10 @@ def train(x, y, off, dist: np.ndarray, grid: GridSpec, spec: ModelSpec, how: Tra
 
     ``pair_weights`` is a matrix of free weights of the seeds' pairs: with ``loss='mse'`` the general weighted loss.
     """
+    if how.first is not None:
+        n = min(how.first, len(dist))
+        off, dist = off[: n + 1], dist[:n, :n]
+        x, y = x[: off[-1]], y[: off[-1]]
     s = similarity_matrix(dist, how.alpha, how.norm)
     model = new_model(spec, grid, x, y, how.seed)
     adam = Adam(model.par, how.rate)

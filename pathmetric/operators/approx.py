@@ -4,11 +4,14 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions.exprs import simplify_repeats
+from ..functions.kernels import Paths
 from .components import Scratch
 from .pairs import exact_topk, with_distance
 
@@ -24,19 +27,49 @@ def snapped_curve(pts, size: float, shift: tuple[float, float] = (0.0, 0.0)):
     return simplify_repeats(F.transform(pts, snap))
 
 
+_BASE = np.uint64(0x9E3779B97F4A7C15)
+
+
+def _scrambled(x: np.ndarray) -> np.ndarray:
+    """Bijective scrambling of 64-bit words (public finaliser constants)."""
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
+def _sequence_hashes(cells: np.ndarray, off: np.ndarray) -> np.ndarray:
+    """A 64-bit hash of each path's cells, repeats in a row once: a polynomial in the place among those kept."""
+    new = np.ones(len(cells), bool)
+    new[1:] = cells[1:] != cells[:-1]
+    new[off[:-1][np.diff(off) > 0]] = True
+    place = np.cumsum(new)
+    total = np.concatenate([[0], place])
+    place = place - 1 - np.repeat(total[off[:-1]], np.diff(off))
+    power = np.full(int(place.max(initial=0)) + 1, _BASE)
+    power[0] = 1
+    term = np.where(new, _scrambled(cells.view(np.uint64) + _BASE) * np.multiply.accumulate(power)[place], np.uint64(0))
+    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(term, dtype=np.uint64)])
+    return _scrambled(sums[off[1:]] - sums[off[:-1]] + (total[off[1:]] - total[off[:-1]]).astype(np.uint64)).view(np.int64)
+
+
 def curve_hashes(paths: DataFrame, sizes: Sequence[float], shifts: int = 4) -> DataFrame:
-    """``path_id, level, table, hash``: one hash of the snapped curve for each resolution and shift.
+    """``path_id, level, table, hash``: one 64-bit hash of the snapped curve's cells for each resolution and shift.
 
-    Shifts are fixed fractions of a cell, so every table is the same for queries and corpus.
+    Shifts are fixed fractions of a cell, so every table is the same for queries and corpus.  All points of
+    a batch are snapped at once.
     """
-    rows = []
-    for level, size in enumerate(sizes):
-        for t in range(shifts):
-            part = (t + 0.5) / shifts
-            curve = snapped_curve("pts", size, (size * part, size * ((part * 0.618) % 1)))
-            words = F.transform(curve, lambda p: F.concat_ws(",", F.round(p["x"] * 16).cast("long").cast("string"), F.round(p["y"] * 16).cast("long").cast("string")))
-            rows.append(F.struct(F.lit(level).alias("level"), F.lit(t).alias("table"), F.md5(F.array_join(words, ";")).alias("hash")))
-    return paths.select("path_id", F.explode(F.array(*rows)).alias("h")).select("path_id", "h.*")
+    tables = [(level, t, size, (t + 0.5) / shifts) for level, size in enumerate(sizes) for t in range(shifts)]
+
+    def hashed(batches):
+        for b in batches:
+            p = Paths.from_arrow(b.column("pts"))
+            for level, t, size, part in tables:
+                cx, cy = np.floor((p.x - size * part) / size), np.floor((p.y - size * ((part * 0.618) % 1)) / size)
+                h = _sequence_hashes(cx.astype(np.int64) * (1 << 32) + cy.astype(np.int64), p.off)
+                same = lambda v: pa.array(np.full(b.num_rows, v, np.int32))
+                yield pa.RecordBatch.from_arrays([b.column("path_id"), same(level), same(t), pa.array(h)], ["path_id", "level", "table", "hash"])
+
+    return paths.select("path_id", "pts").mapInArrow(hashed, "path_id string, level int, table int, hash long")
 
 
 def curve_collisions(queries: DataFrame, corpus: DataFrame, sizes: Sequence[float], shifts: int = 4) -> DataFrame:
@@ -46,31 +79,27 @@ def curve_collisions(queries: DataFrame, corpus: DataFrame, sizes: Sequence[floa
     return met.groupBy("qid", "path_id").agg(F.min("level").alias("level"))
 
 
-def curve_lsh(queries: DataFrame, corpus: DataFrame, k: int, which: str, sizes: Sequence[float], shifts: int = 4) -> DataFrame:
+def curve_lsh(queries: DataFrame, corpus: DataFrame, k: int, which: str, sizes: Sequence[float], shifts: int = 4, candidates: DataFrame | None = None) -> DataFrame:
     """``qid, rank, path_id, dist``: by the finest colliding level, then by the distance of the snapped curves.
 
     For Fréchet and DTW.  ``dist`` is that of the curves snapped at the finest size.  A query with fewer than
-    ``k`` collisions gets a shorter list.  Levels are asked from the finest on, and a query that has its ``k``
-    is not asked again: the coarse levels, where most paths share a hash, are met by few queries.
+    ``k`` collisions gets a shorter list.  Bucket sizes alone tell from which level on a query has its ``k``:
+    coarser levels, where most paths share a hash, are not met by it.  With ``candidates(qid, path_id)``
+    only those can collide, and are looked up one by one.
     """
     if which not in ("frechet", "dtw"):
         raise ValueError(f"curve hashing serves Fréchet and DTW, not {which}")
-    scratch = Scratch(queries.sparkSession)
+    scratch, place = Scratch(queries.sparkSession), ["level", "table", "hash"]
     stored = scratch.save(curve_hashes(corpus, sizes, shifts))
     asked = scratch.save(curve_hashes(queries, sizes, shifts).withColumnRenamed("path_id", "qid"))
-    hits = None
-    for level in range(len(sizes)):
-        here = asked.filter(F.col("level") == level)
-        met = here.join(stored.filter(F.col("level") == level), ["level", "table", "hash"]).filter(F.col("qid") != F.col("path_id"))
-        met = met.select("qid", "path_id").distinct()
-        if hits is not None:
-            met = met.join(hits, ["qid", "path_id"], "left_anti")
-        met = met.withColumn("level", F.lit(level))
-        hits = scratch.save(met if hits is None else hits.unionByName(met))
-        done = scratch.save(hits.groupBy("qid").count().filter(F.col("count") >= k).select("qid"))
-        asked = scratch.save(asked.join(done, "qid", "left_anti"))
-        if asked.isEmpty():
-            break
+    if candidates is None:
+        held = stored.join(asked.select(*place).distinct(), place, "left_semi").groupBy(*place).agg(F.count("*").alias("held"))
+        enough = asked.join(held.filter(F.col("held") > k), place).groupBy("qid").agg(F.min("level").alias("enough"))  # the query itself may be held
+        asked = asked.join(enough, "qid", "left").filter(F.coalesce(F.col("level") <= F.col("enough"), F.lit(True))).drop("enough")
+        met = asked.join(stored, place).filter(F.col("qid") != F.col("path_id"))
+    else:
+        met = candidates.select("qid", "path_id").join(asked, "qid").join(stored, ["path_id", *place])
+    hits = scratch.save(met.groupBy("qid", "path_id").agg(F.min("level").alias("level")))
     snap = lambda df, i, p: df.select(F.col("path_id").alias(i), snapped_curve("pts", sizes[0]).alias(p))
     rows = hits.join(snap(queries, "qid", "pts_a"), "qid").join(snap(corpus, "path_id", "pts_b"), "path_id")
     rows = with_distance(rows, which, out="dist")
@@ -89,10 +118,10 @@ def snapped_hausdorff(queries: DataFrame, corpus: DataFrame, k: int, size: float
     return exact_topk(snapped_paths(queries, size), snapped_paths(corpus, size), k, "hausdorff")
 
 
-def approximate(queries: DataFrame, corpus: DataFrame, k: int, which: str, size: float, levels: int = 6) -> DataFrame:
-    """The approximate baseline of a measure; ERP has none."""
+def approximate(queries: DataFrame, corpus: DataFrame, k: int, which: str, size: float, levels: int = 6, candidates: DataFrame | None = None) -> DataFrame:
+    """The approximate baseline of a measure; ERP has none.  ``candidates`` narrow the curve hashes' collisions."""
     if which == "hausdorff":
         return snapped_hausdorff(queries, corpus, k, size)
     if which in ("frechet", "dtw"):
-        return curve_lsh(queries, corpus, k, which, [size * 2**i for i in range(levels)])
+        return curve_lsh(queries, corpus, k, which, [size * 2**i for i in range(levels)], candidates=candidates)
     raise ValueError(f"no approximate algorithm for {which}")

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -25,14 +26,11 @@ def topk(queries: DataFrame, emb: DataFrame, k: int, candidates: DataFrame | Non
     """``qid, rank, path_id, dist``: nearest by Euclidean distance of embeddings.
 
     Queries (``path_id, emb``, size-checked) are broadcast; each task multiplies its blocks with them and
-    hands on its best ``k`` a query.  With ``candidates(qid, path_id)`` only those are compared, by joins.
+    hands on its best ``k`` a query.  With ``candidates(qid, path_id)`` only those are compared: an embedding travels
+    once, with the queries that ask for it.
     """
     if candidates is not None:
-        q = queries.select(F.col("path_id").alias("qid"), F.col("emb").alias("eq"))
-        rows = candidates.select("qid", "path_id").join(emb.select("path_id", "emb"), "path_id").join(q, "qid")
-        if skip_self:
-            rows = rows.filter(F.col("qid") != F.col("path_id"))
-        return ranked(rows.select("qid", "path_id", vec_l2("eq", "emb").alias("dist")), k)
+        return ranked(_among(queries, emb, k, candidates, skip_self, most_bytes), k)
     n = queries.count()
     width = len((queries.select("emb").first() or [[]])[0])
     if n * (8 * width + 64) > most_bytes:
@@ -78,6 +76,51 @@ def topk(queries: DataFrame, emb: DataFrame, k: int, candidates: DataFrame | Non
     return ranked(rows, k)
 
 
+def _among(queries: DataFrame, emb: DataFrame, k: int, candidates: DataFrame, skip_self: bool, most_bytes: int) -> DataFrame:
+    """``qid, path_id, dist`` of candidates: each task's ``k`` nearest of a query, ties of the last one included; all where the queries are too many to broadcast."""
+    n, width = queries.count(), len((queries.select("emb").first() or [[]])[0])
+    if n * (8 * width + 64) > most_bytes:
+        q = queries.select(F.col("path_id").alias("qid"), F.col("emb").alias("eq"))
+        rows = candidates.select("qid", "path_id").join(emb.select("path_id", "emb"), "path_id").join(q, "qid")
+        rows = rows.filter(F.col("qid") != F.col("path_id")) if skip_self else rows
+        return rows.select("qid", "path_id", vec_l2("eq", "emb").alias("dist"))
+    table = queries.select("path_id", "emb").toArrow()
+    shared = emb.sparkSession.sparkContext.broadcast((table.column("path_id").combine_chunks(), _matrix(table.column("emb"))))
+    asked = candidates.groupBy("path_id").agg(F.collect_list("qid").alias("qids"))  # at most the broadcast queries a row
+    rows = asked.join(emb.select("path_id", "emb"), "path_id").select("path_id", "emb", "qids")
+
+    def near(batches):
+        ids, q = shared.value
+        held = np.zeros(0, np.int64), np.zeros(0), np.zeros(0, object)
+        for b in batches:
+            if not b.num_rows:
+                continue
+            lists, names, e = b.column("qids"), np.array(b.column("path_id").to_pylist(), object), _matrix(b.column("emb"))
+            own = pc.index_in(b.column("path_id"), value_set=ids).fill_null(-1).to_numpy()
+            row = np.repeat(np.arange(b.num_rows), lists.value_lengths().to_numpy())
+            at = pc.index_in(lists.flatten(), value_set=ids).fill_null(-1).to_numpy()
+            good = (at >= 0) & ~(skip_self & (at == own[row]))
+            row, at = row[good], at[good]
+            for c in range(0, len(row), 1 << 16):
+                r, a = row[c : c + (1 << 16)], at[c : c + (1 << 16)]
+                d = np.sqrt(((q[a] - e[r]) ** 2).sum(1))
+                held = _best(k, *(np.concatenate(x) for x in zip(held, (a, d, names[r]))))
+        a, d, p = held
+        yield pa.RecordBatch.from_arrays([ids.take(pa.array(a)), pa.array(p.tolist(), pa.string()), pa.array(d)], ["qid", "path_id", "dist"])
+
+    return rows.mapInArrow(near, "qid string, path_id string, dist double")
+
+
+def _best(k: int, a: np.ndarray, d: np.ndarray, p: np.ndarray):
+    """The ``k`` nearest of each query and what ties with the last of them."""
+    order = np.lexsort((d, a))
+    a, d, p = a[order], d[order], p[order]
+    first = np.searchsorted(a, a)
+    last = np.minimum(first + k, np.searchsorted(a, a, "right")) - 1
+    keep = d <= d[last] if len(a) else np.zeros(0, bool)
+    return a[keep], d[keep], p[keep]
+
+
 def similarity_rows(queries: DataFrame, emb: DataFrame, most_bytes: int = BROADCAST_BYTES) -> DataFrame:
     """``qid, path_id, sim``: similarity of each query's embedding to all others.  Queries (size-checked) are broadcast and meet blocks of rows."""
     n, width = queries.count(), len((queries.select("emb").first() or [[]])[0])
