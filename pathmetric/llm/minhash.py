@@ -25,7 +25,7 @@ BINS = 256
 #: this only saves work: what it does not link is compared in full afterwards.
 DRAWN, TRIED = 8, 4
 #: Documents of one side of a verified block; pairs of a bucket looked at in one step.
-BLOCK_DOCS, STEP_PAIRS = 128, 1 << 19
+BLOCK_DOCS, STEP_PAIRS = 128, 1 << 16
 
 _TERM = mix(np.arange(11, 11 + WORDS, dtype=np.uint64)) | np.uint64(1)
 _N = COLLECTIONS * PER_COLLECTION

@@ -8,7 +8,7 @@ import numpy as np
 import pyarrow as pa
 
 #: Bytes and rows of text worked on at once; bounds the temporaries of every operator built on this module.
-SLICE_BYTES, SLICE_ROWS = 1 << 21, 1024
+SLICE_BYTES, SLICE_ROWS = 1 << 19, 1024
 
 _BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
 _INVERSE = np.uint64(pow(int(_BASE), -1, 1 << 64))
