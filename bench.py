@@ -36,11 +36,12 @@ def main() -> None:
         took[name] = round(time.time() - began, 3)
         print(name, took[name], file=sys.stderr, flush=True)
     parts = [
-        lambda: w.query_time(spark, sf_dir, sizes=(1000, 5000, 20_000), measures=("frechet",), variants=("full",), n_queries=20, approximate_upto=1000),
-        lambda: w.query_time(spark, sf_dir, sizes=(5000,), measures=("hausdorff", "erp", "dtw"), variants=("full",), n_queries=20, approximate_upto=0),
-        lambda: w.index_time(spark, sf_dir),
-        lambda: w.training_time(spark, sf_dir, epochs=2, seeds=200, variants=("full", "no_memory")),
+        lambda: w.query_time(spark, sf_dir, sizes=(1000, 5000, 20_000), measures=("frechet",), variants=("full", "no_memory"), approximate_upto=5000),
         lambda: w.all_pairs_cost(spark, sf_dir),
+        lambda: w.training_time(spark, sf_dir, epochs=3, seeds=200, variants=("full", "no_memory"), embed_paths=20_000),
+        lambda: w.query_time(spark, sf_dir, sizes=(5000,), measures=("hausdorff", "erp", "dtw"), variants=("full",), approximate_upto=0),
+        lambda: w.index_time(spark, sf_dir, sizes=(5000,)),
+        lambda: w.query_time(spark, sf_dir, sizes=(200_000,), measures=("frechet",), variants=("full",), approximate_upto=0),
     ]
     more, deadline = [], time.time() + float(os.environ.get("BENCH_SECONDS", "150"))
     for part in parts:

@@ -35,7 +35,8 @@ def live_embeddings(events: DataFrame, model: Model, watermark: str = "10 minute
     The memory is frozen, so a user's state is the recurrent state, the position and the points the watermark
     has not passed: those wait and are consumed in the order of (ts, event_id).  Points behind the
     last one consumed are counted as late and never reordered silently (a timeout by event time would
-    drop them before they are counted, so waiting users are looked at again by processing time).
+    drop them before they are counted, so waiting users are looked at again by processing time).  While
+    anybody waits the stream goes on, under ``availableNow`` too: stop it when the sources are read.
     """
     shared = model
 

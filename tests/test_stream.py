@@ -1,3 +1,5 @@
+import time
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -42,9 +44,13 @@ def test_stream_equals_batch_and_counts_late_points(spark, sf, model, tmp_path):
             got[r.user_id] = r
 
     q = live_embeddings(stream_points(spark, src, ev.schema), model).writeStream.outputMode("update").foreachBatch(keep).option("checkpointLocation", str(tmp_path / "ck")).trigger(availableNow=True).start()
-    q.awaitTermination(180)
-    assert q.exception() is None
     want = {int(r.path_id): (r.n, np.array(r.emb)) for r in walks(spark, sf).join(embed(walks(spark, sf), model), "path_id").collect()}
+    done = lambda: got.keys() == want.keys() and got[user].late_points == 1 and all(got[u].n >= n for u, (n, _) in want.items())
+    end = time.time() + 180
+    while time.time() < end and q.isActive and not done():  # users with points ahead of the watermark wait on: the stream goes on
+        time.sleep(1)
+    assert q.exception() is None
+    q.stop()
     assert got.keys() == want.keys()
     for u, (n, e) in want.items():
         assert got[u].n in (n, n + 1)  # the first of the points far ahead may have been consumed too
