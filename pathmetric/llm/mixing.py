@@ -7,8 +7,8 @@ from pyspark.sql import functions as F
 
 from .common import Scratch
 
-#: Above this many sources the rates are shuffled to the documents instead of broadcast.
-BROADCAST_SOURCES = 100_000
+#: Above this many bytes the distributions' steps are shuffled to the documents instead of broadcast.
+BROADCAST_BYTES = 32 << 20
 
 
 def _log_factorial(k):
@@ -84,8 +84,10 @@ def mix_sources(
     scratch = Scratch(docs.sparkSession)
     rates = scratch.save(source_rates(docs, weights, source_col, total_rows))
     steps = rates.select(F.col("source").alias("__source"), F.when(F.col("rate") > 0, poisson_steps(F.col("rate"))).alias("__steps"))
-    if rates.count() <= BROADCAST_SOURCES:
-        steps = F.broadcast(steps)  # its rows were just counted
+    # A source carries some 20 roots of its rate and 36 doubles, and its name.
+    held = rates.agg(F.sum(8 * (20 * F.sqrt("rate") + 40) + F.coalesce(F.octet_length("source"), F.lit(0)) + 64)).first()[0] or 0
+    if held <= BROADCAST_BYTES:
+        steps = F.broadcast(steps)
     drawn = docs.join(steps, docs[source_col].eqNullSafe(steps["__source"])).withColumn("__u", uniform(seed, id_col))
     count = F.when(
         F.col("__steps").isNotNull(),
