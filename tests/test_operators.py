@@ -317,4 +317,4 @@ def test_topk_ties_go_to_the_smallest_ids(spark):
 
 def test_query_times_are_of_the_size_they_name(spark, sf):
     rows = query_time(spark, sf, sizes=(50, 1000), measures=("hausdorff",), n_queries=2, variants=("no_memory",), approximate_upto=0)
-    assert {what.split("/")[2] for _, what, _ in rows} == {"50"}  # the view has 200 paths
+    assert {what.split("/")[2] for _, what, _ in rows} == {"50", "1000_replicated"}  # the view has 200 paths: more are copies, counted and named so
