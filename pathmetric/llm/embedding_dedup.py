@@ -251,9 +251,10 @@ def _visited(placed: DataFrame, indexes: dict) -> DataFrame:
                 else:
                     index, plan = shared.value[dim]
                     x, pairs = unit_rows(part.column("vec")), []
-                    for k in range(0, len(x), 1024):
-                        cells = np.concatenate([home[k : k + 1024, None], index.traverse(x[k : k + 1024], plan.visits)], 1)
-                        wide = np.repeat(key[k : k + 1024], cells.shape[1], 0)
+                    step = max(1, STEP_SUMS // (2 * plan.visits))  # many visits: fewer vectors at once
+                    for k in range(0, len(x), step):
+                        cells = np.concatenate([home[k : k + step, None], index.traverse(x[k : k + step], plan.visits)], 1)
+                        wide = np.repeat(key[k : k + step], cells.shape[1], 0)
                         pairs.append(np.unique(np.concatenate([wide, cells.reshape(-1, 1)], 1), axis=0))
                     pairs = np.unique(np.concatenate(pairs), axis=0)
                 cols = [label.dictionary.take(pa.array(pairs[:, 0])), pa.array(np.full(len(pairs), dim, np.int32)), pa.array(pairs[:, 1]), pa.array(pairs[:, 2])]
