@@ -10,11 +10,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StructField, StructType
 
+from .common import Scratch
 from .textops import IS_WORD, bounds, mix, slices, word_hashes
 
-#: Buckets of the hashed feature space, and labelled rows that are learned from at most.
+#: Buckets of the hashed feature space; labelled ids that are learned from at most, and features of their rows (128 MB).
 FEATURE_BITS = 20
-TRAIN_ROWS = 12_000
+TRAIN_ROWS, TRAIN_FEATURES = 12_000, 1 << 25
 #: Share of the rows that FOLD_COUNT folds hold out: those of fold 0.
 FOLD_COUNT = 5
 
@@ -109,15 +110,23 @@ def fit_ftrl(
 
 
 def fit_toxicity(
-    docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, bits: int = FEATURE_BITS, folds: int = FOLD_COUNT
+    docs: DataFrame,
+    labels: DataFrame,
+    rows: int = TRAIN_ROWS,
+    bits: int = FEATURE_BITS,
+    folds: int = FOLD_COUNT,
+    most_features: int = TRAIN_FEATURES,
 ) -> ToxicityModel:
-    """Learn from at most ``rows`` labelled rows outside the held-out fold, chosen by a hash of the id.
+    """Learn from at most ``rows`` labelled ids outside the held-out fold, in the order of a hash of the id.
 
     Chosen ids (bounded by ``rows``) are broadcast; their features, not their texts, reach the driver.
+    Very long or oft-repeated texts end the sample sooner: it holds the first ids whose rows come to
+    at most ``most_features`` features together, each id with all its rows and whole texts.
     """
     known = labels.filter("doc_id is not null and toxic in (0, 1)").groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     known = known.filter(F.crc32(F.col("doc_id").cast("string")) % folds != 0)
-    chosen = known.orderBy(F.xxhash64(F.lit(5), "doc_id"), "doc_id").limit(rows)
+    order = [F.xxhash64(F.lit(5), "doc_id"), F.col("doc_id")]
+    chosen = known.orderBy(*order).limit(rows)
 
     def featured(batches):
         for b in batches:
@@ -130,7 +139,13 @@ def fit_toxicity(
                 )
 
     train = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
-    found = train.mapInArrow(featured, "doc_id long, toxic int, buckets array<int>").toArrow().sort_by("doc_id")
+    got = Scratch(docs.sparkSession).save(train.mapInArrow(featured, "doc_id long, toxic int, buckets array<int>"))
+    sizes = got.groupBy("doc_id").agg(F.sum(F.size("buckets")).alias("n")).orderBy(*order).toArrow()  # at most ``rows`` ids
+    held = int((np.cumsum(sizes.column("n").to_numpy()) <= most_features).sum())
+    if held < sizes.num_rows:
+        ids = docs.sparkSession.createDataFrame(sizes.select(["doc_id"]).slice(0, held))
+        got = got.join(F.broadcast(ids), "doc_id", "left_semi")
+    found = got.toArrow().sort_by("doc_id")
     lists = found.column("buckets").combine_chunks()
     values = lists.values.to_numpy(zero_copy_only=False)[lists.offsets[0].as_py() if len(lists) else 0 :]
     cuts = np.asarray(lists.offsets, np.int64) if len(lists) else np.zeros(1, np.int64)

@@ -107,6 +107,17 @@ def test_toxicity_edges(spark):
     assert kept.columns == d.columns and kept.count() <= d.count()
 
 
+def test_toxicity_features_are_bounded(spark):
+    d = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    lab = spark.read.parquet("/root/testdata/sf0.001/labels.parquet")
+    whole, roomy = fit_toxicity(d, lab), fit_toxicity(d, lab, most_features=10**9)
+    assert np.array_equal(whole.buckets, roomy.buckets) and np.array_equal(whole.weights, roomy.weights)
+    some = fit_toxicity(d, lab, most_features=5000)
+    assert some.bias and not (np.array_equal(whole.buckets, some.buckets) and whole.bias == some.bias)
+    none = fit_toxicity(d, lab, most_features=0)
+    assert not len(none.buckets) and none.bias == 0
+
+
 def test_ftrl_finds_the_signal():
     rng = np.random.default_rng(0)
     rows = []
