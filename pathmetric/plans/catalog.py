@@ -409,8 +409,11 @@ def session_paths_summary(spark, sf_dir):
 # Learned search (no SQL form)
 
 
-#: Seeds that the registered learned queries train on at most, whatever the scale (the experiments draw more).
-LEARNED_SEEDS = 100
+#: Seeds that the registered learned queries train on at most, whatever the scale (a pool is one matrix of distances), and
+#: simulated paths that take their place without real ones.
+LEARNED_SEEDS, SIMULATED_SEEDS = 2000, 200
+#: Width and scanned cells of the registered learned models.
+LEARNED_MODEL = ModelSpec(32, 1)
 
 
 def _learned(spark, sf_dir, spec: ModelSpec, how: TrainSpec, which: str = "frechet", most: int = LEARNED_SEEDS):
@@ -425,13 +428,13 @@ def _learned(spark, sf_dir, spec: ModelSpec, how: TrainSpec, which: str = "frech
 @query
 def memory_embedding(spark, sf_dir):
     """Embeddings of a model with memory, trained briefly on drawn seeds."""
-    corpus, model = _learned(spark, sf_dir, ModelSpec(8, 1), TrainSpec(epochs=2))
+    corpus, model = _learned(spark, sf_dir, LEARNED_MODEL, TrainSpec(epochs=2))
     return embed(corpus, model)
 
 
 @query
 def trained_topk_quality(spark, sf_dir):
-    corpus, model = _learned(spark, sf_dir, ModelSpec(8, 1), TrainSpec(epochs=5, alpha=None, norm="rowmax"))
+    corpus, model = _learned(spark, sf_dir, LEARNED_MODEL, TrainSpec(epochs=5, alpha=None, norm="rowmax"))
     e = Scratch(spark).save(embed(corpus, model))
     queries = corpus.filter("part = 'tune'")
     answer = topk(e.join(queries.select("path_id"), "path_id", "left_semi"), e, 50)
@@ -442,7 +445,7 @@ def trained_topk_quality(spark, sf_dir):
 @query
 def new_path_search(spark, sf_dir):
     """Paths the model never saw are embedded and searched."""
-    corpus, model = _learned(spark, sf_dir, ModelSpec(8, 1), TrainSpec(epochs=2))
+    corpus, model = _learned(spark, sf_dir, LEARNED_MODEL, TrainSpec(epochs=2))
     stored = corpus.filter("part <> 'tune'")
     return embed_and_search(corpus.filter("part = 'tune'"), model, embed(stored, model), 10)
 
@@ -454,8 +457,8 @@ def zero_shot_quality(spark, sf_dir):
     grid = fit_grid(corpus, CELL)
     nodes, edges = cell_network(corpus, grid)
     scratch = Scratch(spark)
-    seeds = scratch.save(draw_seeds(simulate_paths(nodes, edges, 100, 12, 50.0), 100))
-    model = fit(seeds, pair_matrix(seeds, "frechet", id_col="seed_idx"), grid, ModelSpec(8, 1), TrainSpec(epochs=5, norm="rowmax"))
+    seeds = scratch.save(draw_seeds(simulate_paths(nodes, edges, SIMULATED_SEEDS, 12, 50.0), SIMULATED_SEEDS))
+    model = fit(seeds, pair_matrix(seeds, "frechet", id_col="seed_idx"), grid, LEARNED_MODEL, TrainSpec(epochs=5, norm="rowmax"))
     e = scratch.save(embed(corpus, model))
     answer = topk(e.join(queries.select("path_id"), "path_id", "left_semi"), e, 50)
     truth = exact_topk(queries, corpus, 50, "frechet", prune=True)
@@ -464,7 +467,7 @@ def zero_shot_quality(spark, sf_dir):
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Seeds, a short training, embeddings, then the five nearest with exact re-ranking."""
-    corpus, model = _learned(spark, sf_dir, ModelSpec(8, 1), TrainSpec(epochs=3))
+    corpus, model = _learned(spark, sf_dir, LEARNED_MODEL, TrainSpec(epochs=3))
     e = embed(corpus, model)
     q = e.join(corpus.filter("part = 'tune'").select("path_id"), "path_id", "left_semi")
     return topk_rerank(q, e, corpus, 10, 5, "frechet")
