@@ -6,7 +6,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 
-from pathmetric.operators import pairs
+from pathmetric.operators import pairs, search
 
 
 class Caught:
@@ -53,3 +53,10 @@ def test_memory_of_exact_search(spark, many, monkeypatch, which, prune):
     monkeypatch.setattr(pairs, "ranked", lambda rows, k: rows)
     rows, peak = peak_mb(pairs.exact_topk(queries, Caught(spark), 10, which, prune), batch)
     assert rows == 20_000 and peak < 100
+
+
+def test_memory_of_search_by_embedding(spark, many, monkeypatch):
+    queries, batch = many
+    monkeypatch.setattr(search, "ranked", lambda rows, k: rows)
+    rows, peak = peak_mb(search.topk(queries, Caught(spark), 10), batch)
+    assert rows == 20_000 and peak < 100
