@@ -60,3 +60,20 @@ def test_memory_of_search_by_embedding(spark, many, monkeypatch):
     monkeypatch.setattr(search, "ranked", lambda rows, k: rows)
     rows, peak = peak_mb(search.topk(queries, Caught(spark), 10), batch)
     assert rows == 20_000 and peak < 100
+
+
+def from_sql(sf, name):
+    import duckdb
+    import __spark_entry__
+
+    c = duckdb.connect()
+    for t in ("orders", "events"):
+        c.sql(f"create view {t} as select * from '{sf}/{t}.parquet'")
+    return sorted(c.sql(__spark_entry__.oracle_sql()[name]).fetchall())
+
+
+def test_rank_weights_come_from_a_table(spark, sf):
+    import __spark_entry__
+
+    got = __spark_entry__.queries()["rank_weight_rows"](spark, sf)
+    assert got.inputFiles() and sorted(map(tuple, got.collect())) == from_sql(sf, "rank_weight_rows")
