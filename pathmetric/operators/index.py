@@ -2,14 +2,20 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.exprs import path_box
 from .grid import GridSpec, packed_cell, to_cells
+from .pairs import BROADCAST_BYTES
 
 #: Boxes aimed at in a leaf of the packed tree, and most slices of the plane (slices squared bound the leaves).
 LEAF_BOXES, MOST_SLICES = 64, 512
+#: Pairs of a query and a path that a task marks at once.
+FLAGS_AT_ONCE = 1 << 21
 
 
 def build_boxes(paths: DataFrame, tile: float, partitions: int | None = None) -> DataFrame:
@@ -98,13 +104,65 @@ def build_postings(paths: DataFrame, grid: GridSpec) -> DataFrame:
 
 
 def cell_candidates(queries: DataFrame, postings: DataFrame, grid: GridSpec, ring: int = 0) -> DataFrame:
-    """``qid, path_id``: paths that share a cell with a query, dilated by ``ring`` cells."""
-    step = F.array(*[F.lit(i) for i in range(-ring, ring + 1)])
-    near = F.flatten(
-        F.transform("cells", lambda c: F.flatten(F.transform(step, lambda i: F.transform(step, lambda j: packed_cell({"cx": c["cx"] + i, "cy": c["cy"] + j})))))
-    )
-    q = to_cells(queries, grid).select(F.col("path_id").alias("qid"), F.explode(F.array_distinct(near)).alias("cell"))
-    return q.join(postings, "cell").filter(F.col("qid") != F.col("path_id")).select("qid", "path_id").distinct()
+    """``qid, path_id``: paths that share a cell with a query, dilated by ``ring`` cells.
+
+    The queries' cells (size-checked) are broadcast; each path looks its own up, and a pair comes from
+    one task, once.  More queries than may be broadcast meet the postings in a join, and what they share is made distinct.
+    """
+    q = to_cells(queries, grid).select(F.col("path_id").alias("qid"), F.array_distinct(F.transform("cells", packed_cell)).alias("cells"))
+    size = q.agg(F.count("*").alias("q"), F.coalesce(F.sum(F.size("cells")), F.lit(0)).alias("c")).first()
+    if 16 * size["c"] + 64 * size["q"] > BROADCAST_BYTES:
+        return _joined_cells(q, postings, ring)
+    table = q.toArrow()
+    lists = table.column("cells").combine_chunks()
+    ids, number = np.unique(np.array(table.column("qid").to_pylist(), object), return_inverse=True)
+    cells, row = lists.flatten().to_numpy(zero_copy_only=False), np.repeat(number, lists.value_lengths().fill_null(0).to_numpy(zero_copy_only=False))
+    order = np.argsort(cells, kind="stable")
+    known, first = np.unique(cells[order], return_index=True)
+    held = pa.array(ids.tolist(), pa.string()), known, np.append(first, len(cells)), row[order].astype(np.int32)
+    shared = postings.sparkSession.sparkContext.broadcast(held)
+    steps = (np.arange(-ring, ring + 1)[:, None] * (1 << 32) + np.arange(-ring, ring + 1)).ravel()
+
+    def met(batches):
+        names, known, first, rows = shared.value
+        if not len(known):
+            return
+        few = max(1, FLAGS_AT_ONCE // len(names))
+        for whole in batches:
+            for at in range(0, whole.num_rows, few):
+                b = whole.slice(at, few)
+                lists = b.column("cells")
+                path = np.repeat(np.arange(b.num_rows), lists.value_lengths().to_numpy(zero_copy_only=False) * len(steps))
+                cell = (lists.flatten().to_numpy(zero_copy_only=False)[:, None] + steps).ravel()
+                place = np.minimum(np.searchsorted(known, cell), len(known) - 1)
+                hit = known[place] == cell
+                path, place = path[hit], place[hit]
+                near = np.zeros((b.num_rows, len(names)), bool)
+                n = first[place + 1] - first[place]
+                ends = np.cumsum(n)
+                done = 0
+                while done < len(n):  # hits of a bounded number of cells at once, one cell at least
+                    upto = max(done + 1, int(np.searchsorted(ends, (ends[done - 1] if done else 0) + FLAGS_AT_ONCE, "right")))
+                    part = slice(done, upto)
+                    start = np.repeat(first[place[part]] - (ends[part] - n[part]), n[part])
+                    near[np.repeat(path[part], n[part]), rows[start + np.arange(ends[done] - n[done], ends[upto - 1])]] = True
+                    done = upto
+                own = pc.index_in(b.column("path_id"), value_set=names)
+                mine = np.flatnonzero(own.is_valid().to_numpy(zero_copy_only=False))
+                near[mine, own.drop_null().to_numpy()] = False
+                i, j = np.nonzero(near)
+                for c in range(0, len(i), 1 << 16):
+                    part = slice(c, c + (1 << 16))
+                    yield pa.RecordBatch.from_arrays([names.take(pa.array(j[part])), b.column("path_id").take(pa.array(i[part]))], ["qid", "path_id"])
+
+    return postings.groupBy("path_id").agg(F.collect_set("cell").alias("cells")).mapInArrow(met, "qid string, path_id string")
+
+
+def _joined_cells(q: DataFrame, postings: DataFrame, ring: int) -> DataFrame:
+    step = F.array(*[F.lit(i * (1 << 32) + j) for i in range(-ring, ring + 1) for j in range(-ring, ring + 1)])
+    near = F.array_distinct(F.flatten(F.transform("cells", lambda c: F.transform(step, lambda s: c + s))))
+    met = q.select("qid", F.explode(near).alias("cell")).join(postings, "cell")
+    return met.filter(F.col("qid") != F.col("path_id")).select("qid", "path_id").distinct()
 
 
 def involved(candidates: DataFrame, n_queries: int) -> DataFrame:

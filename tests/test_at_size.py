@@ -6,7 +6,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 
-from pathmetric.operators import pairs, search
+from pathmetric.operators import index, pairs, search
 
 
 class Caught:
@@ -77,3 +77,19 @@ def test_rank_weights_come_from_a_table(spark, sf):
 
     got = __spark_entry__.queries()["rank_weight_rows"](spark, sf)
     assert got.inputFiles() and sorted(map(tuple, got.collect())) == from_sql(sf, "rank_weight_rows")
+
+
+def test_cell_candidates_meet_once(spark, sf, monkeypatch):
+    """Each pair comes from one task: nothing is joined or made distinct, unless the queries are too many to broadcast."""
+    import __spark_entry__
+
+    run = __spark_entry__.queries()["cell_candidates"]
+    got = run(spark, sf)
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join" not in plan and plan.count("Aggregate") == 2  # of points to paths, of cells to paths
+    want = from_sql(sf, "cell_candidates")
+    assert sorted(map(tuple, got.collect())) == want
+    monkeypatch.setattr(index, "FLAGS_AT_ONCE", 20)
+    assert sorted(map(tuple, run(spark, sf).collect())) == want
+    monkeypatch.setattr(index, "BROADCAST_BYTES", 0)
+    assert sorted(map(tuple, run(spark, sf).collect())) == want
