@@ -7,7 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .components import Scratch, connected_components, dense_numbers
+from .components import Scratch, connected_components, dense_numbers, spanning
 
 #: Neighbours (itself included) that make a path a core.
 MIN_POINTS = 10
@@ -20,20 +20,24 @@ def dbscan(ids: DataFrame, pairs: DataFrame, eps: float, min_pts: int = MIN_POIN
     joins the smallest adjacent cluster, so the answer does not depend on any order.
     """
     scratch = Scratch(pairs.sparkSession)
-    near = pairs.filter(F.col("d") <= eps).select("i", "j")
-    both = scratch.save(near.unionByName(near.select(F.col("j").alias("i"), F.col("i").alias("j"))))
-    degree = both.groupBy("i").agg((F.count("*") + 1).alias("n"))
-    named = ids.select("path_id").join(degree, F.col("path_id") == F.col("i"), "left").drop("i")
+    near = scratch.save(pairs.filter(F.col("d") <= eps).select("i", "j"))
+    degree = near.select(F.explode(F.array("i", "j")).alias("i")).groupBy("i").agg((F.count("*") + 1).alias("n"))
+    ids = scratch.save(ids.select("path_id"))
+    named = ids.join(degree, F.col("path_id") == F.col("i"), "left")
     cores = scratch.save(named.filter(F.coalesce("n", F.lit(1)) >= min_pts).select(F.col("path_id").alias("core")))
-    links = both.join(cores.withColumnRenamed("core", "i"), "i", "left_semi").join(cores.withColumnRenamed("core", "j"), "j", "left_semi")
-    comps = connected_components(links.select(F.col("i").alias("u"), F.col("j").alias("v")), scratch)
+    is_core = lambda c: cores.select(F.col("core").alias(c), F.lit(True).alias("core_" + c))
+    told = scratch.save(near.join(is_core("i"), "i", "left").join(is_core("j"), "j", "left"))
+    links = told.filter("core_i and core_j").select(F.col("i").alias("u"), F.col("j").alias("v")).mapInArrow(spanning, "u {0}, v {0}".format(dict(near.dtypes)["i"]))
+    comps = connected_components(links, scratch)
     member = cores.join(comps, F.col("core") == F.col("id"), "left").select("core", F.coalesce("component", "core").alias("root"))
     member = scratch.save(member)
-    border = both.join(member, F.col("j") == F.col("core")).groupBy("i").agg(F.min("root").alias("near_root"))
-    out = ids.select("path_id").join(member, F.col("path_id") == F.col("core"), "left").join(border, F.col("path_id") == F.col("i"), "left")
+    # A path that is no core has fewer than ``min_pts`` neighbours.
+    edge = told.filter("core_i is null and core_j").select("i", "j").unionByName(told.filter("core_i and core_j is null").select(F.col("j").alias("i"), F.col("i").alias("j")))
+    border = edge.join(member, F.col("j") == F.col("core")).groupBy("i").agg(F.min("root").alias("near_root"))
+    out = ids.join(member, F.col("path_id") == F.col("core"), "left").join(border, F.col("path_id") == F.col("i"), "left")
     out = out.select("path_id", F.coalesce("root", "near_root").alias("root"), F.col("core").isNotNull().alias("core"))
     number = dense_numbers(member.select("root").distinct(), ["root"], "cluster", scratch)
-    return out.join(number, "root", "left").select("path_id", F.coalesce("cluster", F.lit(-1)).cast("long").alias("cluster"), "core")
+    return scratch.save(out.join(number, "root", "left").select("path_id", F.coalesce("cluster", F.lit(-1)).cast("long").alias("cluster"), "core"))
 
 
 def cluster_curve(ids: DataFrame, pairs: DataFrame, eps_list: Sequence[float], min_pts: int = MIN_POINTS) -> DataFrame:

@@ -5,8 +5,11 @@ import tracemalloc
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from pathmetric.operators import index, pairs, search
+from pathmetric.operators.components import Scratch
+from pathmetric.sources.views import walks, weekly_walks
 
 
 class Caught:
@@ -93,3 +96,23 @@ def test_cell_candidates_meet_once(spark, sf, monkeypatch):
     assert sorted(map(tuple, run(spark, sf).collect())) == want
     monkeypatch.setattr(index, "BROADCAST_BYTES", 0)
     assert sorted(map(tuple, run(spark, sf).collect())) == want
+
+
+@pytest.mark.parametrize("which, eps", [("hausdorff", 700.0), ("frechet", 900.0), ("dtw", 9000.0), ("hausdorff", 0.0)])
+def test_pairs_within(spark, sf, which, eps):
+    p = Scratch(spark).save(walks(spark, sf).unionByName(weekly_walks(spark, sf)))
+    rows = lambda df: sorted(map(tuple, df.filter(F.col("d") <= eps).collect()))
+    want = rows(pairs.pair_matrix(p, which))
+    assert rows(pairs.pairs_within(p, which, eps, block=3)) == want and (want or not eps)
+    with pytest.raises(ValueError):
+        pairs.pairs_within(p, "erp", eps)
+
+
+@pytest.mark.parametrize("name", ["cluster_count_curve"])
+def test_clusters_need_no_whole_matrix(spark, sf, monkeypatch, name):
+    import __spark_entry__
+    from pathmetric.operators import components
+
+    monkeypatch.setattr(pairs, "PAIR_BUDGET", 50)
+    monkeypatch.setattr(components, "LINKS_AT_ONCE", 5)
+    assert sorted(map(tuple, __spark_entry__.queries()[name](spark, sf).collect())) == from_sql(sf, name)
