@@ -108,7 +108,7 @@ def test_pairs_within(spark, sf, which, eps):
         pairs.pairs_within(p, "erp", eps)
 
 
-@pytest.mark.parametrize("name", ["cluster_count_curve", "cluster_scores"])
+@pytest.mark.parametrize("name", ["cluster_count_curve", "cluster_scores", "embedding_cluster_agreement"])
 def test_clusters_need_no_whole_matrix(spark, sf, monkeypatch, name):
     import __spark_entry__
     from pathmetric.operators import components
