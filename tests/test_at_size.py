@@ -7,6 +7,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
+from pathmetric.functions.kernels import Paths, measure, pair_distances, summaries
 from pathmetric.operators import index, pairs, search
 from pathmetric.operators.components import Scratch
 from pathmetric.sources.views import walks, weekly_walks
@@ -49,6 +50,13 @@ def many(spark):
     "which, prune",
     [
         ("frechet", True),
+        ("erp", True),
+        ("hausdorff", True),
+        ("dtw", True),
+        ("hausdorff", False),
+        ("dtw", False),
+        ("erp", False),
+        ("frechet", False),
     ],
 )
 def test_memory_of_exact_search(spark, many, monkeypatch, which, prune):
@@ -116,3 +124,14 @@ def test_clusters_need_no_whole_matrix(spark, sf, monkeypatch, name):
     monkeypatch.setattr(pairs, "PAIR_BUDGET", 50)
     monkeypatch.setattr(components, "LINKS_AT_ONCE", 5)
     assert sorted(map(tuple, __spark_entry__.queries()[name](spark, sf).collect())) == from_sql(sf, name)
+
+
+@pytest.mark.parametrize("which, options, share", [("dtw", {}, 0.6), ("erp", {}, 0.8), ("erp", {"gap": (30.0, -7.0)}, 0.8), ("hausdorff", {}, 0.8), ("frechet", {}, 0.9), ("hausdorff", {"directed": True}, 0.0)])
+def test_bounds_are_close_and_never_above(which, options, share):
+    rng = np.random.default_rng(1)
+    p = Paths.from_lists([rng.integers(-9, 9, 2) * 30 + rng.normal(size=(rng.integers(1, 9), 2)).cumsum(0) * 20 for _ in range(120)])
+    i, j = (x.ravel() for x in np.meshgrid(np.arange(120), np.arange(120)))
+    m = measure(which, **options)
+    s = summaries(p, m.options.get("gap", (0.0, 0.0)))
+    d, bound = pair_distances(m, p, i, p, j), m.lower_bound(s[i], s[j])
+    assert (bound <= d).all() and np.median((bound / np.maximum(d, 1e-9))[i != j]) > share
