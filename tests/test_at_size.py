@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from pathmetric.functions.kernels import Paths, measure, pair_distances, summaries
 from pathmetric.operators import index, pairs, search
 from pathmetric.operators.components import Scratch
+from pathmetric.operators.quality import topk_quality
 from pathmetric.sources.views import walks, weekly_walks
 
 
@@ -135,3 +136,16 @@ def test_bounds_are_close_and_never_above(which, options, share):
     s = summaries(p, m.options.get("gap", (0.0, 0.0)))
     d, bound = pair_distances(m, p, i, p, j), m.lower_bound(s[i], s[j])
     assert (bound <= d).all() and np.median((bound / np.maximum(d, 1e-9))[i != j]) > share
+
+
+def test_quality_computes_its_lists_once(spark):
+    rows = spark.createDataFrame([("q", k, f"p{k}", float(k)) for k in range(1, 51)], "qid string, rank long, path_id string, dist double")
+    seen = spark.sparkContext.accumulator(0)
+
+    def counted(batches):
+        for b in batches:
+            seen.add(b.num_rows)
+            yield b
+
+    got = topk_quality(rows.mapInArrow(counted, rows.schema), rows, rows).collect()
+    assert seen.value == 50 and {r.metric: r.value for r in got}["HR@50"] == 1
