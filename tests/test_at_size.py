@@ -7,7 +7,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from pathmetric.functions.kernels import Paths, measure, pair_distances, summaries
+from pathmetric.functions.kernels import Measure, Paths, measure, pair_distances, summaries
 from pathmetric.operators import index, pairs, search
 from pathmetric.operators.components import Scratch
 from pathmetric.operators.quality import topk_quality
@@ -149,3 +149,44 @@ def test_quality_computes_its_lists_once(spark):
 
     got = topk_quality(rows.mapInArrow(counted, rows.schema), rows, rows).collect()
     assert seen.value == 50 and {r.metric: r.value for r in got}["HR@50"] == 1
+
+
+@pytest.mark.parametrize("which", ["hausdorff", "frechet", "dtw", "erp"])
+def test_far_blocks_are_left_out_whole(spark, many, monkeypatch, which):
+    queries, batch = many
+    monkeypatch.setattr(pairs, "ranked", lambda rows, k: rows)
+    bounded, plain = [], Measure.lower_bound
+
+    def counted(self, p, q):
+        out = plain(self, p, q)
+        bounded.append(out.size)
+        return out
+
+    monkeypatch.setattr(Measure, "lower_bound", counted)
+    answer = lambda prune: sorted(r for b in pairs.exact_topk(queries, Caught(spark), 10, which, prune)(iter([batch])) for r in zip(*b.to_pydict().values()))
+    assert answer(True) == answer(False) and sum(bounded) < 2000 * 5000 / 3
+
+
+def test_searches_compute_their_queries_once(spark, many):
+    queries, _ = many
+    few, seen = queries.limit(20), spark.sparkContext.accumulator(0)
+
+    def counted(batches):
+        for b in batches:
+            seen.add(b.num_rows)
+            yield b
+
+    assert pairs.exact_topk(few.mapInArrow(counted, few.schema), few, 3, "dtw").count() == 60 and seen.value == 20
+    assert search.topk(few.mapInArrow(counted, few.schema), few, 3).count() == 60 and seen.value == 40
+
+
+@pytest.mark.parametrize("low, high, n", [(1, 9, 400), (30, 60, 100), (200, 300, 3)])
+def test_hausdorff_in_slices_equals_the_plain_form(low, high, n):
+    rng = np.random.default_rng(2)
+    p = [rng.normal(size=(rng.integers(low, high), 2)) for _ in range(n)] + [np.zeros((0, 2))]
+    i, j = rng.integers(0, n + 1, (2, 4 * n))
+    gap = lambda a, b: ((a[:, None] - b[None]) ** 2).sum(2)
+    for directed in (False, True):
+        got = pair_distances(measure("hausdorff", directed=directed), Paths.from_lists(p), i, Paths.from_lists(p), j)
+        want = [np.nan if not (len(p[a]) and len(p[b])) else np.sqrt(max(gap(p[a], p[b]).min(1).max(), 0 if directed else gap(p[a], p[b]).min(0).max())) for a, b in zip(i, j)]
+        assert np.array_equal(got, want, equal_nan=True)
