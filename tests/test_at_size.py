@@ -190,3 +190,16 @@ def test_hausdorff_in_slices_equals_the_plain_form(low, high, n):
         got = pair_distances(measure("hausdorff", directed=directed), Paths.from_lists(p), i, Paths.from_lists(p), j)
         want = [np.nan if not (len(p[a]) and len(p[b])) else np.sqrt(max(gap(p[a], p[b]).min(1).max(), 0 if directed else gap(p[a], p[b]).min(0).max())) for a, b in zip(i, j)]
         assert np.array_equal(got, want, equal_nan=True)
+
+
+def test_pairs_within_ships_a_path_seldom(spark, sf, monkeypatch):
+    """A few hundred paths fill few blocks: small tiles made a block of nearly every path, which met those of up to 80 tiles."""
+    p = Scratch(spark).save(weekly_walks(spark, sf).limit(70))
+    saved, plain = [], Scratch.save
+    monkeypatch.setattr(Scratch, "save", lambda self, df: saved.append(plain(self, df)) or saved[-1])
+    got = pairs.pairs_within(p, "hausdorff", 900.0)
+    held = next(x for x in saved if "held" in x.columns)
+    assert held.count() < 40 and held.select(F.sum(F.size("held"))).first()[0] == 70
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, pairs.pair_matrix(p, "hausdorff").filter("d <= 900").collect()))
+    monkeypatch.setattr(pairs, "WITHIN_POINTS", 100)
+    assert sorted(map(tuple, pairs.pairs_within(p, "hausdorff", 900.0).collect())) == sorted(map(tuple, got.collect()))
