@@ -203,3 +203,14 @@ def test_pairs_within_ships_a_path_seldom(spark, sf, monkeypatch):
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, pairs.pair_matrix(p, "hausdorff").filter("d <= 900").collect()))
     monkeypatch.setattr(pairs, "WITHIN_POINTS", 100)
     assert sorted(map(tuple, pairs.pairs_within(p, "hausdorff", 900.0).collect())) == sorted(map(tuple, got.collect()))
+
+
+def test_overlap_builds_paths_once_and_fetches_ten(spark, sf, monkeypatch):
+    from pathmetric.plans import catalog
+
+    asked = []
+    monkeypatch.setattr(catalog, "topk", lambda q, e, k: asked.append(k) or search.topk(q, e, k))
+    got = catalog.QUERIES["setop_overlap"](spark, sf)
+    files = got.inputFiles()
+    assert asked == [10] and files and all("/scratch-" in f for f in files)
+    assert sorted(map(tuple, got.collect())) == from_sql(sf, "setop_overlap")
