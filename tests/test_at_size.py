@@ -7,7 +7,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from pathmetric.functions.kernels import Measure, Paths, measure, pair_distances, summaries
+from pathmetric.functions.kernels import Measure, Paths, Turned, measure, pair_distances, rough, summaries
 from pathmetric.operators import index, pairs, search
 from pathmetric.operators.components import Scratch
 from pathmetric.operators.quality import topk_quality
@@ -214,3 +214,52 @@ def test_overlap_builds_paths_once_and_fetches_ten(spark, sf, monkeypatch):
     files = got.inputFiles()
     assert asked == [10] and files and all("/scratch-" in f for f in files)
     assert sorted(map(tuple, got.collect())) == from_sql(sf, "setop_overlap")
+
+
+@pytest.mark.parametrize("which, options", [("dtw", {}), ("erp", {}), ("erp", {"gap": (30.0, -7.0)}), ("hausdorff", {}), ("frechet", {}), ("hausdorff", {"directed": True})])
+@pytest.mark.parametrize("scale, shift", [(1.0, 0.0), (1e-3, 4e6), (1e9, 1.0)])
+def test_single_precision_holds_the_distance(which, options, scale, shift):
+    rng = np.random.default_rng(3)
+    p = [rng.normal(size=(rng.integers(1, 30), 2)).cumsum(0) * scale + shift for _ in range(60)] + [np.zeros((0, 2)), np.array([[np.nan, 0.0], [1.0, 1.0]])]
+    a, m, n = Paths.from_lists(p), measure(which, **options), len(p)
+    low, high = rough(m, a, np.arange(n), Turned(a, m.options.get("gap", (0.0, 0.0))))
+    with np.errstate(invalid="ignore"):
+        d = pair_distances(m, a, np.repeat(np.arange(n), n), a, np.tile(np.arange(n), n)).reshape(n, n)
+    assert (np.isnan(d) | ((low <= d) & (d <= high))).all() and np.isinf(low[60:]).all() and np.isinf(low[:, 60:]).all()
+    assert (high - low)[:60, :60].max() < 1e-3 * max(np.nanmax(d), shift)
+
+
+@pytest.mark.parametrize("which", ["hausdorff", "frechet", "dtw", "erp"])
+def test_brute_force_measures_few_pairs_twice(spark, many, monkeypatch, which):
+    """All pairs in single precision; only those that may be among the best in double precision."""
+    queries, batch = many
+    monkeypatch.setattr(pairs, "ranked", lambda rows, k: rows)
+    exact, once = [], []
+    monkeypatch.setattr(pairs, "pair_distances", lambda m, a, i, b, j: exact.append(len(i)) or pair_distances(m, a, i, b, j))
+    monkeypatch.setattr(pairs, "rough", lambda m, a, rows, b: once.append(len(rows) * b.size) or rough(m, a, rows, b))
+    assert sum(b.num_rows for b in pairs.exact_topk(queries, Caught(spark), 10, which, False)(iter([batch]))) == 20_000
+    assert sum(once) == 2000 * 5000 and sum(exact) < 2000 * 5000 / 100
+
+
+@pytest.mark.parametrize("which", ["hausdorff", "frechet", "dtw", "erp"])
+def test_brute_force_builds_paths_once(spark, sf, which):
+    import __spark_entry__
+
+    got = __spark_entry__.queries()[f"brute_force_topk_{which}"](spark, sf)
+    files = got.inputFiles()
+    assert files and all("/scratch-" in f for f in files)
+    assert sorted(map(tuple, got.collect())) == from_sql(sf, f"brute_force_topk_{which}")
+
+
+@pytest.mark.parametrize("which", ["hausdorff", "frechet", "dtw", "erp"])
+@pytest.mark.parametrize("few, long", [(3, 20_000), (400, 500)])
+def test_memory_of_single_precision_with_long_paths(which, few, long):
+    rng = np.random.default_rng(4)
+    p = Paths.from_lists([rng.normal(size=(n, 2)).cumsum(0) for n in [*rng.integers(1, 9, 400), *[long] * few]])
+    m, last = measure(which), np.array([399, len(p) - 1]) if long < 1000 else np.array([399])
+    tracemalloc.start()
+    low, high = rough(m, p, last, Turned(p, (0.0, 0.0)))
+    assert tracemalloc.get_traced_memory()[1] < 50e6
+    tracemalloc.stop()
+    d = pair_distances(m, p, np.repeat(last, len(p)), p, np.tile(np.arange(len(p)), len(last))).reshape(low.shape)
+    assert ((low <= d) & (d <= high)).all()
