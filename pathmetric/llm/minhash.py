@@ -7,6 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..operators.components import LOCAL_EDGES, settle_locally
 from .common import Scratch, connected_components
 from .textops import IS_SPACE, SLICE_BYTES, bounds, mix, slices, word_hashes
 
@@ -156,17 +157,15 @@ def _likely(percent: int):
     return (100 * small >= percent * large) & (_agreeing_minhashes() >= LEAST_AGREEING) & near
 
 
-def _verify(pairs: DataFrame, sets: DataFrame, groups: DataFrame, percent: int, scratch: Scratch) -> DataFrame:
-    """The ``pairs(a, b)`` whose whole sets reach the similarity.
+def _verify(placed: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs of ``placed(a, b, block)`` (a written table) whose whole sets reach the similarity.
 
-    Pairs meet in blocks of at most about ``BLOCK_DOCS`` documents on either side, drawn from
-    the ends' ``groups(doc_id, team, blocks)``: a set travels once to a block, not once to a pair.
+    Pairs meet in blocks of at most about ``BLOCK_DOCS`` documents on either side (see ``_places``):
+    a set travels once to a block, not once to a pair.
     """
-    side = lambda c: groups.select(F.col("doc_id").alias(c), F.struct("team", F.pmod(F.xxhash64("doc_id"), "blocks")).alias("at_" + c))
-    placed = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", F.xxhash64("at_a", "at_b").alias("block"))
-    placed = scratch.save(placed)
-    needed = placed.select("block", F.col("a").alias("doc_id")).unionByName(placed.select("block", F.col("b").alias("doc_id"))).distinct()
-    shipped = scratch.save(needed).join(sets, "doc_id").select("block", "doc_id", "shingles")
+    ends = placed.select(F.col("a").alias("doc_id"), "block").unionByName(placed.select(F.col("b").alias("doc_id"), "block"))
+    ends = ends.groupBy("doc_id").agg(F.collect_set("block").alias("blocks"))
+    shipped = ends.join(sets, "doc_id").select(F.explode("blocks").alias("to_block"), "doc_id", "shingles")
 
     def held(pairs_table, sets_table):
         ids = sets_table.column("doc_id").to_numpy()
@@ -183,8 +182,7 @@ def _verify(pairs: DataFrame, sets: DataFrame, groups: DataFrame, percent: int,
             keep[k] = 100 * both >= percent * (len(p) + len(q) - both)
         return pa.table({"a": a[keep], "b": b[keep]})
 
-    sets_by_block = shipped.withColumnRenamed("block", "to_block").groupBy("to_block")
-    return placed.groupBy("block").cogroup(sets_by_block).applyInArrow(held, "a long, b long")
+    return placed.groupBy("block").cogroup(shipped.groupBy("to_block")).applyInArrow(held, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
@@ -202,14 +200,12 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     repeated row counts as a copy of itself and keeps one answer.  Rows with a null id come out
     unlinked (``kept`` null).  An empty table gives no rows; other columns are ignored.
     """
-    spark = docs.sparkSession
-    scratch = Scratch(spark)
+    scratch = Scratch(docs.sparkSession)
     base = scratch.save(sketch_documents(docs))
-    classes = scratch.save(
-        base.filter("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2", "n_shingles").agg(F.min("doc_id").alias("rep"))
-    )
-    reps = base.join(classes.select(F.col("rep").alias("doc_id")).distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    reps = scratch.save(reps.select("doc_id", "n_shingles", "keys", "packed", "bins", "marks"))
+    least = F.min_by(F.struct("doc_id", "keys", "packed", "bins", "marks"), "doc_id").alias("least")
+    classes = base.filter("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2", "n_shingles").agg(least)
+    reps = scratch.save(classes.select("d1", "d2", "n_shingles", "least.*"))
+    classes = reps.select("d1", "d2", "n_shingles", F.col("doc_id").alias("rep"))
 
     cells = reps.select("doc_id", F.posexplode("keys").alias("i", "key"))
     shared = scratch.save(cells.groupBy("i", "key").agg(F.count("*").alias("n")).filter("n > 1").select("i", "key"))
@@ -225,24 +221,21 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     )
     members = scratch.save(tables.join(buckets, "key").select("key", "i", "j", "doc_id", "pivot"))
 
-    facts = reps.select("doc_id", "n_shingles", "packed", "bins", "marks")
-    teams = members.groupBy("doc_id").agg(F.min("pivot").alias("team"))
-    teams = scratch.save(teams)
-    groups = scratch.save(
-        teams.join(teams.groupBy("team").agg(F.ceil(F.count("*") / BLOCK_DOCS).alias("blocks")), "team").select("doc_id", "team", "blocks")
-    )
-    sets = scratch.save(
-        set_table(docs.join(members.select("doc_id").distinct().hint("shuffle_hash"), "doc_id", "left_semi")).dropDuplicates(["doc_id"])
-    )
-    star = groups.filter("doc_id <> team").select(F.col("doc_id").alias("a"), F.col("team").alias("b"))
-    links = scratch.save(_verify(_plausible(star, facts, percent), sets, groups, percent, scratch))
+    teams = scratch.save(members.groupBy("doc_id").agg(F.min("pivot").alias("team")))
+    facts = _places(teams).join(reps.select("doc_id", "n_shingles", "packed", "bins", "marks"), "doc_id").dropDuplicates(["doc_id"])
+    facts = scratch.save(facts)
+    texts = docs.select("doc_id", "text").join(teams.select("doc_id").hint("shuffle_hash"), "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    sets = scratch.save(set_table(texts))
+    star = _end(facts.filter("doc_id <> team"), "a", "team").withColumnRenamed("team", "b")
+    star = scratch.save(_likely_pairs(star.join(_end(facts, "b"), "b"), percent).select("a", "b", "block"))
+    links = scratch.save(_verify(star, sets, percent))
     comps = _components(links, scratch)
     for candidates in (_drawn_partners, _all_partners):
         state = _mixed_buckets(members, comps, scratch)
         if state.isEmpty():
             break
-        pairs = scratch.save(candidates(state, facts, live, percent))
-        links = scratch.save(links.unionByName(_verify(pairs, sets, groups, percent, scratch)))
+        pairs = scratch.save(candidates(state, facts, live, percent).select("a", "b", "block"))
+        links = scratch.save(links.unionByName(_verify(pairs, sets, percent)))
         comps = _components(links, scratch)
 
     of_class = classes.join(comps, classes["rep"] == comps["id"], "left").select(
@@ -272,39 +265,52 @@ def _pair_keys(cells: str):
     )
 
 
+def _places(teams: DataFrame) -> DataFrame:
+    """``teams(doc_id, team)`` plus ``place``: teams are dealt in parts of about ``BLOCK_DOCS`` documents; two places make a block of pairs."""
+    large = teams.groupBy("team").agg(F.ceil(F.count("*") / BLOCK_DOCS).alias("blocks")).filter("blocks > 1")
+    part = F.pmod(F.xxhash64("doc_id"), F.coalesce("blocks", F.lit(1)))
+    return teams.join(large, "team", "left").select("doc_id", "team", F.xxhash64("team", part).alias("place"))
+
+
 def _components(links: DataFrame, scratch: Scratch) -> DataFrame:
+    """Components of the written ``links``; few links need no shuffle (``settle_locally`` bears repeated ones)."""
+    if links.count() <= LOCAL_EDGES:
+        return scratch.save(links.coalesce(1).mapInArrow(settle_locally, "id long, component long"))
     return connected_components(links.select(F.col("a").alias("u"), F.col("b").alias("v")), scratch)
 
 
-def _end(facts: DataFrame, c: str) -> DataFrame:
-    return facts.select(F.col("doc_id").alias(c), F.col("n_shingles").alias("n" + c), F.col("packed").alias("p" + c), F.col("bins").alias("b" + c))
+def _end(facts: DataFrame, c: str, *more: str) -> DataFrame:
+    names = {"doc_id": c, "n_shingles": "n" + c, "packed": "p" + c, "bins": "b" + c, "place": "at_" + c}
+    return facts.select(*(F.col(k).alias(v) for k, v in names.items()), *more)
 
 
-def _plausible(pairs: DataFrame, facts: DataFrame, percent: int) -> DataFrame:
-    return pairs.join(_end(facts, "a"), "a").join(_end(facts, "b"), "b").filter(_likely(percent))
+def _likely_pairs(ends: DataFrame, percent: int) -> DataFrame:
+    return ends.filter(_likely(percent)).withColumn("block", F.xxhash64("at_a", "at_b"))
 
 
 def _mixed_buckets(members: DataFrame, comps: DataFrame, scratch: Scratch) -> DataFrame:
-    """``key, i, j, doc_id, component, main, n, outside``: members of buckets that span several components; ``main`` is a largest one, ``outside`` are not in it."""
+    """Members of buckets that span several components: ``key, i, j, doc_id, component, main, drawn, n, outside``.
+
+    ``main`` is a largest component, ``drawn`` the member of it that a hash draws, ``outside`` are not in it.
+    """
     of = comps.select(F.col("id").alias("doc_id"), "component")
     state = members.drop("pivot").join(of, "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     state = scratch.save(state)
-    sizes = state.groupBy("key", "component").agg(F.count("*").alias("n"))
-    span = sizes.groupBy("key").agg(F.sum("n").alias("n"), F.count("*").alias("parts"), F.max(F.struct("n", "component")).alias("top"))
-    mixed = scratch.save(span.filter("parts > 1").select("key", F.col("top.component").alias("main"), "n", (F.col("n") - F.col("top.n")).alias("outside")))
+    draw = F.min(F.struct(F.xxhash64("key", "doc_id").alias("h"), "doc_id"))["doc_id"].alias("drawn")
+    sizes = state.groupBy("key", "component").agg(F.count("*").alias("n"), draw)
+    top = F.max(F.struct("n", "component", "drawn")).alias("top")
+    span = sizes.groupBy("key").agg(F.sum("n").alias("n"), F.count("*").alias("parts"), top).filter("parts > 1")
+    mixed = scratch.save(span.select("key", F.col("top.component").alias("main"), "top.drawn", "n", (F.col("n") - F.col("top.n")).alias("outside")))
     return scratch.save(state.join(mixed, "key"))
 
 
 def _drawn_partners(state: DataFrame, facts: DataFrame, live: DataFrame, percent: int) -> DataFrame:
     """Each member outside a bucket's main component with the likeliest few of those that a hash draws from it."""
-    own = state.filter("component = main")
-    drawn = own.groupBy("key").agg(F.min(F.struct(F.xxhash64("key", "doc_id").alias("h"), "doc_id")).alias("m"))
-    met = state.filter("component <> main").join(drawn, "key")
-    some = F.slice(F.sort_array(F.collect_set(F.struct(F.xxhash64("doc_id", "m.doc_id").alias("h"), F.col("m.doc_id").alias("b")))), 1, DRAWN)
-    pairs = met.groupBy(F.col("doc_id").alias("a")).agg(some.alias("some")).select("a", F.explode("some.b").alias("b"))
-    rated = _plausible(pairs, facts, percent).withColumn("same", _zero_bins(lambda x, y: x.bitwiseXOR(y)))
-    best = F.slice(F.sort_array(F.collect_set(F.struct("same", "b")), asc=False), 1, TRIED)  # one for each table at most
-    return rated.groupBy("a").agg(best.alias("best")).select("a", F.explode("best.b").alias("b"))
+    some = F.slice(F.sort_array(F.collect_set(F.struct(F.xxhash64("doc_id", "drawn").alias("h"), F.col("drawn").alias("b")))), 1, DRAWN)
+    pairs = state.filter("component <> main").groupBy(F.col("doc_id").alias("a")).agg(some.alias("some")).select("a", F.explode("some.b").alias("b"))
+    rated = _likely_pairs(pairs.join(_end(facts, "a"), "a").join(_end(facts, "b"), "b"), percent).withColumn("same", _zero_bins(lambda x, y: x.bitwiseXOR(y)))
+    best = F.slice(F.sort_array(F.collect_set(F.struct("same", "b", "block")), asc=False), 1, TRIED)  # one for each table at most
+    return rated.groupBy("a").agg(best.alias("best")).select("a", F.inline("best")).select("a", "b", "block")
 
 
 def _all_partners(state: DataFrame, facts: DataFrame, live: DataFrame, percent: int) -> DataFrame:
@@ -323,6 +329,7 @@ def _all_partners(state: DataFrame, facts: DataFrame, live: DataFrame, percent:
     cols = "i", "j", "side", "doc_id", "component", "main"
     dealt = residents.unionByName(probes).select(F.xxhash64("key", "p", "q").alias("key"), *cols)
     rows = state.filter(F.col("side") == _EITHER).select("key", *cols).unionByName(dealt)
+    facts = facts.select("doc_id", "n_shingles", "packed", "bins", "marks", "place" if "place" in facts.columns else F.xxhash64("doc_id").alias("place"))
     rows = rows.join(facts, "doc_id").repartition(F.col("key")).sortWithinPartitions("key", "side")
 
     def crossed(batches):
@@ -338,14 +345,15 @@ def _all_partners(state: DataFrame, facts: DataFrame, live: DataFrame, percent:
         if rest is not None:
             yield from _cross_buckets(rest, percent)
 
-    return rows.mapInArrow(crossed, "a long, b long").distinct()
+    pairs = rows.mapInArrow(crossed, "a long, b long, at_a long, at_b long")  # each once: at one table, from one end
+    return pairs.select("a", "b", F.xxhash64("at_a", "at_b").alias("block"))
 
 
 def _cross_buckets(table: pa.Table, percent: int):
     """Pairs of whole buckets (rows sorted by key) that pass all the tests, a few hundred thousand at a time."""
     if not table.num_rows:
         return
-    c = {n: table.column(n).to_numpy() for n in ("key", "i", "j", "side", "doc_id", "component", "main", "n_shingles")}
+    c = {n: table.column(n).to_numpy() for n in ("key", "i", "j", "side", "doc_id", "component", "main", "n_shingles", "place")}
     fixed = lambda n, kind: table.column(n).combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(table.num_rows, -1).view(kind)
     low, bins, marks = fixed("packed", np.uint8), fixed("bins", np.uint8), fixed("marks", np.uint32)
     start = np.flatnonzero(np.concatenate([[True], c["key"][1:] != c["key"][:-1]]))
@@ -365,8 +373,9 @@ def _cross_buckets(table: pa.Table, percent: int):
         for part in range(0, len(a), STEP_PAIRS):
             keep = _crossing(a[part : part + STEP_PAIRS], b[part : part + STEP_PAIRS], c, low, bins, marks, percent)
             if len(keep[0]):
-                x, y = c["doc_id"][keep[0]], c["doc_id"][keep[1]]
-                yield pa.RecordBatch.from_arrays([pa.array(np.maximum(x, y)), pa.array(np.minimum(x, y))], ["a", "b"])
+                x, y = (np.where(c["doc_id"][keep[0]] > c["doc_id"][keep[1]], *ends) for ends in (keep, keep[::-1]))
+                columns = c["doc_id"][x], c["doc_id"][y], c["place"][x], c["place"][y]
+                yield pa.RecordBatch.from_arrays([pa.array(v) for v in columns], ["a", "b", "at_a", "at_b"])
 
 
 def _crossing(a, b, c, low, bins, marks, percent: int):
