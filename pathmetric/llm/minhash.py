@@ -157,7 +157,7 @@ def _likely(percent: int):
     return (100 * small >= percent * large) & (_agreeing_minhashes() >= LEAST_AGREEING) & near
 
 
-def _verify(placed: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+def _verify(placed: DataFrame, sets: DataFrame, percent: int, scratch: Scratch) -> DataFrame:
     """The pairs of ``placed(a, b, block)`` (a written table) whose whole sets reach the similarity.
 
     Pairs meet in blocks of at most about ``BLOCK_DOCS`` documents on either side (see ``_places``):
@@ -165,7 +165,8 @@ def _verify(placed: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """
     ends = placed.select(F.col("a").alias("doc_id"), "block").unionByName(placed.select(F.col("b").alias("doc_id"), "block"))
     ends = ends.groupBy("doc_id").agg(F.collect_set("block").alias("blocks"))
-    shipped = ends.join(sets, "doc_id").select(F.explode("blocks").alias("to_block"), "doc_id", "shingles")
+    # Written first: its size is known then, and where it is small no set is shuffled to meet it.
+    shipped = scratch.save(ends).join(sets, "doc_id").select(F.explode("blocks").alias("to_block"), "doc_id", "shingles")
 
     def held(pairs_table, sets_table):
         ids = sets_table.column("doc_id").to_numpy()
@@ -228,14 +229,14 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     sets = scratch.save(set_table(texts))
     star = _end(facts.filter("doc_id <> team"), "a", "team").withColumnRenamed("team", "b")
     star = scratch.save(_likely_pairs(star.join(_end(facts, "b"), "b"), percent).select("a", "b", "block"))
-    links = scratch.save(_verify(star, sets, percent))
+    links = scratch.save(_verify(star, sets, percent, scratch))
     comps = _components(links, scratch)
     for candidates in (_drawn_partners, _all_partners):
         state = _mixed_buckets(members, comps, scratch)
         if state.isEmpty():
             break
         pairs = scratch.save(candidates(state, facts, live, percent).select("a", "b", "block"))
-        links = scratch.save(links.unionByName(_verify(pairs, sets, percent)))
+        links = scratch.save(links.unionByName(_verify(pairs, sets, percent, scratch)))
         comps = _components(links, scratch)
 
     of_class = classes.join(comps, classes["rep"] == comps["id"], "left").select(

@@ -154,6 +154,30 @@ def test_large_buckets_are_divided(spark, monkeypatch):
     assert [r.component_id for r in sorted(near_duplicates(docs(spark, texts)).collect())] == near_brute(texts)[1]
 
 
+def test_near_duplicates_takes_few_shuffles(spark):
+    """Each shuffle starts a task a partition even over a few rows: with many partitions their number is the time."""
+    passage = " ".join(f"common{i}" for i in range(25))
+    texts = [passage + " " + " ".join(f"w{k // 3}x{i}" for i in range(20)) + f" end {k}" for k in range(36)]
+    held = {"spark.sql.shuffle.partitions": "17", "spark.sql.adaptive.coalescePartitions.enabled": "false"}
+    was = {k: spark.conf.get(k, None) for k in held}
+    sc, group = spark.sparkContext, "near-shuffles"
+    try:
+        for k, v in held.items():
+            spark.conf.set(k, v)
+        d = docs(spark, texts).repartition(3)
+        sc.setJobGroup(group, group)
+        got = sorted(near_duplicates(d).collect())
+    finally:
+        sc.setLocalProperty("spark.jobGroup.id", None)
+        for k, v in was.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+    assert [r.component_id for r in got] == near_brute(texts)[1] and sum(r.kept for r in got) < len(texts)
+    told = sc.statusTracker()
+    stages = {s for j in told.getJobIdsForGroup(group) for s in told.getJobInfo(j).stageIds}
+    wide = [s for s in stages if (i := told.getStageInfo(s)) and i.numTasks >= 17 and i.numCompletedTasks]
+    assert 10 <= len(wide) <= 24, len(wide)
+
+
 def test_near_edges(spark):
     none = spark.createDataFrame([], DOCS)
     assert near_duplicates(none).count() == 0 and drop_near_copies(none).count() == 0
