@@ -7,6 +7,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
+from pathmetric.functions import kernels
 from pathmetric.functions.kernels import Measure, Paths, Turned, measure, pair_distances, rough, summaries
 from pathmetric.operators import index, pairs, search
 from pathmetric.operators.components import Scratch
@@ -263,3 +264,22 @@ def test_memory_of_single_precision_with_long_paths(which, few, long):
     tracemalloc.stop()
     d = pair_distances(m, p, np.repeat(last, len(p)), p, np.tile(np.arange(len(p)), len(last))).reshape(low.shape)
     assert ((low <= d) & (d <= high)).all()
+
+
+@pytest.mark.parametrize("which", ["dtw", "frechet", "erp"])
+def test_single_precision_cuts_its_tables_once_a_shape(which, monkeypatch):
+    """Pieces of the tables were cut, and two points' differences spread over all pairs, for each path and diagonal anew."""
+    rng, shapes, plain = np.random.default_rng(5), [], kernels.Room.cut
+
+    def cut(self, *shape):
+        shapes.append((shape in self.cuts, len(self.cuts)))
+        return plain(self, *shape)
+
+    monkeypatch.setattr(kernels.Room, "cut", cut)
+    monkeypatch.setattr(kernels, "SHAPES", 6)
+    p = Paths.from_lists([rng.normal(size=(n, 2)).cumsum(0) for n in [*[7] * 30, *range(1, 11)]])
+    m, rows = measure(which), np.arange(40)
+    low, high = rough(m, p, rows, Turned(p, (0.0, 0.0)))
+    d = pair_distances(m, p, np.repeat(rows, 40), p, np.tile(rows, 40)).reshape(40, 40)
+    assert ((low <= d) & (d <= high)).all()
+    assert len(shapes) == 40 and [s for s, _ in shapes].count(False) == 11 and max(n for _, n in shapes) == 6
