@@ -11,6 +11,8 @@ from .components import Scratch, connected_components, dense_numbers, spanning
 
 #: Neighbours (itself included) that make a path a core.
 MIN_POINTS = 10
+#: Most cores whose ids go to all tasks; more are joined by a shuffle of the pairs.
+BROADCAST_CORES = 1 << 18
 
 
 def dbscan(ids: DataFrame, pairs: DataFrame, eps: float, min_pts: int = MIN_POINTS) -> DataFrame:
@@ -20,13 +22,16 @@ def dbscan(ids: DataFrame, pairs: DataFrame, eps: float, min_pts: int = MIN_POIN
     joins the smallest adjacent cluster, so the answer does not depend on any order.
     """
     scratch = Scratch(pairs.sparkSession)
-    near = scratch.save(pairs.filter(F.col("d") <= eps).select("i", "j"))
+    near = pairs.filter(F.col("d") <= eps).select("i", "j")
+    near = near if hasattr(pairs, "scratch_path") else scratch.save(near)  # what is written is not written again
     degree = near.select(F.explode(F.array("i", "j")).alias("i")).groupBy("i").agg((F.count("*") + 1).alias("n"))
     ids = scratch.save(ids.select("path_id"))
     named = ids.join(degree, F.col("path_id") == F.col("i"), "left")
     cores = scratch.save(named.filter(F.coalesce("n", F.lit(1)) >= min_pts).select(F.col("path_id").alias("core")))
-    is_core = lambda c: cores.select(F.col("core").alias(c), F.lit(True).alias("core_" + c))
-    told = scratch.save(near.join(is_core("i"), "i", "left").join(is_core("j"), "j", "left"))
+    few = cores.count() <= BROADCAST_CORES
+    is_core = lambda c: (F.broadcast if few else lambda df: df)(cores.select(F.col("core").alias(c), F.lit(True).alias("core_" + c)))
+    told = near.join(is_core("i"), "i", "left").join(is_core("j"), "j", "left")
+    told = told if few else scratch.save(told)
     links = told.filter("core_i and core_j").select(F.col("i").alias("u"), F.col("j").alias("v")).mapInArrow(spanning, "u {0}, v {0}".format(dict(near.dtypes)["i"]))
     comps = connected_components(links, scratch)
     member = cores.join(comps, F.col("core") == F.col("id"), "left").select("core", F.coalesce("component", "core").alias("root"))

@@ -283,3 +283,48 @@ def test_single_precision_cuts_its_tables_once_a_shape(which, monkeypatch):
     d = pair_distances(m, p, np.repeat(rows, 40), p, np.tile(rows, 40)).reshape(40, 40)
     assert ((low <= d) & (d <= high)).all()
     assert len(shapes) == 40 and [s for s, _ in shapes].count(False) == 11 and max(n for _, n in shapes) == 6
+
+
+@pytest.mark.parametrize("scale, shift", [(1.0, 0.0), (1e-3, 4e6), (1e-20, 0.0), (1e12, 7.0), (1e-40, 0.0), (0.0, 3.0)])
+def test_hausdorff_within_measures_few_points(scale, shift, monkeypatch):
+    """Only points that may be the farthest of a pair are measured; all of both paths were, for every pair whose boxes are near."""
+    rng, seen, plain = np.random.default_rng(6), [], kernels._farthest
+    monkeypatch.setattr(kernels, "_farthest", lambda p, q, held, table: seen.extend(len(h[1]) for h in held) or plain(p, q, held, table))
+    lists = [rng.integers(-9, 9, 2) * 100 * scale + shift + (2 * rng.integers(0, 100, (rng.integers(1, 80), 2)) - 99).cumsum(0) * scale for _ in range(150)]
+    p = Paths.from_lists(lists)
+    i, j = (x.ravel() for x in np.meshgrid(np.arange(150), np.arange(150), indexing="ij"))
+    d = pair_distances(measure("hausdorff"), p, i, p, j).reshape(150, 150)
+    for eps in (np.median(d), 0.0, d.max(), d.max() * 100):
+        for size in (1 << 23, 2000):
+            monkeypatch.setattr(kernels, "FIELD_SIZE", size)
+            want = rng.random(d.shape) < 0.9
+            a, b, got = kernels.hausdorff_within(p, p, want, float(eps))
+            at = np.nonzero(want & (d <= eps))
+            assert np.array_equal(a, at[0]) and np.array_equal(b, at[1]) and np.array_equal(got, d[at])
+    if scale in (1.0, 1e12):
+        monkeypatch.setattr(kernels, "FIELD_SIZE", 1 << 23)
+        seen.clear()
+        kernels.hausdorff_within(p, p, np.ones(d.shape, bool), float(np.median(d)))
+        assert sum(seen) < 10 * (d <= np.median(d)).sum()
+
+
+def test_pairs_within_passes_over_points_that_are_not_finite(spark):
+    pts = [[(0.0, 0.0), (5.0, 5.0)], [(1.0, 0.0)], [(float("nan"), 0.0), (1.0, 1.0)], [(2.0, 2.0), (3.0, float("inf"))], []]
+    p = spark.createDataFrame([(f"p{k}", [{"x": x, "y": y} for x, y in v]) for k, v in enumerate(pts)], "path_id string, pts array<struct<x:double,y:double>>")
+    assert [tuple(r) for r in pairs.pairs_within(p.filter("path_id <> 'p2'"), "hausdorff", 9.0).collect()] == [("p0", "p1", 41**0.5)]
+
+
+def test_clusters_write_no_pairs_again(spark, monkeypatch):
+    """Pairs that are written are read where they lie; they were written again, and again beside what tells their cores."""
+    from pathmetric.operators import cluster
+
+    ids = spark.createDataFrame([(f"p{k}",) for k in range(40)], "path_id string")
+    links = [(f"p{k}", f"p{k + 1}", 1.0) for k in range(0, 20)] + [("p30", "p31", 2.0)]
+    d = Scratch(spark).save(spark.createDataFrame(links, "i string, j string, d double"))
+    saved, plain = [], Scratch.save
+    monkeypatch.setattr(Scratch, "save", lambda self, df: saved.append(df.columns) or plain(self, df))
+    got = sorted(map(tuple, cluster.dbscan(ids, d, 1.0, 3).collect()))
+    assert not [c for c in saved if {"i", "j"} <= set(c)]
+    monkeypatch.setattr(cluster, "BROADCAST_CORES", 0)
+    assert sorted(map(tuple, cluster.dbscan(ids, d.select("i", "j", "d"), 1.0, 3).collect())) == got
+    assert sum(c for _, _, c in got) == 19 and sum(c == 0 for _, c, _ in got) == 21
